@@ -1,9 +1,13 @@
 """The queries of this subpackage."""
 
-from modelsweep.llm import exact_dedup, language_id
+from modelsweep.llm import exact_dedup, language_id, packing, secret_grammar, token_store, warc
 
 QUERIES = {
+    "op1_token_store": token_store.op1_token_store,
     "op2_language_id": language_id.op2_language_id,
+    "op4_harmonic_packing": packing.op4_harmonic_packing,
+    "op5_secret_scan": secret_grammar.op5_secret_scan,
     "op8_exact_dedup": exact_dedup.op8_exact_dedup,
+    "op9_merkle_audit": warc.op9_merkle_audit,
 }
-ORACLES = {"op8_exact_dedup": exact_dedup.ORACLE}
+ORACLES = {"op8_exact_dedup": exact_dedup.ORACLE, "op9_merkle_audit": warc.ORACLE}
