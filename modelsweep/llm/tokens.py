@@ -15,14 +15,24 @@ import zlib
 
 import numpy as np
 
-CACHE_WORDS = 300_000
+CACHE_WORDS = 900_000
 #: How the public word tokenizer cuts normalised text.
 WORD_PATTERN = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
 NORMALIZERS = ["NFC", "Replace", "Lowercase"]
 
 _LATIN = "a-zß-öø-ÿ"
-_find = re.compile(rf"'s|'t|'re|'ve|'m|'ll|'d|[{_LATIN}]+|[0-9]|[^ \t-\r0-9{_LATIN}]+").findall
-_other = re.compile(r"[^\x00-\x7fÀ-ÖØ-öø-ÿ]|<\|").search
+#: The alternatives begin with different characters, so letters may be tried first.
+_find_latin, _find_ascii = (re.compile(rf"[{x}]+|'(?:s|t|re|ve|m|ll|d)|[^ \t-\r0-9{x}]+|[0-9]").findall for x in (_LATIN, "a-z"))
+_foreign = re.compile(r"[^\x00-\x7fÀ-ÖØ-öø-ÿ]").search
+
+
+def cut(text: str) -> list[str] | None:
+    """A text's words as the public word tokenizer cuts them, or None if the library has to see it whole."""
+    if "<|" in text:
+        return None
+    if text.isascii():
+        return _find_ascii(text.lower())
+    return None if _foreign(text) else _find_latin(text.lower())
 
 
 class Encoder:
@@ -47,8 +57,8 @@ class Encoder:
         """Ids of each text as little-endian unsigned 32-bit integers, with the end id."""
         out: list[bytes | list[str]] = []
         for t in texts:
-            t = t or ""
-            out.append(_find(t.lower()) if self.by_word and not _other(t) else self._library([t])[0])
+            x = cut(t or "") if self.by_word else None
+            out.append(self._library([t or ""])[0] if x is None else x)
         if missing := [w for w in {w for x in out if isinstance(x, list) for w in x} if w not in self.known]:
             if len(self.known) > CACHE_WORDS:
                 self.known.clear()
