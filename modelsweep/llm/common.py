@@ -48,6 +48,11 @@ def text_of(df: DataFrame, column: str = "text") -> Column:
     return F.coalesce(df[column].cast("string"), F.lit(""))
 
 
+def whole(df: DataFrame) -> Column:
+    """All columns of df as one struct, whatever their names."""
+    return F.struct(*[df["`" + c.replace("`", "``") + "`"] for c in df.columns])
+
+
 def crc_bucket(column: Column, n: int) -> Column:
     """crc32 of the id as text, mod n; null ids give null."""
     return F.pmod(F.crc32(column.cast("string").cast("binary")), F.lit(n))

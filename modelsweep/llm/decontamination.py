@@ -27,7 +27,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from modelsweep.llm.common import GOLDEN, doc_groups, documents, mix64, text_of, utf8, words
+from modelsweep.llm.common import GOLDEN, doc_groups, documents, mix64, text_of, utf8, whole, words
 
 EDITS = 0.2
 LEAST = 6
@@ -222,7 +222,7 @@ def find(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
 def clean(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
     """docs without the rows in which an item was found; its columns are kept. No shuffle."""
     spark = docs.sparkSession
-    out = docs.select(F.struct(*[docs[c] for c in docs.columns]).alias("doc"), text_of(docs).alias("text"))
+    out = docs.select(whole(docs).alias("doc"), text_of(docs).alias("text"))
     schema = out.schema
     for rows in blocks(benchmark):
         shared = spark.sparkContext.broadcast(Items(rows))

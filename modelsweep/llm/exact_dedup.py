@@ -18,7 +18,7 @@ import string
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from modelsweep.llm.common import materialise, text_of
+from modelsweep.llm.common import materialise, text_of, whole
 
 MAX_BITS_LOG2 = 28
 BITS_PER_ROW = 16
@@ -96,7 +96,7 @@ def exact_groups(docs: DataFrame) -> DataFrame:
 
 def drop_copies(docs: DataFrame) -> DataFrame:
     """docs without the rows whose text (A-Z lower-cased) a row with a larger id has; its columns are kept."""
-    rows = materialise(docs.select(F.struct(*[docs[c] for c in docs.columns]).alias("_doc"), docs["doc_id"].alias("_id"), normalised_sha(text_of(docs)).alias("_sha"), F.monotonically_increasing_id().alias("_row")), "exact")
+    rows = materialise(docs.select(whole(docs).alias("_doc"), docs["doc_id"].alias("_id"), normalised_sha(text_of(docs)).alias("_sha"), F.monotonically_increasing_id().alias("_row")), "exact")
     return settle(rows, "_sha", "_id", "_row", rows.count()).where("kept").select("_doc.*")
 
 

@@ -18,8 +18,9 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
-from modelsweep.llm.common import crc_bucket, doc_groups, documents, text_of, utf8
+from modelsweep.llm.common import crc_bucket, doc_groups, documents, text_of, utf8, whole
 
 DIM_LOG2 = 12
 DIM = 1 << DIM_LOG2
@@ -116,12 +117,12 @@ def fit(docs: DataFrame) -> Model:
     return Model(tf, np.array([x[0] for x in got]) if got else np.zeros(0, "U1"))
 
 
-def predict(docs: DataFrame, model: Model, carry: list[str]) -> DataFrame:
-    """A struct `row` of the columns `carry` of docs, lang_pred, score and rejected for every whole text. No shuffle."""
+def predict(docs: DataFrame, model: Model, carry: list[str] | None = None) -> DataFrame:
+    """A struct `row` of the columns `carry` of docs (all if not given), lang_pred, score and rejected for every whole text. No shuffle."""
     spark = docs.sparkSession
     shared = spark.sparkContext.broadcast(model)
-    src = docs.select(F.struct(*[docs[c] for c in carry]).alias("row"), text_of(docs).alias("text"))
-    schema = f"row {src.schema['row'].dataType.simpleString()}, lang_pred string, score double, rejected boolean"
+    src = docs.select(whole(docs.select(*carry) if carry else docs).alias("row"), text_of(docs).alias("text"))
+    schema = T.StructType([src.schema["row"]]).add("lang_pred", "string").add("score", "double").add("rejected", "boolean")
 
     def score(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         model = shared.value
@@ -151,4 +152,4 @@ def op2_language_id(spark, sf_dir: str) -> DataFrame:
 
 def keep_known(docs: DataFrame) -> DataFrame:
     """docs without the rows that are rejected; its columns are kept."""
-    return predict(docs, fit(docs), docs.columns).where(~F.col("rejected")).select("row.*")
+    return predict(docs, fit(docs)).where(~F.col("rejected")).select("row.*")

@@ -26,8 +26,9 @@ import pyarrow as pa
 from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
-from modelsweep.llm.common import GOLDEN, doc_groups, documents, materialise, mix64, pack, shingles, text_of, unpack, utf8
+from modelsweep.llm.common import GOLDEN, doc_groups, documents, materialise, mix64, pack, shingles, text_of, unpack, utf8, whole
 from modelsweep.llm.components import components
 from modelsweep.llm.exact_dedup import without
 
@@ -86,8 +87,10 @@ def band_keys(signature: np.ndarray) -> np.ndarray:
 def sketches(docs: DataFrame, carry: bool = False) -> DataFrame:
     """Written once: row (the worker's number and a count), doc_id, node (null if the text has no words), shingles, set, bands
     and, with carry, the whole document."""
-    src = docs.select(docs["doc_id"].cast("long").alias("id"), text_of(docs).alias("text"), *([F.struct(*[docs[c] for c in docs.columns]).alias("doc")] if carry else []))
-    schema = "row long, doc_id long, node binary, shingles long, set binary, bands array<long>" + (f", doc {src.schema['doc'].dataType.simpleString()}" if carry else "")
+    src = docs.select(docs["doc_id"].cast("long").alias("id"), text_of(docs).alias("text"), *([whole(docs).alias("doc")] if carry else []))
+    schema = T.StructType.fromDDL("row long, doc_id long, node binary, shingles long, set binary, bands array<long>")
+    if carry:
+        schema.add(src.schema["doc"])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         row = TaskContext.get().partitionId() << 40
