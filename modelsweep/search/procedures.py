@@ -74,7 +74,8 @@ class Procedure:
     def next(self, epoch: int, losses: dict[int, float]) -> tuple[list[int], list[dict]]:
         return sorted(losses), []
 
-    __call__ = next
+    def __call__(self, epoch: int, losses: dict[int, float]) -> tuple[list[int], list[dict]]:
+        return self.next(epoch, losses)
 
 
 class Halving(Procedure):
