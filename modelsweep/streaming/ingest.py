@@ -58,3 +58,21 @@ def retrain(stream: DataFrame, config: dict, checkpoint: str, on_state) -> Strea
         on_state(number, held["payload"])
 
     return stream.writeStream.foreachBatch(one).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
+
+
+def promotions(metrics: DataFrame, eta: int, out: str, checkpoint: str) -> StreamingQuery:
+    """metrics (config_id, rung, loss) -> (config_id, rung + 1) as soon as a configuration is in the best 1/eta that reached its rung.
+    State: each rung's losses and who has moved, so it grows with configurations, not with data."""
+    import pandas as pd
+
+    def step(key, batches, state):
+        losses, moved = (dict(zip(state.get[0], state.get[1])), set(state.get[2])) if state.exists else ({}, set())
+        for b in batches:
+            losses.update(zip(b["config_id"].tolist(), b["loss"].tolist()))
+        ranked = sorted(losses, key=lambda c: (losses[c], c))
+        new = [c for c in ranked[: len(ranked) // eta] if c not in moved]
+        state.update((list(losses), list(losses.values()), sorted(moved | set(new))))
+        yield pd.DataFrame({"config_id": new, "rung": [key[0] + 1] * len(new)})
+
+    t = metrics.groupBy("rung").applyInPandasWithState(step, "config_id int, rung int", "ids array<int>, losses array<double>, moved array<int>", "append", "NoTimeout")
+    return _start(t, out, checkpoint)
