@@ -84,7 +84,7 @@ def m17(spark, sf_dir):
 _OFFERS = [("on demand", 3.0, 1000.0, 64.0), ("preemptible", 1.0, 6.0, 64.0), ("serverless", 6.0, 0.25, 10.0)]
 
 
-@query("f04_renting", f"SELECT strategy, offer, mem <= cap AS fits, ceil(h / mh)::bigint AS pieces, round(h * price, 6) AS cost FROM (VALUES ('rotation', 10.0, 8.0), ('replicated', 10.0, 80.0)) a(strategy, h, mem), (VALUES {', '.join(map(str, _OFFERS))}) b(offer, price, mh, cap)".replace("'on demand', 3.0, 1000.0, 64.0", "'on demand', 3.0, 1000.0, 64.0"))
+@query("f04_renting", f"SELECT strategy, offer, mem <= cap AS fits, ceil(h / mh)::bigint AS pieces, round(h * price, 6)::double AS cost FROM (VALUES ('rotation', 10.0, 8.0), ('replicated', 10.0, 80.0)) a(strategy, h, mem), (VALUES {', '.join(map(str, _OFFERS))}) b(offer, price, mh, cap)")
 def f04(spark, sf_dir):
     profile = spark.createDataFrame([("rotation", 10.0, 8.0), ("replicated", 10.0, 80.0)], "strategy string, hours double, mem_gb double")
     prices = spark.createDataFrame(_OFFERS, "offer string, price_per_hour double, max_hours double, mem_gb_cap double")

@@ -62,7 +62,7 @@ def c10(spark, sf_dir):
     return P.grid(spark, {"a_layer": [1, 2, 3], "head": ["logistic", "mlp8"]}).select("config_id", F.col("a_layer").cast("int").alias("layer"), "head")
 
 
-@query("ab2_architecture_ablation", "SELECT * FROM (VALUES (0, 'mlp16x8', 0.001), (1, 'mlp16', 0.001), (2, 'logistic', 0.001), (3, 'mlp16x8', 0.0)) t(config_id, arch, l2)")
+@query("ab2_architecture_ablation", "SELECT config_id, arch, l2::double AS l2 FROM (VALUES (0, 'mlp16x8', 0.001), (1, 'mlp16', 0.001), (2, 'logistic', 0.001), (3, 'mlp16x8', 0.0)) t(config_id, arch, l2)")
 def ab2(spark, sf_dir):
     """The full network, one layer less, no hidden layer, no regulariser."""
     base = ("mlp16x8", 0.001)

@@ -256,7 +256,7 @@ def h6(spark, sf_dir):
     return hybrids.gram_sgd(line(spark, sf_dir), P, BATCH, RATES, EPOCHS)
 
 
-@query("h7_team_reshard", f"WITH {LINE_SQL} SELECT shard // 2 AS team, count(*) AS rows FROM sharded GROUP BY ALL")
+@query("h7_team_reshard", f"WITH {LINE_SQL} SELECT (shard // 2)::bigint AS team, count(*) AS rows FROM sharded GROUP BY ALL")
 def h7(spark, sf_dir):
     return hybrids.team_reshard(line(spark, sf_dir), 2).groupBy("team").agg(F.count(F.lit(1)).alias("rows"))
 
