@@ -27,7 +27,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from modelsweep.llm.common import GOLDEN, doc_groups, documents, mix64, text_of, utf8, whole, words
+from modelsweep.llm.common import GOLDEN, doc_groups, documents, mix64, small_batches, text_of, utf8, whole, words
 
 EDITS = 0.2
 LEAST = 6
@@ -159,18 +159,25 @@ class Items:
         hi = np.searchsorted(table, k.ravel(), "right")
         some = np.flatnonzero(hi > lo)
         pairs = {(int(item[j]), int(at[s // TRIALS])) for s in some for j in range(lo[s], hi[s])}
-        e = allowed(n)
-        reach: dict[int, int] = {}
+        e, need = allowed(n), self.need(n)
+        starts: dict[int, list[int]] = {}
         for k_item, s in sorted(pairs):
-            best = found.get((n, k_item))
-            if best and best[0] == 0 or s < reach.get(k_item, -1):
-                continue
-            low = max(0, s - e)
-            edits, start, end = semi_global(self.items[n][k_item][1], h[low : s + n + 2 * e])
-            if edits <= e:
-                new = (edits, low + start, low + end)
-                found[n, k_item] = min(best or new, new)
-                reach[k_item] = low + start + 1
+            starts.setdefault(k_item, []).append(s)
+        run = runs(h)
+        for k_item, own in starts.items():
+            words_of = self.items[n][k_item][1]
+            table = np.unique(runs(words_of))
+            cuts = [0, *(i for i in range(1, len(own)) if own[i] - own[i - 1] > n), len(own)]
+            for i, j in zip(cuts[:-1], cuts[1:], strict=True):  # starts close together share a stretch
+                low, high = max(0, own[i] - e), own[j - 1] + n + 2 * e
+                here = run[low : max(low, high - 2)]
+                spot = np.minimum(np.searchsorted(table, here), len(table) - 1)
+                if (table[spot] == here).sum() < need:
+                    continue  # too few of the item's own runs for a match
+                edits, start, end = semi_global(words_of, h[low:high])
+                if edits <= e:
+                    new = (edits, low + start, low + end)
+                    found[n, k_item] = min(found.get((n, k_item), new), new)
 
 
 def blocks(benchmark: DataFrame) -> Iterator[list[tuple[int | None, str]]]:
@@ -199,6 +206,7 @@ def find(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
     """A row for each document and item found in it: doc_id, item_id, item_words, edits, start, end (code points of the text,
     from its first word's start to its last one's end)."""
     spark = docs.sparkSession
+    small_batches(spark)
     src = docs.select(docs["doc_id"].cast("long").alias("id"), text_of(docs).alias("text"))
     out = None
     for rows in blocks(benchmark):
@@ -222,6 +230,7 @@ def find(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
 def clean(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
     """docs without the rows in which an item was found; its columns are kept. No shuffle."""
     spark = docs.sparkSession
+    small_batches(spark)
     out = docs.select(whole(docs).alias("doc"), text_of(docs).alias("text"))
     schema = out.schema
     for rows in blocks(benchmark):
