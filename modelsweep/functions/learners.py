@@ -182,6 +182,21 @@ class Conv2D(MLP):
         return p / p.sum(1, keepdims=True)
 
 
+class Conv1D(Conv2D):
+    """A width-3 convolution over the features in order, with ReLU, then a dense output."""
+
+    def __init__(self, n_in: int, filters: int, n_out: int = 1, l2: float = 0.0):
+        self.f = filters
+        MLP.__init__(self, (n_in - 2) * filters, (), n_out, l2)
+
+    def init(self, seed):
+        rng = np.random.Generator(np.random.Philox(seed))
+        return {"k": rng.standard_normal((3, self.f)) / np.sqrt(3)} | MLP.init(self, seed + 1)
+
+    def _patches(self, x):
+        return np.lib.stride_tricks.sliding_window_view(x, 3, 1)
+
+
 class SimpleRNN:
     """tanh recurrence over equal chunks of the features, sigmoid output."""
 
@@ -192,15 +207,17 @@ class SimpleRNN:
         rng = np.random.Generator(np.random.Philox(seed))
         return {"u": rng.standard_normal((self.chunk, self.h)) / np.sqrt(self.chunk), "r": rng.standard_normal((self.h, self.h)) / np.sqrt(self.h), "c": np.zeros(self.h), "v": rng.standard_normal(self.h) / np.sqrt(self.h), "b": np.zeros(1)}
 
-    def _run(self, w, x):
-        steps = x.reshape(len(x), -1, self.chunk)
-        hs = [np.zeros((len(x), self.h))]
+    def _steps(self, w, x):
+        return x.reshape(len(x), -1, self.chunk)
+
+    def _states(self, w, steps):
+        hs = [np.zeros((len(steps), self.h))]
         for t in range(steps.shape[1]):
             hs.append(np.tanh(steps[:, t] @ w["u"] + hs[-1] @ w["r"] + w["c"]))
-        return steps, hs
+        return hs
 
     def scores(self, w, x):
-        return self._run(w, x)[1][-1] @ w["v"] + w["b"][0]
+        return self._states(w, self._steps(w, x))[-1] @ w["v"] + w["b"][0]
 
     def predict(self, w, x):
         return _sigmoid(self.scores(w, x))
@@ -209,22 +226,48 @@ class SimpleRNN:
         z = self.scores(w, x)
         return np.logaddexp(0, z) - y * z
 
-    def gradient(self, w, x, y):
-        steps, hs = self._run(w, x)
+    def _back(self, w, steps, y) -> tuple[Weights, np.ndarray]:
+        """The recurrence's gradients and those of its inputs."""
+        hs = self._states(w, steps)
         e = (_sigmoid(hs[-1] @ w["v"] + w["b"][0]) - y) / len(y)
-        out = {k: self.l2 * v if k not in "cb" else np.zeros_like(v) for k, v in w.items()}
+        out = {k: self.l2 * w[k] if k in "urv" else np.zeros_like(w[k]) for k in "urcvb"}
         out["v"] = out["v"] + hs[-1].T @ e
         out["b"] = np.array([e.sum()])
-        d = np.outer(e, w["v"])
+        d, below = np.outer(e, w["v"]), np.zeros_like(steps)
         for t in range(steps.shape[1] - 1, -1, -1):
             d = d * (1 - hs[t + 1] ** 2)
             out["u"], out["r"], out["c"] = out["u"] + steps[:, t].T @ d, out["r"] + hs[t].T @ d, out["c"] + d.sum(0)
+            below[:, t] = d @ w["u"].T
             d = d @ w["r"].T
+        return out, below
+
+    def gradient(self, w, x, y):
+        return self._back(w, self._steps(w, x), y)[0]
+
+
+class ConvRNN(SimpleRNN):
+    """A width-3 convolution with ReLU whose outputs, place by place, feed the recurrence."""
+
+    def __init__(self, n_in: int, filters: int, hidden: int, l2: float = 0.0):
+        super().__init__(n_in, filters, hidden, l2)
+
+    def init(self, seed):
+        rng = np.random.Generator(np.random.Philox(seed + 7))
+        return super().init(seed) | {"k": rng.standard_normal((3, self.chunk)) / np.sqrt(3)}
+
+    def _steps(self, w, x):
+        return np.maximum(np.lib.stride_tricks.sliding_window_view(x, 3, 1) @ w["k"], 0)
+
+    def gradient(self, w, x, y):
+        steps = self._steps(w, x)
+        out, below = self._back(w, steps, y)
+        out["k"] = np.einsum("npk,npf->kf", np.lib.stride_tricks.sliding_window_view(x, 3, 1), below * (steps > 0)) + self.l2 * w["k"]
         return out
 
 
 def build(config: dict, n_in: int):
-    """The learner a configuration names: arch linear, logistic, softmax<k>, mlp<width>[x<width>], conv<filters> or rnn<hidden>."""
+    """The learner a configuration names: arch linear, logistic, softmax<k>, mlp<width>[x<width>], conv<filters>
+    (square images), seq<filters> (series), rnn<hidden> or seqrnn<filters>x<hidden>."""
     arch, l2 = config.get("arch", "linear"), float(config.get("l2", 0.0))
     if arch == "linear":
         return LinearLSQ(n_in, l2)
@@ -236,6 +279,10 @@ def build(config: dict, n_in: int):
         return MLP(n_in, tuple(int(v) for v in arch[3:].split("x")), 1, l2)
     if arch.startswith("conv"):
         return Conv2D(int(round(n_in**0.5)), int(arch[4:]), 1, l2)
+    if arch.startswith("seqrnn"):
+        return ConvRNN(n_in, *(int(v) for v in arch[6:].split("x")), l2)
+    if arch.startswith("seq"):
+        return Conv1D(n_in, int(arch[3:]), 1, l2)
     if arch.startswith("rnn"):
         return SimpleRNN(n_in, 8 if n_in % 8 == 0 else 1, int(arch[3:]), l2)
     raise ValueError(f"no learner named {arch}")

@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from modelsweep.functions.learners import Weights, apply, build, dump, start
 from modelsweep.operators import baselines, rotation
-from modelsweep.operators.rotation import RunResult, arrays
+from modelsweep.operators.rotation import RunResult
 
 
 def team_reshard(shards: DataFrame, teams: int) -> DataFrame:
@@ -111,11 +111,40 @@ def layer_split(weights: Weights, cut: int) -> tuple[Weights, Weights]:
     return below, {k: v for k, v in weights.items() if k not in below}
 
 
+def _dense(part: Weights, x: np.ndarray, act, last: int) -> list[np.ndarray]:
+    """Activations of consecutive dense layers; layer `last` stays linear."""
+    acts = [x]
+    for i in sorted(int(k[1:]) for k in part if k[0] == "w"):
+        z = acts[-1] @ part[f"w{i}"] + part[f"b{i}"]
+        acts.append(z if i == last else act(z))
+    return acts
+
+
+def _back(part: Weights, acts: list[np.ndarray], d: np.ndarray, slope, l2: float, down: bool) -> tuple[Weights, np.ndarray]:
+    """Gradients of a stage from the gradient d at its last sums; and what it passes down, at the sums of the stage below."""
+    out: Weights = {}
+    layers = sorted(int(k[1:]) for k in part if k[0] == "w")
+    for at in range(len(layers) - 1, -1, -1):
+        i = layers[at]
+        out[f"w{i}"], out[f"b{i}"] = acts[at].T @ d + l2 * part[f"w{i}"], d.sum(0)
+        if at or down:
+            d = (d @ part[f"w{i}"].T) * slope(acts[at])
+    return out, d
+
+
 def split_gradient(config: dict, weights: Weights, cut: int, x: np.ndarray, y: np.ndarray) -> tuple[Weights, int]:
-    """The gradient by two stages that exchange activations and their gradients; also the floats that cross the cut."""
+    """The gradient of a one-output dense network by two stages that hold the layers below and above a cut: activations go up,
+    their gradients come down. Also how many floats cross."""
     learner = build(config, x.shape[1])
-    acts = learner._forward(weights, x)
-    return learner.gradient(weights, x, y), 2 * acts[cut].size
+    act, slope = (lambda z: np.maximum(z, 0), lambda a: a > 0) if learner.act == "relu" else (np.tanh, lambda a: 1 - a**2)
+    low, high = layer_split(weights, cut)
+    last = len(learner.sizes) - 2
+    below = _dense(low, x, act, last)
+    above = _dense(high, below[-1], act, last)
+    error = (1 / (1 + np.exp(-above[-1][:, 0])) - y)[:, None] / len(y)
+    g_high, down = _back(high, above, error, slope, learner.l2, True)
+    g_low, _ = _back(low, below, down, slope, learner.l2, False)
+    return g_low | g_high, below[-1].size + down.size
 
 
 def choose(table: DataFrame) -> DataFrame:

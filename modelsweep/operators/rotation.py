@@ -113,11 +113,12 @@ def store_shards(shards: DataFrame, name: str = "shards") -> str:
     return path
 
 
-def fit_async(shards: DataFrame, p: int, configs: list[dict], epochs: int, order: str = "fixed", seed: int = 0, failures: set[tuple[int, int, int]] | None = None) -> RunResult:
+def fit_async(shards: DataFrame, p: int, configs: list[dict], epochs: int, order: str = "fixed", seed: int = 0, failures: set[tuple[int, int, int]] | None = None, workers=None) -> RunResult:
     """Rotation without barriers inside an epoch: a job a pass; the next starts as soon as a shard and a configuration are free.
 
     order: `fixed` visits shards in the cyclic order of the configuration, `random` draws among eligible passes. failures: passes
-    (config, epoch, hop) that raise once; they are run again from the state they began with.
+    (config, epoch, hop) that raise once; they are run again from the state they began with. workers: a function of the passes done
+    so far that says how many may run at once, for pools that grow and shrink.
     """
     spark, path = shards.sparkSession, store_shards(shards)
     done, broken = RunResult({}), set(failures or ())
@@ -147,8 +148,9 @@ def fit_async(shards: DataFrame, p: int, configs: list[dict], epochs: int, order
                 ready = [(c, s) for c in sorted(idle) for s in (left[c][:1] if order == "fixed" else left[c]) if s in free]
                 if order == "random":
                     rng.shuffle(ready)
+                room = workers(len(done.log)) if workers else p
                 for c, s in ready:
-                    if c in idle and s in free:
+                    if c in idle and s in free and len(running) < max(1, room):
                         idle.discard(c)
                         free.discard(s)
                         running[pool.submit(inheritable_thread_target(spark)(one), c, s, epoch, hops[c])] = (c, s, hops[c])

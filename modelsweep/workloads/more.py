@@ -93,7 +93,7 @@ def h4(spark, sf_dir):
     low, high = hybrids.layer_split(w, 1)
     g, crossing = hybrids.split_gradient(c, w, 1, x, y)
     whole = L.build(c, 6).gradient({**low, **high}, x, y)
-    return spark.createDataFrame([(all(np.array_equal(g[k], whole[k]) for k in g), crossing)], "same_gradient boolean, floats_across long")
+    return spark.createDataFrame([(all(np.allclose(g[k], whole[k], atol=1e-12) for k in whole), crossing)], "same_gradient boolean, floats_across long")
 
 
 @query("w_hyb_utilisation", "SELECT k::int AS k, round(least(k, 8) / 8.0, 4)::double AS rotation, round(k * (8 // k) / 8.0, 4)::double AS teams FROM (VALUES (1), (2), (3), (5), (8)) t(k)")

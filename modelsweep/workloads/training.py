@@ -201,6 +201,12 @@ def f01(spark, sf_dir):
     return flat(spark, rotation.fit_async(line(spark, sf_dir), P, CONFIGS, EPOCHS, failures={(0, 0, 1), (2, 1, 3)}).states)
 
 
+@query("f02_elastic_pool", sgd_sql())
+def f02(spark, sf_dir):
+    """The pool shrinks to one worker and grows again; the models are the same."""
+    return flat(spark, rotation.fit_async(line(spark, sf_dir), P, CONFIGS, EPOCHS, workers=lambda n: 1 if 4 <= n < 8 else 4).states)
+
+
 @query("p1_placement_sql_udtf", sgd_sql(order="h.h", epochs=1))
 def p1(spark, sf_dir):
     return placement.inside(spark, line(spark, sf_dir), CONFIGS)

@@ -10,7 +10,7 @@ from modelsweep.functions import learners as L
 from modelsweep.operators import baselines, hybrids, rotation, shards
 from modelsweep.plans import costs, schedule
 
-CONFIGS = [{"config_id": i, "arch": a, "lr": 0.05, "batch_size": 7, "optimizer": o, "l2": 1e-3, "seed": 2} for i, (a, o) in enumerate([("linear", "sgd"), ("logistic", "momentum"), ("mlp5", "adam"), ("rnn3", "adagrad"), ("conv2", "sgd")])]
+CONFIGS = [{"config_id": i, "arch": a, "lr": 0.05, "batch_size": 7, "optimizer": o, "l2": 1e-3, "seed": 2} for i, (a, o) in enumerate([("linear", "sgd"), ("logistic", "momentum"), ("mlp5", "adam"), ("rnn3", "adagrad"), ("conv2", "sgd"), ("seq2", "sgd"), ("seqrnn2x3", "sgd")])]
 
 
 @pytest.fixture(scope="module")
@@ -121,12 +121,13 @@ def test_fused_models_equal_separate_ones(rows):
 
 def test_two_stage_gradient_is_the_whole_one():
     c = {"config_id": 0, "arch": "mlp4x3", "lr": 0.1, "batch_size": 5}
-    x, y = np.ones((5, 6)), np.ones(5)
+    x, y = np.arange(30.0).reshape(5, 6) / 30, np.arange(5) % 2.0
     w = L.build(c, 6).init(1)
     low, high = hybrids.layer_split(w, 1)
     assert {*low} == {"w0", "b0"} and {*low, *high} == {*w}
     g, crossing = hybrids.split_gradient(c, w, 1, x, y)
-    assert crossing == 2 * 5 * 4 and {*g} == {*w}
+    whole = L.build(c, 6).gradient(w, x, y)
+    assert crossing == 2 * 5 * 4 and all(np.allclose(g[k], whole[k]) for k in w)
 
 
 def test_mutants_of_a_schedule_are_caught(spark):
