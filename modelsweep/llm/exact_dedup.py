@@ -65,15 +65,25 @@ def possibly_repeated(rows: DataFrame, key: str, n_rows: int) -> DataFrame:
     return out.withColumn("_maybe", tests[0] & tests[1]).select(*rows.columns, "_maybe")
 
 
-def without(rows: DataFrame, gone: DataFrame, key: str) -> DataFrame:
-    """rows whose key is not in gone (a written table of distinct keys). A bounded bitmap of gone's keys lets the other rows pass
-    straight through; only rows whose bit is set meet gone in a join."""
-    bits = _bits(gone.count())
+def _guarded(rows: DataFrame, keys: DataFrame, key: str) -> DataFrame:
+    """rows with `_maybe`: false where the key is certainly not in keys (a written table). The bitmap that says so is bounded."""
+    bits = _bits(keys.count())
     at = lambda c: F.pmod(F.xxhash64(c, F.lit(5)), F.lit(bits))
-    pages = gone.select(at(F.col(key)).alias("at")).groupBy(F.expr(f"at div {_PAGE}").alias("_page")).agg(F.bitmap_construct_agg(F.pmod("at", F.lit(_PAGE))).alias("_map"))
-    tested = rows.withColumn("_at", at(F.col(key))).join(F.broadcast(pages), F.expr(f"_at div {_PAGE}") == F.col("_page"), "left").withColumn("_maybe", _is_set(F.col("_map"), F.col("_at")))
-    met = tested.where("_maybe").select(*rows.columns).join(gone.select(key), key, "left_anti").select(*rows.columns)
-    return tested.where(~F.col("_maybe")).select(*rows.columns).unionByName(met)
+    pages = keys.select(at(F.col(key)).alias("at")).groupBy(F.expr(f"at div {_PAGE}").alias("_page")).agg(F.bitmap_construct_agg(F.pmod("at", F.lit(_PAGE))).alias("_map"))
+    tested = rows.withColumn("_at", at(F.col(key))).join(F.broadcast(pages), F.expr(f"_at div {_PAGE}") == F.col("_page"), "left")
+    return tested.withColumn("_maybe", _is_set(F.col("_map"), F.col("_at"))).select(*rows.columns, "_maybe")
+
+
+def without(rows: DataFrame, keys: DataFrame, key: str) -> DataFrame:
+    """rows whose key is not in keys. Rows that the bitmap clears pass straight through; only the others meet keys in a join."""
+    tested = _guarded(rows, keys, key)
+    met = tested.where("_maybe").drop("_maybe").join(keys.select(key), key, "left_anti").select(*rows.columns)
+    return tested.where(~F.col("_maybe")).drop("_maybe").unionByName(met)
+
+
+def within(rows: DataFrame, keys: DataFrame, key: str) -> DataFrame:
+    """rows whose key is in keys; only rows that the bitmap doesn't clear are shuffled."""
+    return _guarded(rows, keys, key).where("_maybe").drop("_maybe").join(keys.select(key), key, "left_semi").select(*rows.columns)
 
 
 def settle(rows: DataFrame, key: str, id_col: str, row_col: str, n_rows: int) -> DataFrame:

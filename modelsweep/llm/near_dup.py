@@ -28,9 +28,9 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from modelsweep.llm.common import GOLDEN, doc_groups, documents, materialise, mix64, pack, shingles, text_of, unpack, utf8, whole
+from modelsweep.llm.common import GOLDEN, doc_groups, documents, materialise, mix64, pack, shingles, small_batches, text_of, unpack, utf8, whole
 from modelsweep.llm.components import components
-from modelsweep.llm.exact_dedup import without
+from modelsweep.llm.exact_dedup import within, without
 
 WIDTH = 5
 SIMILARITY = 0.8
@@ -84,9 +84,31 @@ def band_keys(signature: np.ndarray) -> np.ndarray:
     return key.view(np.int64)
 
 
+def packed_set(items: np.ndarray) -> bytes:
+    return pack(np.unique(items >> np.uint64(64 - SET_BITS)))
+
+
+def sets_of(sketch: DataFrame, chosen: DataFrame) -> DataFrame:
+    """(node, set) of the chosen rows (a written table)."""
+    if "doc" not in sketch.columns:
+        return within(sketch.select("row", "node", "set"), chosen, "row").select("node", "set")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            data, at = utf8(b.column("text"))
+            for i, j in doc_groups(at, docs=2000):
+                doc, item, _ = weighted_sets(data[at[i] : at[j]], at[i : j + 1] - at[i])
+                cut = np.searchsorted(doc, np.arange(j - i + 1))
+                yield pa.RecordBatch.from_arrays([b.column("node").slice(i, j - i), pa.array([packed_set(item[x:y]) for x, y in zip(cut[:-1], cut[1:], strict=True)], pa.binary())], names=["node", "set"])
+
+    texts = sketch.select("row", "node", F.coalesce(F.col("doc.text").cast("string"), F.lit("")).alias("text"))
+    return within(texts, chosen, "row").select("node", "text").mapInArrow(run, "node binary, set binary")
+
+
 def sketches(docs: DataFrame, carry: bool = False) -> DataFrame:
-    """Written once: row (the worker's number and a count), doc_id, node (null if the text has no words), shingles, set, bands
-    and, with carry, the whole document."""
+    """Written once: row (the worker's number and a count), doc_id, node (null if the text has no words), shingles, bands, and the
+    set; with carry the whole document stands in its place, and sets are made again for the candidates."""
+    small_batches(docs.sparkSession)
     src = docs.select(docs["doc_id"].cast("long").alias("id"), text_of(docs).alias("text"), *([whole(docs).alias("doc")] if carry else []))
     schema = T.StructType.fromDDL("row long, doc_id long, node binary, shingles long, set binary, bands array<long>")
     if carry:
@@ -110,7 +132,7 @@ def sketches(docs: DataFrame, carry: bool = False) -> DataFrame:
                     x = item[cut[k] : cut[k + 1]]
                     bands[k] = own
                     nodes[k] = np.array([mix64(x ^ GOLDEN).sum(), mix64(x + GOLDEN).sum() + np.uint64(len(x))], np.uint64).tobytes()
-                    sets[k] = pack(np.unique(x >> np.uint64(64 - SET_BITS)))
+                    sets[k] = None if carry else packed_set(x)
                 cols = [pa.array(np.arange(row, row + n)), b.column("id").slice(i, n), pa.array(nodes, pa.binary()), pa.array(size), pa.array(sets, pa.binary()), pa.array(bands, pa.list_(pa.int64()))]
                 row += n
                 yield pa.RecordBatch.from_arrays([*cols, *([b.column("doc").slice(i, n)] if carry else [])], names=["row", "doc_id", "node", "shingles", "set", "bands", *(["doc"] if carry else [])])
@@ -184,8 +206,8 @@ def classes(sketch: DataFrame) -> DataFrame:
     shared = bands.groupBy("band").agg(F.min("node").alias("least"), F.count(F.lit(1)).alias("n")).where("n > 1").drop("n")
     links = bands.join(shared, "band").where("node <> least").select(F.col("node").alias("a"), F.col("least").alias("b"))
     clusters = materialise(components(links), "clusters")
-    chosen = one.join(clusters.select("node"), "node", "left_semi").select("row")
-    sets = materialise(sketch.select("row", "node", "set").join(chosen, "row", "left_semi").select("node", "set"), "sets")
+    chosen = materialise(one.join(clusters.select("node"), "node", "left_semi").select("row"), "chosen")
+    sets = materialise(sets_of(sketch, chosen), "sets")
     return components(verified(clusters, sets))
 
 
@@ -210,5 +232,5 @@ def op10_near_dup(spark, sf_dir: str) -> DataFrame:
 def keep_one(docs: DataFrame) -> DataFrame:
     """docs with one row of each class; its columns are kept."""
     table = sketches(docs, carry=True)
-    gone = materialise(label(table.drop("doc")).where(~F.col("kept")).select("row"), "near-copies")
+    gone = materialise(label(table).where(~F.col("kept")).select("row"), "near-copies")
     return without(table.select("row", "doc"), gone, "row").select("doc.*")
