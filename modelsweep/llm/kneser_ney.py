@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from modelsweep.llm.common import crc_bucket, doc_groups, documents, map_file, materialise, mix64, pack, put_file, squeeze, text_of, unpack, unsqueeze, utf8, words, work_path
+from modelsweep.llm.common import crc_bucket, doc_groups, documents, map_file, materialise, mix64, pack, put_file, small_batches, squeeze, text_of, unpack, unsqueeze, utf8, words, work_path
 
 PREFIX = 16
 MOST_FILES = 1 << 16
@@ -323,6 +323,7 @@ class Scorer:
 
 def train(docs: DataFrame, uri: str) -> Model:
     """Count the model over the rows of docs (column text)."""
+    small_batches(docs.sparkSession)
     docs = docs.select(text_of(docs).alias("text"))
     bits = min(MOST_FILES, max(1, docs.rdd.getNumPartitions())).bit_length() - 1
     sizes, tokens, texts = count_words(docs, uri, bits)

@@ -20,7 +20,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from modelsweep.llm.common import crc_bucket, doc_groups, documents, text_of, utf8, whole
+from modelsweep.llm.common import crc_bucket, doc_groups, documents, small_batches, text_of, utf8, whole
 
 DIM_LOG2 = 12
 DIM = 1 << DIM_LOG2
@@ -121,6 +121,7 @@ def predict(docs: DataFrame, model: Model, carry: list[str] | None = None) -> Da
     """A struct `row` of the columns `carry` of docs (all if not given), lang_pred, score and rejected for every whole text. No shuffle."""
     spark = docs.sparkSession
     shared = spark.sparkContext.broadcast(model)
+    small_batches(spark)
     src = docs.select(whole(docs.select(*carry) if carry else docs).alias("row"), text_of(docs).alias("text"))
     schema = T.StructType([src.schema["row"]]).add("lang_pred", "string").add("score", "double").add("rejected", "boolean")
 

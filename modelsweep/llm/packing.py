@@ -15,13 +15,12 @@ from __future__ import annotations
 
 from collections.abc import Iterator
 
-import numpy as np
 import pyarrow as pa
 from pyspark import TaskContext
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from modelsweep.llm.common import doc_groups, documents, materialise, text_of, utf8
+from modelsweep.llm.common import doc_groups, documents, materialise, small_batches, text_of, utf8
 from modelsweep.llm.tokens import crc, encoder, public_path
 
 CAPACITY = 2048
@@ -41,6 +40,7 @@ def cut(n: int, capacity: int = CAPACITY) -> list[int]:
 
 def pieces(docs: DataFrame, tokenizer: str) -> DataFrame:
     """doc_id, start, length, ids_crc32, doc_tokens, and class, worker, nth (among the worker's pieces of the class)."""
+    small_batches(docs.sparkSession)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         code, worker, seen = encoder(tokenizer), TaskContext.get().partitionId(), [0] * (SMALLEST + 1)

@@ -30,7 +30,7 @@ import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from modelsweep.llm.common import GOLDEN, documents, materialise, mix64, pack, squeeze, text_of, unpack, unsqueeze, utf8
+from modelsweep.llm.common import GOLDEN, documents, materialise, mix64, pack, small_batches, squeeze, text_of, unpack, unsqueeze, utf8
 from modelsweep.llm.exact_dedup import settle
 
 LENGTH = 100
@@ -380,6 +380,7 @@ def _cut_texts(with_text: bool):
 
 def remove_repeats(docs: DataFrame, with_text: bool = False, salt_rows: int = SALT_ROWS) -> DataFrame:
     """doc_id, n_bytes, n_removed, n_spans, kept_sha256, and with with_text the bytes that stay (kept)."""
+    small_batches(docs.sparkSession)
     spark = docs.sparkSession
     place = F.coalesce(docs["doc_id"].cast("long"), F.lit(-(2**63) + 1))
     src = docs.select(docs["doc_id"].cast("long").alias("doc_id"), place.alias("place"), text_of(docs).alias("text")).withColumn("sha", F.sha2(F.col("text").cast("binary"), 256).cast("binary"))

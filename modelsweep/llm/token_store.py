@@ -20,7 +20,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from modelsweep.llm.common import doc_groups, documents, filesystem, get_file, map_file, materialise, mix64, put_file, text_of, utf8, work_path
+from modelsweep.llm.common import doc_groups, documents, filesystem, get_file, map_file, materialise, mix64, put_file, small_batches, text_of, utf8, work_path
 from modelsweep.llm.perfect_hash import PerfectHash
 from modelsweep.llm.tokens import crc, encoder, public_path
 
@@ -41,6 +41,7 @@ def _hash_keys(ids: np.ndarray, null: np.ndarray) -> np.ndarray:
 
 def write(docs: DataFrame, uri: str, tokenizer: str) -> DataFrame:
     """Write the store; returns (shard, rows, tokens, first, last, has_null), a row a shard that has rows."""
+    small_batches(docs.sparkSession)
     src = docs.select(docs["doc_id"].cast("long").alias("id"), text_of(docs).alias("text")).withColumn("tie", F.xxhash64("text"))
     shards = max(1, docs.rdd.getNumPartitions())
     src = src.repartitionByRange(shards, "id", "tie").sortWithinPartitions("id", "tie")
@@ -132,9 +133,19 @@ def digests(spark: SparkSession, uri: str, shards: DataFrame, wide: bool) -> Dat
 
 def lookup(keys: DataFrame, uri: str, shards: DataFrame, wide: bool = False) -> DataFrame:
     """Ids of the documents whose doc_id is in keys (column doc_id, distinct): doc_id, ids array<long>, a row a copy."""
-    spark = keys.sparkSession
-    ranges = F.broadcast(shards.select("shard", F.col("first").alias("lo"), F.col("last").alias("hi")))  # a row a shard
-    routed = keys.select(F.col("doc_id").cast("long").alias("doc_id")).join(ranges, F.col("doc_id").between(F.col("lo"), F.col("hi"))).select("shard", "doc_id")
+    own = sorted((r["first"], r["last"], r["shard"]) for r in shards.select("first", "last", "shard").collect())  # a row a shard
+    edges = keys.sparkSession.sparkContext.broadcast(tuple(np.array(c, np.int64) for c in zip(*own, strict=True)) if own else (np.zeros(0, np.int64),) * 3)
+
+    def route(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        first, last, shard = edges.value
+        for b in batches:
+            ids = np.asarray(b.column("doc_id"))
+            lo, hi = np.searchsorted(last, ids, "left"), np.searchsorted(first, ids, "right")  # a key may lie in several shards
+            n = np.maximum(hi - lo, 0)
+            at = np.repeat(lo - np.concatenate([[0], np.cumsum(n)[:-1]]), n) + np.arange(n.sum()) if len(n) else np.zeros(0, np.int64)
+            yield pa.RecordBatch.from_arrays([pa.array(shard[at]), pa.array(np.repeat(ids, n))], names=["shard", "doc_id"])
+
+    routed = keys.select(F.col("doc_id").cast("long").alias("doc_id")).where("doc_id IS NOT NULL").mapInArrow(route, "shard long, doc_id long")
 
     def read(t: pa.Table) -> pa.Table:
         ids, out, found = np.asarray(t["doc_id"]), [], []
@@ -146,7 +157,6 @@ def lookup(keys: DataFrame, uri: str, shards: DataFrame, wide: bool = False) ->
                     out.append(s.row(r)[1].astype(np.int64))
         return pa.table({"doc_id": pa.array(found, pa.int64()), "ids": pa.array(out, pa.list_(pa.int64()))})
 
-    del spark
     return routed.groupBy("shard").applyInArrow(read, "doc_id long, ids array<long>")
 
 
