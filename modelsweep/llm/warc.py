@@ -20,7 +20,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from modelsweep.llm.common import documents, filesystem, materialise, work_path
+from modelsweep.llm.common import documents, filesystem, get_file, materialise, put_file, small_batches, work_path
 
 FANOUT = 16
 _EMPTY = hashlib.sha256(b"").hexdigest()
@@ -61,6 +61,7 @@ def _nodes(shard: int, leaves: list[str]) -> pa.RecordBatch:
 
 def write_replicas(pages: DataFrame, uri: str, replicas: tuple[str, ...] = ("a", "b")) -> DataFrame:
     """Write the shards; returns the written table of records: shard, n, page_id, at, size, payload_bytes, payload_sha256."""
+    small_batches(pages.sparkSession)
     src = pages.select(pages["page_id"].cast("long").alias("page_id"), F.coalesce(pages["url"].cast("string"), F.lit("")).alias("url"), F.coalesce(pages["html"].cast("string"), F.lit("")).cast("binary").alias("html"))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -127,20 +128,16 @@ def damaged(left: DataFrame, right: DataFrame) -> DataFrame:
     return open_nodes.withColumnRenamed("node", "n")
 
 
-def damage(uri: str, replica: str, records: DataFrame, chosen: str) -> None:
-    """Flip one stored byte of each record that the SQL condition chooses: a drill for the audit. Replaces whole files."""
+def damage(uri: str, records: DataFrame, chosen: str, source: str = "a", target: str = "b") -> None:
+    """A drill for the audit: the target's shards become the source's with one byte flipped in each record that the SQL condition
+    chooses. A task that runs twice writes the same file twice."""
 
     def run(t: pa.Table) -> pa.Table:
-        k = t["shard"][0].as_py()
-        store, path = filesystem(f"{uri}/{replica}/shard-{k:06d}.warc.gz")
-        with store.open_input_stream(path, compression=None) as f:
-            raw = bytearray(f.read())
+        name = f"shard-{t['shard'][0].as_py():06d}.warc.gz"
+        raw = bytearray(get_file(f"{uri}/{source}/{name}"))
         for at, size in zip(t["at"].to_pylist(), t["size"].to_pylist(), strict=True):
             raw[at + size // 2] ^= 0xFF
-        part = f"{path}.{TaskContext.get().taskAttemptId()}.part"
-        with store.open_output_stream(part, compression=None) as out:
-            out.write(bytes(raw))
-        store.move(part, path)
+        put_file(f"{uri}/{target}/{name}", bytes(raw))
         return t.select(["shard"]).slice(0, 1)
 
     records.where(chosen).select("shard", "at", "size").groupBy("shard").applyInArrow(run, "shard long").count()
@@ -159,7 +156,7 @@ DRILL = "substring(md5(cast(coalesce(page_id, -1) as string)), 1, 2) = '00'"
 def op9_merkle_audit(spark: SparkSession, sf_dir: str) -> DataFrame:
     uri = work_path(spark, "warc")
     records = write_replicas(documents(spark, sf_dir, "pages"), uri)
-    damage(uri, "b", records, DRILL)
+    damage(uri, records, DRILL)
     return audit(records, uri).select("page_id", "payload_bytes", "payload_sha256", "intact")
 
 

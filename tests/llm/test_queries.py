@@ -297,3 +297,17 @@ def test_previous_factors():
     assert suffix_dedup.previous_factors(text) == want
     windows = np.lib.stride_tricks.sliding_window_view(np.frombuffer(text, np.uint8), 5)
     assert suffix_dedup.reaches(windows).tolist() == [n >= 5 for n in want[: len(windows)]]
+
+
+def test_clear_removes_what_was_written(spark, docs):
+    from modelsweep.llm import common
+
+    kept = list(common._written)
+    common._written.clear()
+    path = common.work_path(spark, "gone")
+    docs.limit(1).write.parquet(path)
+    common.clear(spark)
+    common._written.extend(kept)
+    import os
+
+    assert not os.path.exists(path.removeprefix("file://"))
