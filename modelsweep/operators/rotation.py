@@ -68,7 +68,10 @@ def place(shards: DataFrame, p: int) -> DataFrame:
     """The training columns of shards, one partition a shard, kept by the executors (memory, else disk)."""
     from pyspark import StorageLevel
 
-    return shards.select("shard", "pos", "features", "label").repartitionById(p, F.col("shard")).sortWithinPartitions("shard", "pos").persist(StorageLevel.MEMORY_AND_DISK)
+    rows = shards.select("shard", "pos", "features", "label")
+    if getattr(shards, "_dealt_to", None) != p:  # rows that `assign` has just dealt to p shards stay where they are
+        rows = rows.repartitionById(p, F.col("shard")).sortWithinPartitions("shard", "pos")
+    return rows.persist(StorageLevel.MEMORY_AND_DISK)
 
 
 def wave_plan(placed: DataFrame, states: DataFrame, p: int) -> DataFrame:

@@ -36,7 +36,9 @@ def assign(df: DataFrame, n_shards: int, seed: int = 7, balance: str = "exact",
         out = keyed.withColumn("pos", (F.row_number().over(Window.partitionBy("shard").orderBy("_key", row)) - 1).cast("long")).drop("_key")
     else:
         raise ValueError(balance)
-    return out.repartitionById(n_shards, F.col("shard")).sortWithinPartitions("shard", "pos")
+    dealt = out.repartitionById(n_shards, F.col("shard")).sortWithinPartitions("shard", "pos")
+    dealt._dealt_to = n_shards  # so that training needs no second shuffle
+    return dealt
 
 
 def reshuffle(df: DataFrame, n_shards: int, epoch: int, seed: int = 7) -> DataFrame:

@@ -95,15 +95,19 @@ def test_central_and_ring_agree(placed):
     assert np.allclose(L.load(one.states[0])["weights"]["w"], L.load(two.states[0])["weights"]["w"], atol=1e-12)
 
 
-def test_wave_moves_states_not_data(spark, placed):
-    """Below the cogroup, the data side has neither exchange nor sort."""
-    data = rotation.place(placed, 3)
+def test_wave_moves_states_not_data(spark, rows):
+    """Below the cogroup, the data side has neither exchange nor sort; sharding deals rows by shard once."""
+    data = rotation.place(shards.assign(rows, 3), 3)
     data.count()
     states = spark.createDataFrame([(0, 0, None, "{}")], "config_id int, shard int, payload binary, config string")
     plan = rotation.wave_plan(data, states, 3)._jdf.queryExecution().executedPlan().toString()
-    above = plan.split("InMemoryTableScan")[0]
-    assert above.count("Exchange") <= 1 and "InMemoryTableScan" in plan
-    assert plan.count("Exchange REPARTITION") + plan.count("Exchange shufflepartitionidpassthrough") <= 3
+    lines = plan.splitlines()
+    scan = next(i for i, x in enumerate(lines) if "InMemoryTableScan" in x)
+    assert not any(n in x for x in lines[:scan] for n in ("Exchange", "Sort"))
+    states_side = lines[max(i for i, x in enumerate(lines) if x.startswith("   +- ")) :]
+    assert sum("Exchange" in x for x in states_side) == 1
+    initial = plan.split("== Initial Plan ==")[1].split("\n   +- ")[0]
+    assert initial.count("Exchange shufflepartitionidpassthrough") == 1
     data.unpersist()
 
 
