@@ -15,7 +15,7 @@ import zlib
 
 import numpy as np
 
-CACHE_WORDS = 900_000
+CACHE_WORDS = 500_000
 #: How the public word tokenizer cuts normalised text.
 WORD_PATTERN = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
 NORMALIZERS = ["NFC", "Replace", "Lowercase"]
