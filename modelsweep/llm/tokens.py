@@ -15,7 +15,7 @@ import zlib
 
 import numpy as np
 
-CACHE_WORDS = 500_000
+CACHE_WORDS = 800_000
 #: How the public word tokenizer cuts normalised text.
 WORD_PATTERN = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
 NORMALIZERS = ["NFC", "Replace", "Lowercase"]
@@ -59,10 +59,11 @@ class Encoder:
         for t in texts:
             x = cut(t or "") if self.by_word else None
             out.append(self._library([t or ""])[0] if x is None else x)
-        if missing := [w for w in {w for x in out if isinstance(x, list) for w in x} if w not in self.known]:
+        here = set().union(*(x for x in out if isinstance(x, list)))
+        if missing := list(here.difference(self.known)):
             if len(self.known) > CACHE_WORDS:
                 self.known.clear()
-                missing = list({w for x in out if isinstance(x, list) for w in x})
+                missing = list(here)
             for i in range(0, len(missing), 4096):
                 self.known.update(zip(missing[i : i + 4096], self._library(missing[i : i + 4096]), strict=True))
         get = self.known.__getitem__
