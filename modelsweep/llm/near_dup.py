@@ -3,7 +3,8 @@
 1. One pass: a text's shingles (WIDTH words, white space apart, case of A-Z ignored), each weighing 1 + ln(occurrences). Every
    shingle is a Poisson process whose points arrive at its weight's rate, each at a random one of REGISTERS; a register keeps
    the shingle that came first, and a text's processes stop as soon as no register can change. Two texts agree in a register
-   with the chance of their probability Jaccard similarity.
+   with the chance of their probability Jaccard similarity. A text that repeats a shingle is signed once more with all weights
+   1, which is its signature by set Jaccard, the measure of step 3; other texts have that one already.
 2. Texts with equal shingle sets become one node. Bands of ROWS registers join nodes that share one to that band's least node;
    the components of these links are the candidate clusters.
 3. Each cluster is verified with the shingle sets (40-bit hashes): nodes with set Jaccard SIMILARITY or more are linked. A
@@ -11,7 +12,8 @@
    Links that could not join two classes are skipped, by the metric's triangle inequality where it proves there is none.
 4. The components of the verified links are the classes.
 
-Recall: a pair of similarity s becomes a candidate with chance 1 - (1 - s**ROWS)**BANDS, 0.998 at 0.8, 0.99999 at 0.9.
+Recall: a pair of set Jaccard s becomes a candidate with chance 1 - (1 - s**ROWS)**BANDS at least, 0.998 at 0.8, 0.99999 at 0.9,
+however often either text repeats a passage.
 Defined results: a text of fewer than five words is one shingle; a text without words (or null) is a class of its own; rows
 that repeat a doc_id are rows of their own; class_id is the least doc_id of the class (null only if all are null), and the row
 that has it stays (among equal ids the first in the written table); an empty table gives an empty table.
@@ -84,6 +86,20 @@ def band_keys(signature: np.ndarray) -> np.ndarray:
     return key.view(np.int64)
 
 
+def bands_of(doc: np.ndarray, item: np.ndarray, seen: np.ndarray, n: int) -> list[np.ndarray]:
+    """Each document's band keys: those by occurrences and, where shingles repeat, the differing ones by the bare set."""
+    if not len(item):
+        return [np.zeros(0, np.int64)] * n
+    out = list(band_keys(signatures(doc, item, 1 + np.log(seen), n)))
+    again = np.unique(doc[seen > 1])
+    if len(again):
+        own = np.isin(doc, again)
+        plain = band_keys(signatures(np.searchsorted(again, doc[own]), item[own], np.ones(own.sum()), len(again)))
+        for k, keys in zip(again.tolist(), plain, strict=True):
+            out[k] = np.concatenate([out[k], keys[keys != out[k]]])
+    return out
+
+
 def packed_set(items: np.ndarray) -> bytes:
     return pack(np.unique(items >> np.uint64(64 - SET_BITS)))
 
@@ -124,13 +140,13 @@ def sketches(docs: DataFrame, carry: bool = False) -> DataFrame:
                 size = np.bincount(doc, minlength=n)
                 cut = np.concatenate([[0], np.cumsum(size)])
                 some = np.flatnonzero(size)
-                keys = band_keys(signatures(doc, item, 1 + np.log(seen), n))[some] if len(item) else np.zeros((0, BANDS), np.int64)
+                keys = bands_of(doc, item, seen, n)
                 bands = [None] * n
                 nodes: list = [None] * n
                 sets: list = [None] * n
-                for k, own in zip(some.tolist(), keys, strict=True):
+                for k in some.tolist():
                     x = item[cut[k] : cut[k + 1]]
-                    bands[k] = own
+                    bands[k] = keys[k]
                     nodes[k] = np.array([mix64(x ^ GOLDEN).sum(), mix64(x + GOLDEN).sum() + np.uint64(len(x))], np.uint64).tobytes()
                     sets[k] = None if carry else packed_set(x)
                 cols = [pa.array(np.arange(row, row + n)), b.column("id").slice(i, n), pa.array(nodes, pa.binary()), pa.array(size), pa.array(sets, pa.binary()), pa.array(bands, pa.list_(pa.int64()))]
