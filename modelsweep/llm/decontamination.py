@@ -1,7 +1,7 @@
 """Benchmark decontamination: CGK embedding, bit-sampling LSH over item-sized windows, exact edit verification.
 
-Texts are word sequences (white space apart, case of A-Z ignored). An item of n words is found in a document if some stretch of
-the document is within floor(EDITS * n) word edits of it.
+Texts are word sequences (white space apart, case of A-Z ignored); each character of a script written without spaces is a word.
+An item of n words is found in a document if some stretch of the document is within floor(EDITS * n) word edits of it.
 
 1. Windows that cannot match are passed over without loss: an item and a stretch within e edits share at least
    n - 2 - 3e three-word runs, so a window in which fewer runs belong to items of its size holds no match of that size.
@@ -9,13 +9,15 @@ the document is within floor(EDITS * n) word edits of it.
    on or stays by a hash of walk, step and word), which turns edit distance into Hamming distance. TRIALS samples of BITS
    embedded positions are the LSH keys; a window that shares a key with an item of that size is a candidate.
 3. Candidates are verified by exact semi-global edit distance around the window.
+4. Items of fewer than LEAST words, of which step 1 proves nothing, are cut into one piece more than they may have edits. One
+   piece must stand in the document unchanged: its places are looked up by hash and verified as in step 3, without loss.
 
 Recall: with mismatch share m of the embedding, 1 - (1 - (1 - m)**BITS)**TRIALS; 0.9997 at m = 0.5, where items at the limit of
 edits lie.
 The benchmark is the query set: it is worked off in blocks of about BLOCK items, each broadcast (a bound, whatever its size).
 
-Defined results: items of fewer than LEAST words, and null or empty items, match nothing; null or empty documents have no
-match; rows that repeat an id are rows of their own; of an item's matches in a row the nearest, then first, is reported.
+Defined results: null or empty items match nothing (items of up to four words match verbatim only); null or empty documents have
+no match; rows that repeat an id are rows of their own; of an item's matches in a row the nearest, then first, is reported.
 """
 
 from __future__ import annotations
@@ -43,6 +45,32 @@ def allowed(n: int) -> int:
     return int(EDITS * n + 1e-9)
 
 
+#: First and last code points of scripts written without spaces: Thai and Lao, Tibetan, Burmese, Khmer, Tai, Balinese, Javanese,
+#: CJK with its kana, signs and full-width forms, Yi.
+_NO_SPACES = np.array([(0xE00, 0xEFF), (0xF00, 0x109F), (0x1780, 0x17FF), (0x1950, 0x19FF), (0x1A20, 0x1AAF), (0x1B00, 0x1B7F), (0x2E80, 0x312F), (0x31A0, 0x4DBF), (0x4E00, 0xA4CF), (0xA980, 0xA9FF), (0xAA60, 0xAADF), (0xF900, 0xFAFF), (0xFF00, 0xFF9F), (0x1B000, 0x1B16F), (0x20000, 0x3FFFF)])
+_EDGES = (_NO_SPACES + [0, 1]).ravel()
+
+
+def units(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(starts, ends, hashes) of the words, in which each character of a script written without spaces is a word."""
+    lead = np.flatnonzero(data >= 0xE0)
+    if len(lead):
+        size = np.where(data[lead] >= 0xF0, 4, 3)
+        b = [np.concatenate([data, np.zeros(3, np.uint8)])[lead + k].astype(np.int64) & 0x3F for k in range(4)]
+        point = np.where(size == 4, (b[0] & 7) << 18 | b[1] << 12 | b[2] << 6 | b[3], (b[0] & 15) << 12 | b[1] << 6 | b[2])
+        own = np.searchsorted(_EDGES, point, "right") % 2 == 1
+        offsets = np.concatenate([offsets, lead[own], lead[own] + size[own]])
+    return words(data, offsets)
+
+
+def run_of(h: np.ndarray, n: int) -> np.ndarray:
+    """Hashes of the runs of n words that begin at each word."""
+    out = h[: max(0, len(h) - n + 1)] * GOLDEN
+    for k in range(1, n):
+        out = mix64(out + h[k : k + len(out)]) * GOLDEN
+    return out
+
+
 def runs(h: np.ndarray) -> np.ndarray:
     """Hashes of the three-word runs that begin at each word but the last two."""
     return mix64(mix64(h[:-2] * GOLDEN + h[1:-1]) * GOLDEN + h[2:]) if len(h) > 2 else np.zeros(0, np.uint64)
@@ -104,24 +132,35 @@ class Items:
 
     def __init__(self, rows: list[tuple[int | None, str]]):
         by_size: dict[int, list[tuple[int | None, np.ndarray]]] = {}
+        short: dict[int, list[tuple[int | None, np.ndarray]]] = {}
         grams = []
         for item, text in rows:
             data = np.frombuffer(text.encode(), np.uint8)
-            _, _, h = words(data, np.array([0, len(data)]))
+            _, _, h = units(data, np.array([0, len(data)]))
             if len(h) >= LEAST:
                 by_size.setdefault(len(h), []).append((item, h))
                 grams.append(runs(h))
+            elif len(h):
+                short.setdefault(len(h), []).append((item, h))
         self.map = np.zeros(1 << _MAP_LOG2, bool)
         for g in grams:
             self.map[g >> np.uint64(64 - _MAP_LOG2)] = True
         self.sizes = sorted(by_size)
-        self.items = by_size
+        self.items = by_size | short
         self.keys, self.runs = {}, {n: np.unique(np.concatenate([runs(h) for _, h in own])) for n, own in by_size.items()}
         for n, own in by_size.items():
             k = keys(np.stack([h for _, h in own])).ravel()
             order = np.argsort(k, kind="stable")
             self.keys[n] = (k[order], (order // TRIALS).astype(np.int64))
         self.least = min((self.need(n) for n in self.sizes), default=1)
+        pieces: dict[int, list[tuple[int, int, int, int]]] = {}
+        for n, own in short.items():
+            cuts = [n * i // (allowed(n) + 1) for i in range(allowed(n) + 2)]
+            for k, (_, h) in enumerate(own):
+                for x, y in zip(cuts[:-1], cuts[1:], strict=True):
+                    pieces.setdefault(y - x, []).append((int(run_of(h[x:y], y - x)[0]), n, k, x))
+        #: By a piece's words: sorted hashes, and (item's words, item, place of the piece in it) of each.
+        self.pieces = {m: (np.array([p[0] for p in own], np.uint64), [p[1:] for p in own]) for m, unsorted in pieces.items() for own in [sorted(unsorted)]}
 
     @staticmethod
     def need(n: int) -> int:
@@ -129,13 +168,34 @@ class Items:
 
     def matches(self, h: np.ndarray) -> list[tuple[int | None, int, int, int, int]]:
         """(item, item's words, edits, start, end) for a document's word hashes; the nearest match of each item."""
+        found: dict[tuple, tuple] = {}
+        self._short(h, found)
+        self._long(h, found)
+        return [(self.items[n][k][0], n, *best) for (n, k), best in sorted(found.items(), key=lambda x: x[1])]
+
+    def _short(self, h: np.ndarray, found: dict) -> None:
+        for m, (table, owners) in self.pieces.items():
+            own = run_of(h, m)
+            lo = np.searchsorted(table, own, "left")
+            for p in np.flatnonzero((lo < len(table)) & (table[np.minimum(lo, len(table) - 1)] == own)).tolist():
+                for i in range(lo[p], np.searchsorted(table, own[p], "right")):
+                    n, k, x = owners[i]
+                    if found.get((n, k), (1,))[0] == 0 and found[n, k][1] <= p - x:
+                        continue  # already found unchanged, and before
+                    e, item = allowed(n), self.items[n][k][1]
+                    low = max(0, p - x - e)
+                    edits, start, end = semi_global(item, h[low : p - x + n + e])
+                    if edits <= e:
+                        new = (edits, low + start, low + end)
+                        found[n, k] = min(found.get((n, k), new), new)
+
+    def _long(self, h: np.ndarray, found: dict) -> None:
         if len(h) < LEAST - 1:
-            return []
+            return
         run = runs(h)
         hit = np.flatnonzero(self.map[run >> np.uint64(64 - _MAP_LOG2)])
         if len(hit) < self.least:
-            return []
-        found: dict[tuple, tuple] = {}
+            return
         for n in self.sizes:
             need, reach = self.need(n), n + allowed(n)
             if not (len(hit) >= need and (hit[need - 1 :] - hit[: len(hit) - need + 1] < reach).any()):
@@ -149,7 +209,6 @@ class Items:
             first = first[total[np.minimum(first + reach, len(h))] - total[np.minimum(first, len(h))] >= need]
             for i in range(0, len(first), 2048):
                 self._search(h, first[i : i + 2048], n, found)
-        return [(self.items[n][k][0], n, *best) for (n, k), best in sorted(found.items(), key=lambda x: x[1])]
 
     def _search(self, h: np.ndarray, at: np.ndarray, n: int, found: dict) -> None:
         wide = np.concatenate([h, np.full(n, _PAD)])
@@ -192,7 +251,7 @@ def _documents(b: pa.RecordBatch) -> Iterator[tuple[int, np.ndarray, np.ndarray,
     data, at = utf8(b.column("text"))
     for i, j in doc_groups(at):
         part, own = data[at[i] : at[j]], at[i : j + 1] - at[i]
-        s, e, h = words(part, own)
+        s, e, h = units(part, own)
         cut = np.searchsorted(s, own)
         for k in range(j - i):
             x = slice(cut[k], cut[k + 1])

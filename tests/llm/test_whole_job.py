@@ -2,7 +2,10 @@
 
 import random
 
-from modelsweep.llm import near_dup
+import numpy as np
+import pytest
+
+from modelsweep.llm import decontamination, near_dup
 
 from .conftest import words
 
@@ -19,3 +22,27 @@ def test_op10_looped_passages_are_met(spark):
     docs = spark.createDataFrame(list(enumerate(texts)), COLUMNS)
     got = {r["doc_id"]: (r["class_id"], r["class_size"]) for r in near_dup.label(near_dup.sketches(docs)).collect()}
     assert got == {k: (k - k % 2, 2) for k in range(24)}
+
+
+def test_op6_short_items_and_scripts_without_spaces(spark, empty):
+    passage = "昔々あるところにお爺さんとお婆さんがいました"
+    items = [(1, "forty two"), (2, "a b c d e"), (3, passage), (4, "กขค"), (5, "lone"), (6, "never there"), (7, "")]
+    texts = ["so: forty  Two it is", "forty and two", "x a b q d e y", "x a b q c q d", f"前{passage[:9]}x{passage[10:]}後", "ไกขคง", "alone lonely", "LONE", "b c d e"]
+    docs = spark.createDataFrame(list(enumerate(texts)), COLUMNS)
+    bench = spark.createDataFrame(items, "item_id long, text string")
+    got = {(r["doc_id"], r["item_id"], r["edits"]): texts[r["doc_id"]][r["start"] : r["end"]] for r in decontamination.find(docs, bench).collect()}
+    assert got == {(0, 1, 0): "forty  Two", (2, 2, 1): "a b q d e", (4, 3, 1): f"{passage[:9]}x{passage[10:]}", (5, 4, 0): "กขค", (7, 5, 0): "LONE", (8, 2, 1): "b c d e"}
+    assert sorted(r["doc_id"] for r in decontamination.clean(docs, bench).collect()) == [1, 3, 6]
+
+
+@pytest.mark.parametrize("n", range(1, 6))
+def test_op6_short_items_equal_brute_force(n):
+    rng = np.random.default_rng(n)
+    for _ in range(80):
+        item, text = (" ".join(rng.choice(list("abc"), k)) for k in (n, rng.integers(0, 12)))
+        data = np.frombuffer(text.encode(), np.uint8)
+        h = decontamination.units(data, np.array([0, len(data)]))[2]
+        own = decontamination.units(np.frombuffer(item.encode(), np.uint8), np.array([0, len(item)]))[2]
+        best = decontamination.semi_global(own, h)[0]
+        got = decontamination.Items([(1, item)]).matches(h)
+        assert [m[2] for m in got] == ([best] if best <= decontamination.allowed(n) and len(h) else [])
