@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import json
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -182,22 +183,70 @@ def step_sync_ring(shards: DataFrame, p: int, configs: list[dict], epochs: int)
     return RunResult({r[0]: bytes(r[1]) for r in placed.mapInArrow(gang, "config_id int, payload binary", barrier=True).collect()})
 
 
+def _push(batches: Iterator[tuple[np.ndarray, np.ndarray]], config: dict, workers: int, delay_seed: int | None) -> bytes | None:
+    """Apply each mini-batch's gradient, taken at one of the last `workers` states; None if there are no rows."""
+    rng = np.random.default_rng(delay_seed)
+    state, history = None, []
+    for bx, by in batches:
+        if state is None:
+            state, learner = start(config, bx.shape[1]), build(config, bx.shape[1])
+        history.append({k: v.copy() for k, v in state["weights"].items()})
+        late = 0 if delay_seed is None else int(rng.integers(0, min(len(history), workers)))
+        apply(state, learner.gradient(history[-1 - late], bx, by), config)
+        history = history[-workers:]
+    return dump(state) if state else None
+
+
 def step_async(blocks: list[tuple[np.ndarray, np.ndarray]], config: dict, epochs: int, delay_seed: int | None = 0) -> bytes:
     """A server and workers that push stale gradients: a deterministic simulation. delay_seed None: no staleness."""
-    rng = np.random.default_rng(delay_seed)
-    state = start(config, blocks[0][0].shape[1])
-    learner, history = build(config, blocks[0][0].shape[1]), []
-    for _ in range(epochs):
-        steps = -(-max(len(y) for _, y in blocks) // int(config["batch_size"]))
-        for step in range(steps):
-            for x, y in blocks:
-                bx, by = _local_batch(x, y, config, step)
-                if not len(by):
-                    continue
-                history.append({k: v.copy() for k, v in state["weights"].items()})
-                late = 0 if delay_seed is None else int(rng.integers(0, min(len(history), len(blocks))))
-                apply(state, learner.gradient(history[-1 - late], bx, by), config)
-                history = history[-len(blocks) :]
-    return dump(state)
+    steps = -(-max(len(y) for _, y in blocks) // int(config["batch_size"]))
+    parts = (_local_batch(x, y, config, step) for _ in range(epochs) for step in range(steps) for x, y in blocks)
+    return _push((b for b in parts if len(b[1])), config, len(blocks), delay_seed)
+
+
+def _turns(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """The mini-batches of a stream of rows that is ordered by epoch, step and shard."""
+    held: list[pa.Table] = []
+    for b in batches:
+        if not b.num_rows:
+            continue
+        t = pa.Table.from_batches([b])
+        turn = np.stack([np.asarray(t[c]) for c in ("epoch", "step", "shard")], 1)
+        cuts = [0, *(np.flatnonzero((turn[1:] != turn[:-1]).any(1)) + 1).tolist(), len(turn)]
+        for i, j in zip(cuts[:-1], cuts[1:], strict=True):
+            part = t.slice(i, j - i)
+            if held and any(held[-1][c][0] != part[c][0] for c in ("epoch", "step", "shard")):
+                yield arrays(pa.concat_tables(held))
+                held = []
+            held.append(part)
+    if held:
+        yield arrays(pa.concat_tables(held))
+
+
+def _stream(shards: DataFrame, config: dict, epochs: int, train: Callable[[Iterator[tuple[np.ndarray, np.ndarray]]], bytes | None]) -> bytes | None:
+    """What train makes of every row: one task reads the shards' mini-batches in turn from a sorted stream and holds one at a time."""
+    rows = shards.select("shard", "pos", "features", "label", F.floor(F.col("pos") / int(config["batch_size"])).alias("step"), F.explode(F.sequence(F.lit(1), F.lit(epochs))).alias("epoch"))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        yield pa.RecordBatch.from_arrays([pa.array([train(_turns(batches))], pa.binary())], names=["payload"])
+
+    got = rows.repartition(1).sortWithinPartitions("epoch", "step", "shard", "pos").mapInArrow(run, "payload binary").collect()
+    states = [bytes(r[0]) for r in got if r[0] is not None]
+    return states[0] if states else None
+
+
+def step_async_stream(shards: DataFrame, p: int, config: dict, epochs: int, delay_seed: int | None = 0) -> bytes | None:
+    """step_async over all rows of the shards, a worker a shard."""
+    return _stream(shards, config, epochs, lambda turns: _push(turns, config, p, delay_seed))
+
+
+def sequential_stream(shards: DataFrame, config: dict, epochs: int) -> bytes | None:
+    """run_pass over all rows, a mini-batch of each shard in turn."""
 
+    def train(turns: Iterator[tuple[np.ndarray, np.ndarray]]) -> bytes | None:
+        payload = None
+        for x, y in turns:
+            payload, _ = run_pass(payload, x, y, config)
+        return payload
 
+    return _stream(shards, config, epochs, train)

@@ -24,12 +24,12 @@ from modelsweep.workloads.streams import _CLOSED, _places, _stream
 @query("bl7_step_async", "SELECT true AS equal_without_staleness, true AS differs_with_it")
 def bl7(spark, sf_dir):
     """Stale gradients: without delay and with one worker it is sequential SGD; with delays it is not."""
-    rows = shards.assign(catalog.embeddings_sign(spark, sf_dir), 1).orderBy("pos").limit(200).toPandas()
-    x, y = np.array(rows.features.tolist()), rows.label.to_numpy()
+    rows = catalog.embeddings_sign(spark, sf_dir)
+    whole, halves = shards.assign(rows, 1), shards.assign(rows, 2)
     c = {"config_id": 0, "arch": "logistic", "lr": 0.5, "batch_size": 10}
-    plain = L.run_pass(None, x, y, c)[0]
-    halves = [(x[:100], y[:100]), (x[100:], y[100:])]
-    return spark.createDataFrame([(baselines.step_async([(x, y)], c, 1, None) == plain, baselines.step_async(halves, c, 1, 3) != baselines.step_async(halves, c, 1, None))], "equal_without_staleness boolean, differs_with_it boolean")
+    equal = baselines.step_async_stream(whole, 1, c, 1, None) == baselines.sequential_stream(whole, c, 1)
+    differs = baselines.step_async_stream(halves, 2, c, 1, 3) != baselines.step_async_stream(halves, 2, c, 1, None)
+    return spark.createDataFrame([(equal, differs)], "equal_without_staleness boolean, differs_with_it boolean")
 
 
 @query("m10_checkpoint_overhead")
