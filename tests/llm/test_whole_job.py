@@ -5,7 +5,7 @@ import random
 import numpy as np
 import pytest
 
-from modelsweep.llm import decontamination, near_dup
+from modelsweep.llm import decontamination, near_dup, secret_grammar
 
 from .conftest import words
 
@@ -46,3 +46,27 @@ def test_op6_short_items_equal_brute_force(n):
         best = decontamination.semi_global(own, h)[0]
         got = decontamination.Items([(1, item)]).matches(h)
         assert [m[2] for m in got] == ([best] if best <= decontamination.allowed(n) and len(h) else [])
+
+
+def test_op5_bare_credentials_of_a_labelled_format_are_scored(spark):
+    """Short, only letters, dotted, or beside a base span: whatever labelled values look like is found without a label."""
+    rng = random.Random(2)
+    some = lambda signs, n: "".join(rng.choices(signs, k=n))
+    shapes = [lambda: some("qrstuvwxyz", 9), lambda: some("0123456789", 10), lambda: some("GHIJKLMNOP", 4) + "." + some("0123456789", 4)]
+    texts = [f"token={shapes[i % 3]()} end" for i in range(300)]
+    wanted = [shapes[i % 3]() for i in range(30)]
+    texts += [f"see {w} here" for w in wanted]
+    beside = "0123456789abcdef" * 2 + "Z" + shapes[1]()
+    texts += [beside, "zzzzzzz ordinary++text =x"]
+    docs = spark.createDataFrame(list(enumerate(texts)), COLUMNS)
+    got = {r["doc_id"]: [(s["kind"], texts[r["doc_id"]][s["start"] : s["end"]]) for s in r["spans"]] for r in secret_grammar.secrets(docs).collect()}
+    found = sum(got[300 + i] == [("like_assign", w)] for i, w in enumerate(wanted))
+    assert found == 30
+    assert got[330][0] == ("hex", beside[:32])
+    assert got[331] == []
+
+
+def test_op5_candidates_are_all_longest_runs_outside_base_spans():
+    text = "a.b-c=d/e abcdefgh 12345678 1234567 é" + "x" * 9 + "é my_password=hunter2hunter2 " + "0123456789abcdef" * 2 + "TAILTAIL9"
+    base = secret_grammar.base_spans(text)
+    assert [v for _, _, v in secret_grammar.candidates(text, base)] == ["a.b-c=d/e", "abcdefgh", "12345678", "x" * 9, "TAILTAIL9"]
