@@ -1,8 +1,8 @@
 """Harmonic packing of tokenised documents into sequences of at most CAPACITY tokens.
 
 A document is cut into whole sequences, then into halves, quarters and eighths of one while they fit; the tail is shorter
-than an eighth. A piece of t tokens belongs to class k = min(SMALLEST, CAPACITY // t), whose sequences hold k pieces each, so
-classes 1, 2, 4 and 8 waste next to nothing and class k at most one part in k + 1. Every worker ranks its own pieces of each class;
+than an eighth. A piece of t tokens belongs to class k = CAPACITY // t, whose sequences hold k pieces each, so classes 1, 2, 4
+and 8 waste next to nothing and class k at most one part in k + 1, down to pieces of one token. Every worker ranks its own pieces of each class;
 running counts over the workers (a row a worker and class) turn these into ranks of the class, and the rank alone gives the
 sequence. What does not fill a last sequence, fewer than k pieces of each class and so a constant, is packed first-fit by
 falling length.
@@ -24,7 +24,6 @@ from modelsweep.llm.common import doc_groups, documents, materialise, small_batc
 from modelsweep.llm.tokens import crc, encoder, public_path
 
 CAPACITY = 2048
-SMALLEST = 64
 
 
 def cut(n: int, capacity: int = CAPACITY) -> list[int]:
@@ -43,7 +42,7 @@ def pieces(docs: DataFrame, tokenizer: str) -> DataFrame:
     small_batches(docs.sparkSession)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        code, worker, seen = encoder(tokenizer), TaskContext.get().partitionId(), [0] * (SMALLEST + 1)
+        code, worker, seen = encoder(tokenizer), TaskContext.get().partitionId(), [0] * (CAPACITY + 1)
         for b in batches:
             _, at = utf8(b.column("text"))
             got: list[tuple] = []
@@ -52,7 +51,7 @@ def pieces(docs: DataFrame, tokenizer: str) -> DataFrame:
                 for doc, x in zip(ids[i:j], code.encode(b.column("text").slice(i, j - i).to_pylist()), strict=True):
                     n, start = len(x) // 4, 0
                     for size in cut(n):
-                        k = min(SMALLEST, CAPACITY // size)
+                        k = CAPACITY // size
                         got.append((doc, start, size, crc(x[4 * start : 4 * (start + size)]), n, k, worker, seen[k]))
                         seen[k] += 1
                         start += size

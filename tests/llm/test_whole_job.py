@@ -5,7 +5,7 @@ import random
 import numpy as np
 import pytest
 
-from modelsweep.llm import decontamination, near_dup, secret_grammar
+from modelsweep.llm import decontamination, near_dup, packing, secret_grammar
 
 from .conftest import words
 
@@ -70,3 +70,12 @@ def test_op5_candidates_are_all_longest_runs_outside_base_spans():
     text = "a.b-c=d/e abcdefgh 12345678 1234567 é" + "x" * 9 + "é my_password=hunter2hunter2 " + "0123456789abcdef" * 2 + "TAILTAIL9"
     base = secret_grammar.base_spans(text)
     assert [v for _, _, v in secret_grammar.candidates(text, base)] == ["a.b-c=d/e", "abcdefgh", "12345678", "x" * 9, "TAILTAIL9"]
+
+
+@pytest.mark.parametrize("text", ["a", "to be", "one two three four five six seven eight"])
+def test_op4_short_texts_fill_their_sequences(spark, text):
+    docs = spark.createDataFrame([(i, text) for i in range(9000)], COLUMNS)
+    got = packing.pack(docs).select("sequence_id", "length").collect()
+    tokens = sum(r["length"] for r in got)
+    assert len(got) == 9000
+    assert len({r["sequence_id"] for r in got}) <= -(-tokens // 2000) + 1
