@@ -7,6 +7,10 @@ may carry any extra columns.
 from __future__ import annotations
 
 import atexit
+import contextlib
+import ctypes
+import functools
+import gc
 import shutil
 import tempfile
 import uuid
@@ -16,6 +20,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 #: Bytes of text that a worker turns into numpy arrays at a time.
 CHUNK_BYTES = 1 << 20
@@ -75,6 +80,17 @@ def whole(df: DataFrame) -> Column:
     return F.struct(*[df["`" + c.replace("`", "``") + "`"] for c in df.columns])
 
 
+def carried(df: DataFrame) -> DataFrame:
+    """All columns of df as one struct `doc`. Its field `text` goes along only once; tables whose text is no string get one beside it."""
+    plain = isinstance(df.schema["text"].dataType, T.StringType)
+    return df.select(whole(df).alias("doc"), *([] if plain else [text_of(df).alias("text")]))
+
+
+def texts_of(batch: pa.RecordBatch) -> pa.Array:
+    """The texts of a batch of carried rows."""
+    return batch.column("text") if "text" in batch.schema.names else batch.column("doc").field("text")
+
+
 def crc_bucket(column: Column, n: int) -> Column:
     """crc32 of the id as text, mod n; null ids give null."""
     return F.pmod(F.crc32(column.cast("string").cast("binary")), F.lit(n))
@@ -143,6 +159,27 @@ def doc_groups(offsets: np.ndarray, most: int = CHUNK_BYTES, docs: int = 1 << 30
         i = j
 
 
+def relieve() -> None:
+    """Give memory that a task has freed back to the system, so that idle workers stay small."""
+    gc.collect()
+    pa.default_memory_pool().release_unused()
+    with contextlib.suppress(OSError, AttributeError):
+        ctypes.CDLL(None).malloc_trim(0)
+
+
+def relieved(run):
+    """run, a function from batches to batches, with its worker relieved at the end."""
+
+    @functools.wraps(run)
+    def tidy(batches):
+        try:
+            yield from run(batches)
+        finally:
+            relieve()
+
+    return tidy
+
+
 def mix64(x: np.ndarray) -> np.ndarray:
     """A bijective 64-bit mixer, so distinct keys never collide."""
     x = (x ^ (x >> np.uint64(30))) * np.uint64(0xBF58476D1CE4E5B9)
@@ -150,27 +187,31 @@ def mix64(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> np.uint64(31))
 
 
-def _seeded(n: int, seed: int) -> np.ndarray:
+def seeded(n: int, seed: int) -> np.ndarray:
+    """n random 64-bit values, always the same for a seed."""
     return mix64((np.arange(1, n + 1, dtype=np.uint64) + np.uint64(seed << 20)) * GOLDEN)
 
 
 #: A random 64-bit value for each byte (A-Z as a-z), and 0 for white space.
 _LOWER = np.arange(256, dtype=np.uint8)
 _LOWER[65:91] += 32
-_VALUE = _seeded(256, 7)[_LOWER]
+_VALUE = seeded(256, 7)[_LOWER]
 _SPACE = np.zeros(256, bool)
 _SPACE[[0x20, *range(0x09, 0x0E)]] = True
 _RADIX = np.uint64(0xD1342543DE82EF95)
 _POWERS: list[np.ndarray] = []
 
 
-def _powers(n: int) -> tuple[np.ndarray, np.ndarray]:
-    """Powers of the radix and of its inverse mod 2^64, kept by the worker."""
-    if not _POWERS or len(_POWERS[0]) < n:
-        size = max(n, CHUNK_BYTES + 4096)
-        inverse = np.uint64(pow(int(_RADIX), -1, 1 << 64))
-        _POWERS[:] = [np.concatenate([np.ones(1, np.uint64), np.cumprod(np.full(size, r, np.uint64))]) for r in (_RADIX, inverse)]
-    return _POWERS[0], _POWERS[1]
+def powers(n: int) -> tuple[np.ndarray, np.ndarray]:
+    """Powers of the radix and of its inverse mod 2^64; the worker keeps those that a chunk needs."""
+    size = max(n, CHUNK_BYTES + 4096)
+    if _POWERS and len(_POWERS[0]) > size:
+        return _POWERS[0], _POWERS[1]
+    inverse = np.uint64(pow(int(_RADIX), -1, 1 << 64))
+    made = [np.concatenate([np.ones(1, np.uint64), np.cumprod(np.full(size, r, np.uint64))]) for r in (_RADIX, inverse)]
+    if size == CHUNK_BYTES + 4096:
+        _POWERS[:] = made
+    return made[0], made[1]
 
 
 def words(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -194,7 +235,7 @@ def words(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray
     while i < len(s):
         j = max(i + 1, int(np.searchsorted(e, s[i] + CHUNK_BYTES, "right")))
         lo, hi = s[i], e[j - 1]
-        up, down = _powers(int(hi - lo) + 1)
+        up, down = powers(int(hi - lo) + 1)
         total = np.concatenate([np.zeros(1, np.uint64), np.cumsum(_VALUE[data[lo:hi]] * up[: hi - lo])])
         out[i:j] = (total[e[i:j] - lo] - total[s[i:j] - lo]) * down[s[i:j] - lo]
         i = j
