@@ -79,3 +79,21 @@ def test_op4_short_texts_fill_their_sequences(spark, text):
     tokens = sum(r["length"] for r in got)
     assert len(got) == 9000
     assert len({r["sequence_id"] for r in got}) <= -(-tokens // 2000) + 1
+
+
+def test_op5_precision_and_recall_on_planted_formats(spark):
+    """Credentials of three labelled formats, altered and bare, among ordinary words and numbers."""
+    rng = random.Random(12)
+    some = lambda signs, n: "".join(rng.choices(signs, k=n))
+    formats = [lambda: "sk-" + some("0123456789abcdef", 24), lambda: some("ABCDEFGHIJKLMNOPQRSTUVWXYZ", 4) + some("0123456789", 8) + "==", lambda: "AKIA" + some("ABCDEFGHIJKLMNOP234567", 16)]
+    texts = [f"api_key: {formats[i % 2]()} end" if i % 3 else f"id {formats[2]()} end" for i in range(600)]
+    secrets = [formats[i % 2]() for i in range(100)]
+    texts += [f"here {s} it is" for s in secrets]
+    ordinary = ["".join(rng.choices("the of ing er an th ed on re st ha".split(), k=5)) for _ in range(300)] + [some("0123456789", 9) for _ in range(50)] + [f"2024-0{k}-1{k}T10.20" for k in range(1, 9)]
+    texts += [f"so {w} goes" for w in ordinary]
+    docs = spark.createDataFrame(list(enumerate(texts)), COLUMNS)
+    added = {r["doc_id"]: [texts[r["doc_id"]][s["start"] : s["end"]] for s in r["spans"] if s["kind"].startswith("like_")] for r in secret_grammar.secrets(docs).collect()}
+    hits = sum(added[600 + i] == [s] for i, s in enumerate(secrets))
+    wrong = sum(len(added[700 + i]) for i in range(len(ordinary)))
+    assert hits >= 0.9 * len(secrets)
+    assert wrong <= 0.02 * len(ordinary)
