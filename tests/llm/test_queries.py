@@ -2,6 +2,7 @@
 
 import hashlib
 import math
+import random
 import re
 import zlib
 from collections import Counter, defaultdict
@@ -9,7 +10,7 @@ from collections import Counter, defaultdict
 import numpy as np
 import pytest
 
-from modelsweep.llm import decontamination, kneser_ney, near_dup, suffix_dedup, token_store, tokens
+from modelsweep.llm import decontamination, kneser_ney, language_id, near_dup, suffix_dedup, token_store, tokens, warc
 from modelsweep.llm.queries import QUERIES
 
 LOW = str.maketrans("ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz")
@@ -68,8 +69,52 @@ def test_op2(spark, sf_dir, rows):
     assert np.mean([lang[r["doc_id"]] == r["lang_pred"] for r in got if lang.get(r["doc_id"])]) > 0.95
 
 
-@pytest.mark.parametrize("salt_rows", [2048, 2])
-def test_op3(spark, sf_dir, rows, salt_rows):
+def test_op2_equals_brute_force(spark, docs, rows):
+    """The fitted centroids, asked by plain counting of every text's n-grams."""
+    model = language_id.fit(docs)
+    assert model.names == sorted({r[2] for r in rows if r[2]})
+    table = language_id._LETTER
+    want = []
+    for r in rows:
+        x = [int(table[c]) for c in (r[1] or "").encode()]
+        tf = Counter()
+        for width in (2, 3):
+            for i in range(len(x) - width + 1):
+                gram = x[i : i + width]
+                if gram[-2:] != [32, 32]:
+                    tf[(int.from_bytes(bytes(gram), "big") * 0x9E3779B1 % 2**32) >> (32 - language_id.DIM_LOG2)] += 1
+        v = {k: math.log1p(n) * float(model.idf[k]) for k, n in tf.items()}
+        norm = math.sqrt(sum(a * a for a in v.values())) or 1
+        cos = [sum(a / norm * float(c[k]) for k, a in v.items()) for c in model.centroids]
+        ok = any(map(str.isalpha, r[1] or ""))
+        best = int(np.argmax(cos))
+        want.append((str(r[0]), model.names[model.of[best]] if ok else "und", round(min(1, max(0, cos[best])), 4) if ok else 0.0))
+    got = [(str(r["doc_id"]), r["lang_pred"], r["score"]) for r in language_id.predict(docs, model).collect()]
+    for a, b in zip(sorted(got), sorted(want)):
+        assert a[:2] == b[:2] and abs(a[2] - b[2]) < 2e-4
+
+
+def test_op2_rejects_noise_and_strange_languages(spark):
+    rng = random.Random(6)
+    parts = {"en": "the of ing er an th ed on re st ha and to".split(), "fr": "eau les que ion ère oi ai ch en de ou la".split()}
+    text = lambda p, n: " ".join("".join(rng.choices(p, k=rng.randint(1, 4))) for _ in range(n))
+    rows = [(i, text(parts[k], rng.choice([4, 10, 40, 200])), k) for i, k in enumerate(["en", "fr"] * 300)]
+    noise = ["".join(rng.choices("abcdefghijklmnopqrstuvwxyz ", k=n)) for n in (60, 200, 1000) for _ in range(40)]
+    strange = [text("kų żó ły wz szc prz źd".split(), n) for n in (10, 40) for _ in range(40)]
+    all_rows = rows + [(10**6 + i, t, None) for i, t in enumerate(noise + strange)] + [(2 * 10**6, text(["ukko", "yö", "äly"], 90), "rare")]
+    docs = spark.createDataFrame(all_rows, "doc_id long, text string, lang string")
+    model = language_id.fit(docs)
+    assert model.names == ["en", "fr", "rare"] or zlib.crc32(b"2000000") % 3 == 1
+    gone = {r["doc_id"] for r in language_id.predict(docs, model).where("rejected").collect()}
+    assert not gone & {r[0] for r in rows}
+    assert len(gone & set(range(10**6, 10**6 + len(noise)))) > 0.9 * len(noise)
+    assert len(gone & set(range(10**6 + len(noise), 10**6 + len(noise + strange)))) > 0.9 * len(strange)
+    assert {r["doc_id"] for r in language_id.keep_known(docs).collect()} == {r[0] for r in all_rows} - gone
+
+
+@pytest.mark.parametrize(("salt_rows", "fan"), [(2048, 1024), (2, 2)])
+def test_op3(spark, sf_dir, rows, salt_rows, fan, monkeypatch):
+    monkeypatch.setattr(suffix_dedup, "FAN", fan)
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
     got = Counter(tuple(r) for r in suffix_dedup.remove_repeats(docs, salt_rows=salt_rows).collect())
     order = sorted(rows, key=lambda r: (-(2**70) if r[0] is None else r[0], hashlib.sha256((r[1] or "").encode()).digest()))
@@ -113,7 +158,15 @@ def test_op4(spark, sf_dir, rows, ids):
 
 
 def test_op5(spark, sf_dir, rows):
-    got = Counter((r["doc_id"], r["n_assign"], r["n_access"], r["n_hex"], r["base_sha256"]) for r in QUERIES["op5_secret_scan"](spark, sf_dir).collect())
+    found = QUERIES["op5_secret_scan"](spark, sf_dir).collect()
+    got = Counter((r["doc_id"], r["n_assign"], r["n_access"], r["n_hex"], r["base_sha256"]) for r in found)
+    for r in found:
+        spans = [x.split(":") for x in r["spans"].split(",")] if r["spans"] else []
+        assert len(spans) == len(r["scores"].split(",") if r["scores"] else [])
+        own = ",".join(":".join((k, a, b)) for k, a, b in spans if not k.startswith("like_"))
+        assert hashlib.sha256(own.encode()).hexdigest() == r["base_sha256"]
+        assert {k for k, *_ in spans} <= {"assign", "access", "hex", "like_assign", "like_access", "like_hex"}
+        assert [int(a) for _, a, _ in spans] == sorted(int(a) for _, a, _ in spans)
     either = lambda w: "".join(f"[{c.upper()}{c}]" if c.isalpha() else c for c in w)
     kinds = [("assign", re.compile("(" + "|".join(map(either, ("password", "passwd", "secret", "token"))) + "|" + either("api") + "_?" + either("key") + r""")["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)"""), 2, 8), ("access", re.compile("AKIA[A-Z0-9]+"), 0, 16), ("hex", re.compile("[0-9a-f]+"), 0, 32)]
     want = Counter()
@@ -233,6 +286,45 @@ def test_op9(spark, sf_dir):
     assert Counter((r["page_id"], r["payload_sha256"], r["intact"]) for r in got) == want
 
 
+def test_op9_descends_into_differing_branches_only(spark, sf_dir, tmp_path):
+    uri = f"file://{tmp_path}/warc"
+    records = warc.write_replicas(spark.read.parquet(f"{sf_dir}/pages.parquet"), uri)
+    rows = records.collect()
+    stored = warc.written_tree(records)
+    assert all(r["a_intact"] and r["b_intact"] for r in warc.audit(records, uri, stored).collect())
+    ids = set()
+    for r in rows[:50]:
+        with open(f"{tmp_path}/warc/a/shard-{r['shard']:06d}.warc.gz", "rb") as f:
+            f.seek(r["at"])
+            fields, body = warc.parse(f.read(r["size"]))
+        assert hashlib.sha256(body).hexdigest() == r["payload_sha256"] and len(body) == r["payload_bytes"]
+        ids.add(fields["WARC-Record-ID"])
+    assert len(ids) == 50
+    shard, n = next((r["shard"], r["n"]) for r in rows if r["n"] == 40)
+    warc.damage(uri, records, f"shard = {shard} AND n = {n}")
+    bad, seen = warc.descend(stored, warc.hash_replica(records, uri, "b"))
+    assert [tuple(r) for r in bad.collect()] == [(shard, n)]
+    size = Counter(r["shard"] for r in rows)
+    levels = {k: [len(x) for x in warc.tree(["x"] * v)] for k, v in size.items()}
+    want = {(k, v_n - 1, 0) for k, v in levels.items() for v_n in [len(v)]}
+    at = n
+    for level in range(len(levels[shard]) - 1):
+        want |= {(shard, level, c) for c in range(at // 16 * 16, min(levels[shard][level], at // 16 * 16 + 16))}
+        at //= 16
+    assert {(r["shard"], r["level"], r["node"]) for r in seen.collect()} == want
+    # a short file and a missing one, in the other replica
+    path = f"{tmp_path}/warc/a/shard-{shard:06d}.warc.gz"
+    cut = next(r["at"] + 1 for r in rows if (r["shard"], r["n"]) == (shard, 100))
+    import os
+
+    os.truncate(path, cut)
+    other = next(k for k in size if k != shard)
+    os.remove(f"{tmp_path}/warc/a/shard-{other:06d}.warc.gz")
+    got = warc.audit(records, uri, stored).collect()
+    assert {(r["shard"], r["n"]) for r in got if not r["a_intact"]} == {(r["shard"], r["n"]) for r in rows if r["shard"] == other or r["shard"] == shard and r["n"] >= 100}
+    assert [(r["shard"], r["n"]) for r in got if not r["b_intact"]] == [(shard, n)]
+
+
 def near_classes(rows, similarity=0.8):
     sets = [frozenset(tuple(w[i : i + 5]) for i in range(max(1, len(w) - 4))) if (w := split(r[1])) else None for r in rows]
     root = list(range(len(rows)))
@@ -289,6 +381,19 @@ def test_tokens_by_word_equal_the_library():
     e = tokens.Encoder(tokens.public_path(), None)
     texts = ["it's we're DON'T ''s !'s 'ſ x\x1cy \x85z naïve Ünïcode ÀÉ × ÷ ª²³ <|endoftext|> ok", "", " a", "é café", "İstanbul ΣΑΣ", "1234 a1b2 --'ll", "日本語 text", "ábc é"]
     assert e.encode(texts) == e._library(texts)
+    rng = np.random.default_rng(8)
+    signs = list("aAbsStTdmMreEvVlL'\"'09 \n\t\x00\x1c<|.-=") + ["É", "ß", "ÿ", "×", "À", "e\u0301", "–", "日", "\u0301", "\u00a0", "\x85", "Σ"]
+    made = ["".join(rng.choice(signs, rng.integers(0, 60))) for _ in range(3000)]
+    assert e.encode(made) == e._library(made)
+
+
+def test_tokens_of_long_texts_equal_the_library(monkeypatch):
+    e = tokens.Encoder(tokens.public_path(), None)
+    rng = np.random.default_rng(9)
+    texts = ["".join(rng.choice(list("abcdef9 'sé–"), 30_000)), "x" * 9000, "word " * 4000, "=" * 7000 + "7" + "q" * 5000]
+    monkeypatch.setattr(tokens, "CHUNK_BYTES", 1000)
+    monkeypatch.setattr(tokens, "MOST_WORDS", 1500)
+    assert e.encode(texts) == e._library(texts)
 
 
 def test_previous_factors():
@@ -297,6 +402,11 @@ def test_previous_factors():
     assert suffix_dedup.previous_factors(text) == want
     windows = np.lib.stride_tricks.sliding_window_view(np.frombuffer(text, np.uint8), 5)
     assert suffix_dedup.reaches(windows).tolist() == [n >= 5 for n in want[: len(windows)]]
+    rng = np.random.default_rng(0)
+    for n in (1, 2, 3, 17, 64, 65, 300):
+        letters = rng.integers(97, 99, n + 11).astype(np.uint8)
+        made = suffix_dedup.factors(np.lib.stride_tricks.sliding_window_view(letters, 12)[:n])
+        assert made.tolist() == [min(12, k) for k in suffix_dedup.previous_factors(letters.tobytes())[:n]]
 
 
 def test_clear_removes_what_was_written(spark, docs):
