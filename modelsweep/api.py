@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import itertools
+import math
 import uuid
 from collections.abc import Callable
 from dataclasses import dataclass
@@ -11,13 +12,17 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from modelsweep import meta
-from modelsweep.operators import rotation, shards
+from modelsweep.operators import baselines, rotation, shards
 
 
 @dataclass
 class Backend:
+    """Where unit passes run. placement: `spark` rotates over cached shards, without barriers; `waves` runs a stage a wave, for
+    engines that only know barriers; `files` lets tasks read stored shards themselves (grid searches only)."""
+
     spark: SparkSession
     workers: int
+    placement: str = "spark"
 
 
 @dataclass
@@ -31,24 +36,49 @@ class Best:
     payload: bytes
     leaderboard: DataFrame
     run_id: str
+    run: rotation.RunResult
 
 
 class Search:
-    """Runs a procedure over a space by rotation; returns the best model by validation loss and the whole record."""
+    """Runs a procedure over a space by rotation. Every epoch ends with the validation of all live models, which procedures see and
+    which decides: the best of the models that are alive at the end is returned, and the whole record is kept in the store.
+
+    metric: `loss` (least wins) or `accuracy` (most wins). A model that never met a row, or whose metric is NaN, ranks last."""
 
     def __init__(self, backend: Backend, store: Store, factory: Callable[[dict], dict], space: dict[str, list] | list[dict], epochs: int, validation: float = 0.25, metric: str = "loss", procedure=None, split_key: str = "row_id"):
+        if metric != "loss" and metric not in rotation.HIGHER:
+            raise ValueError(f"no metric named {metric}")
         points = space if isinstance(space, list) else [dict(zip(sorted(space), v, strict=True)) for v in itertools.product(*(space[k] for k in sorted(space)))]
         self.configs = [factory(p) | {"config_id": i} for i, p in enumerate(points)]
         self.backend, self.store, self.epochs, self.validation, self.procedure, self.key, self.metric = backend, store, epochs, validation, procedure, split_key, metric
 
+    def _train(self, train: DataFrame, valid: DataFrame) -> rotation.RunResult:
+        p, dealt = self.backend.workers, shards.assign(train, self.backend.workers)
+        if self.backend.placement == "files":
+            if self.procedure:
+                raise ValueError("procedures need a placement that stops at epoch ends")
+            run = baselines.remote_read(dealt, p, self.configs, self.epochs)
+            run.configs, run.live = {c["config_id"]: c for c in self.configs}, sorted(run.states)
+            return run
+        how = {"spark": rotation.fit, "waves": rotation.fit_waves}[self.backend.placement]
+        return how(dealt, p, self.configs, self.epochs, procedure=self.procedure, validation=valid, metric=self.metric)
+
     def fit(self, df: DataFrame) -> Best:
-        spark, p = self.backend.spark, self.backend.workers
+        spark = self.backend.spark
         rows = shards.split(df, self.validation, key=self.key)
-        got = rotation.fit_waves(shards.assign(rows.where("NOT is_valid"), p), p, self.configs, self.epochs, procedure=self.procedure)
-        scores = rotation.validate(rows.where("is_valid"), got.states, self.configs).withColumn("loss", F.round("loss", 6))
+        valid = rows.where("is_valid")
+        got = self._train(rows.where("NOT is_valid"), valid)
+        alive = [c for c in got.live if c in got.states]
+        scores = rotation.validate(valid, rotation.States({c: got.states.refs[c] for c in alive}) if isinstance(got.states, rotation.States) else {c: got.states[c] for c in alive}, [got.configs[c] for c in alive])
+        scores = scores.withColumns({c: F.round(c, 6) for c in ("loss", "accuracy")})
         run = uuid.uuid4().hex[:8]
-        meta.append(spark, self.store.path, run, "passes", got.log_frame(spark))
+        if got.log:
+            meta.append(spark, self.store.path, run, "passes", got.log_frame(spark))
+        if got.validation:
+            meta.append(spark, self.store.path, run, "epochs", spark.createDataFrame(got.validation, f"config_id int, epoch int, {self.metric} double"))
         meta.append(spark, self.store.path, run, "metrics", scores)
-        order = F.struct(F.nanvl("loss", F.lit(float("inf"))), "config_id")
-        best = scores.agg(F.min_by("config_id", order)).first()[0]
-        return Best(self.configs[best], got.states[best], scores, run)
+        meta.append(spark, self.store.path, run, "configs", spark.createDataFrame([(c, repr(sorted(v.items(), key=str))) for c, v in sorted(got.configs.items())], "config_id int, config string"))
+        value = F.col(self.metric) if self.metric not in rotation.HIGHER else -F.col(self.metric)
+        worst = F.lit(math.inf)
+        best = scores.agg(F.min_by("config_id", F.struct(F.coalesce(F.nanvl(value, worst), worst), "config_id"))).first()[0]
+        return Best(got.configs[best], got.states[best], scores, run, got)

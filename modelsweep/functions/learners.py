@@ -76,6 +76,29 @@ class Logistic(LinearLSQ):
         return {"w": x.T @ e / len(y) + self.l2 * w["w"], "b": np.array([e.mean()])}
 
 
+class FusedLSQ(LinearLSQ):
+    """Linear least squares for several rates in one tensor: a row of weights a rate. Rates are part of the gradient, so lr is 1."""
+
+    def __init__(self, n_in: int, rates: list[float], l2: float = 0.0):
+        super().__init__(n_in, l2)
+        self.rates = np.array(rates, float)[:, None]
+
+    def init(self, seed):
+        return {"w": np.zeros((len(self.rates), self.n)), "b": np.zeros((len(self.rates), 1))}
+
+    def scores(self, w, x):
+        return x @ w["w"].T + w["b"].T
+
+    predict = scores
+
+    def loss(self, w, x, y):
+        return (0.5 * (self.scores(w, x) - y[:, None]) ** 2).mean(1)
+
+    def gradient(self, w, x, y):
+        e = (self.scores(w, x) - y[:, None]).T
+        return {"w": self.rates * (e @ x / len(y) + self.l2 * w["w"]), "b": self.rates * e.mean(1, keepdims=True)}
+
+
 class MLP:
     """Dense layers with ReLU or tanh; one sigmoid output, or a softmax over n_out classes."""
 
@@ -266,13 +289,15 @@ class ConvRNN(SimpleRNN):
 
 
 def build(config: dict, n_in: int):
-    """The learner a configuration names: arch linear, logistic, softmax<k>, mlp<width>[x<width>], conv<filters>
+    """The learner a configuration names: arch linear, fused (with rates), logistic, softmax<k>, mlp<width>[x<width>], conv<filters>
     (square images), seq<filters> (series), rnn<hidden> or seqrnn<filters>x<hidden>."""
     arch, l2 = config.get("arch", "linear"), float(config.get("l2", 0.0))
     if arch == "linear":
         return LinearLSQ(n_in, l2)
     if arch == "logistic":
         return Logistic(n_in, l2)
+    if arch == "fused":
+        return FusedLSQ(n_in, config["rates"], l2)
     if arch.startswith("softmax"):
         return Softmax(n_in, int(arch[7:]), l2)
     if arch.startswith("mlp"):
@@ -323,16 +348,46 @@ def apply(state: dict, grad: Weights, config: dict) -> None:
             raise ValueError(kind)
 
 
+class Pass:
+    """One shard pass over a stream of blocks of rows: restore, train in batches of batch_size, save. Holds less than a batch of rows
+    beside the block at hand, so a shard may have any size."""
+
+    def __init__(self, payload: bytes | None, config: dict):
+        self.config, self.size, self.mask = config, int(config["batch_size"]), config.get("mask")
+        self.state = load(payload) if payload is not None else None
+        self.learner, self.held, self.losses, self.rows = None, None, [], 0
+
+    def _step(self, x: np.ndarray, y: np.ndarray) -> None:
+        self.losses.append(float(self.learner.loss(self.state["weights"], x, y).mean()))
+        apply(self.state, self.learner.gradient(self.state["weights"], x, y), self.config)
+        self.rows += len(y)
+
+    def feed(self, x: np.ndarray, y: np.ndarray) -> None:
+        if self.mask:
+            x = x[:, self.mask]
+        if self.learner is None:
+            self.state = self.state or start(self.config, x.shape[1])
+            self.learner = build(self.config, x.shape[1])
+        if self.held is not None:
+            x, y = np.concatenate([self.held[0], x]), np.concatenate([self.held[1], y])
+        whole = len(y) // self.size * self.size
+        for i in range(0, whole, self.size):
+            self._step(x[i : i + self.size], y[i : i + self.size])
+        self.held = (x[whole:].copy(), y[whole:].copy()) if whole < len(y) else None
+
+    def finish(self) -> tuple[bytes | None, float, int]:
+        """(payload, mean loss before each step, rows); the payload is None if there was neither a state nor a row."""
+        if self.held is not None:
+            self._step(*self.held)
+            self.held = None
+        return dump(self.state) if self.state else None, float(np.mean(self.losses)) if self.losses else 0.0, self.rows
+
+
 def run_pass(payload: bytes | None, x: np.ndarray, y: np.ndarray, config: dict) -> tuple[bytes, float]:
-    """Restore, train over the rows in order in batches of batch_size, save. Returns the payload and the mean loss before each step."""
-    if mask := config.get("mask"):
-        x = x[:, mask]
-    state = start(config, x.shape[1]) if payload is None else load(payload)
-    learner, b, losses = build(config, x.shape[1]), int(config["batch_size"]), []
-    for i in range(0, len(y), b):
-        losses.append(float(learner.loss(state["weights"], x[i : i + b], y[i : i + b]).mean()))
-        apply(state, learner.gradient(state["weights"], x[i : i + b], y[i : i + b]), config)
-    return dump(state), float(np.mean(losses)) if losses else 0.0
+    """A pass over rows that are all at hand. Returns the payload and the mean loss before each step."""
+    p = Pass(payload, config)
+    p.feed(x, y)
+    return p.finish()[:2]
 
 
 def average(payloads: list[bytes], rows: list[int]) -> bytes:

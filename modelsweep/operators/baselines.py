@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import json
+import time
 from collections.abc import Callable, Iterator
 
 import numpy as np
@@ -12,9 +13,9 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from modelsweep.functions.learners import apply, average, build, dump, load, run_pass, start
-from modelsweep.operators.rotation import RunResult, arrays, place, store_shards
-
-_IN = "config_id int, shard int, payload binary, config string"
+from modelsweep.operators.exchange import Ring, Server, Worker, flatten, unflatten
+from modelsweep.operators.rotation import RunResult, _Run, arrays, blocks, place, store_shards, wave_plan
+from modelsweep.sources import files
 
 
 def visiting_order(index: int, k: int, p: int) -> list[int]:
@@ -77,25 +78,37 @@ def remote_read(shards: DataFrame, p: int, configs: list[dict], epochs: int) ->
     return RunResult({r[0]: bytes(r[1]) for r in spark.range(0, k, 1, k).mapInArrow(train, "config_id int, payload binary").collect()})
 
 
-def epoch_average(shards: DataFrame, p: int, configs: list[dict], epochs: int, combine=average, start_states: dict[int, bytes] | None = None) -> RunResult:
-    """Bulk synchronous: every shard trains a replica of every model for an epoch; then states are averaged, weighted by rows."""
-    from modelsweep.operators.rotation import wave_plan
+def epoch_average(shards: DataFrame, p: int, configs: list[dict], epochs: int, combine=average, start_states: dict[int, bytes] | None = None, validation: DataFrame | None = None) -> RunResult:
+    """Bulk synchronous: every shard trains a replica of every model for an epoch, one scan for all of them; then a task a model
+    averages its states, weighted by rows. States travel by reference."""
+    spark, placed, run = shards.sparkSession, place(shards, p), _Run(shards.sparkSession, configs, start_states)
+    ids = sorted(run.result.configs)
+
+    def merge(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            for r in b.to_pylist():
+                parts = [(files.get(x), n) for x, n in zip(r["refs"], r["rows"], strict=True) if n]
+                files.put(r["ref"], combine([x for x, _ in parts], [n for _, n in parts]))
+            yield b.select(["config_id", "ref"])
 
-    spark, placed, done = shards.sparkSession, place(shards, p), RunResult(dict(start_states or {}))
     try:
         for epoch in range(epochs):
-            rows = [(int(c["config_id"]), s, done.states.get(int(c["config_id"])), json.dumps(c)) for c in configs for s in range(p)]
+            tasks = {c: run.task(run.result.configs[c], epoch, 0) for c in ids}
+            work = {s: [(c, text, ref, f"{new}.s{s}") for c, text, ref, new in tasks.values()] for s in range(p)}
             got: dict[int, list] = {}
-            for r in wave_plan(placed, spark.createDataFrame(rows, _IN), p).collect():
-                got.setdefault(r["config_id"], []).append((r["shard"], bytes(r["payload"]), r["rows"], r["loss"]))
-                done.log.append((r["config_id"], epoch, 0, r["shard"], r["rows"], r["loss"], len(r["payload"]), r["ms"]))
-            for c, parts in got.items():
-                parts.sort()
-                done.states[c] = combine([x[1] for x in parts if x[2]], [x[2] for x in parts if x[2]])
-                done.metrics.append((c, epoch, sum(x[2] * x[3] for x in parts) / sum(x[2] for x in parts)))
+            for r in wave_plan(placed, work).collect():
+                got.setdefault(r["config_id"], []).append((r["shard"], r["ref"], r["rows"]))
+                run.result.log.append((r["config_id"], epoch, 0, r["shard"], r["rows"], r["loss"], r["bytes_in"] + 2 * r["bytes_out"], r["ms"]))
+            rows = [(c, [x[1] for x in sorted(parts)], [x[2] for x in sorted(parts)], tasks[c][3]) for c, parts in sorted(got.items())]
+            merged = spark.createDataFrame(rows, "config_id int, refs array<string>, rows array<long>, ref string").repartition(max(1, len(rows)), "config_id")
+            for r in merged.mapInArrow(merge, "config_id int, ref string").collect():
+                run.refs[r["config_id"]] = r["ref"]
+            run.means(epoch, ids)
+            run.validated(epoch, ids, validation)
     finally:
         placed.unpersist()
-    return done
+    run.result.live = ids
+    return run.result
 
 
 def sql_average(spark, payloads: list[bytes], rows: list[int]) -> bytes:
@@ -117,70 +130,153 @@ def _local_batch(x: np.ndarray, y: np.ndarray, config: dict, step: int) -> tuple
     return x[step * b : (step + 1) * b], y[step * b : (step + 1) * b]
 
 
-def _gradient(config: dict, payload: bytes | None, step: int):
-    def run(t: pa.Table) -> pa.Table:
-        x, y = arrays(t)
-        state = load(payload) if payload else start(config, x.shape[1])
-        x, y = _local_batch(x, y, config, step)
-        g = build(config, x.shape[1]).gradient(state["weights"], x, y) if len(y) else {}
-        return pa.table({"shard": pa.array([t["shard"][0].as_py()], pa.int32()), "n": [len(y)], "g": pa.array([dump({"weights": g, "slots": {}, "step": 0})], pa.binary()), "n_in": [int(x.shape[1])]})
+def _gradient(config: dict, payload: bytes | None):
+    """The gradient of each shard's rows that come, as one mini-batch."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        xs, ys, shard = [], [], None
+        for b, x, y in blocks(batches):
+            xs.append(x)
+            ys.append(y)
+            shard = b.column("shard")[0].as_py()
+        if ys:
+            x, y = np.concatenate(xs), np.concatenate(ys)
+            state = load(payload) if payload else start(config, x.shape[1])
+            g = build(config, x.shape[1]).gradient(state["weights"], x, y)
+            yield pa.RecordBatch.from_pydict({"shard": pa.array([shard], pa.int32()), "n": [len(y)], "g": [dump({"weights": g, "slots": {}, "step": 0})], "n_in": [int(x.shape[1])]})
 
     return run
 
 
-def step_sync(shards: DataFrame, p: int, configs: list[dict], epochs: int) -> RunResult:
-    """Central: each step, every shard's gradient of its mini-batch goes to the driver and weights come back. A job a step."""
-    spark, placed, done = shards.sparkSession, place(shards, p), RunResult({})
-    largest = placed.groupBy("shard").count().agg(F.max("count")).first()[0]
+def step_sync(shards: DataFrame, p: int, configs: list[dict], epochs: int, validation: DataFrame | None = None) -> RunResult:
+    """Central: each step, every shard's gradient of its mini-batch goes to the driver and weights come back. A job a step, which
+    reads the step's rows alone (pos is sorted, so the kept columns' ranges rule the others out)."""
+    spark, placed, run = shards.sparkSession, place(shards, p), _Run(shards.sparkSession, configs, None)
+    largest = placed.groupBy("shard").count().agg(F.max("count")).first()[0] or 0
+    states: dict[int, dict] = {}
     try:
-        for c in configs:
-            state = None
-            for epoch in range(epochs):
-                for step in range(-(-largest // int(c["batch_size"]))):
+        for epoch in range(epochs):
+            for c in configs:
+                ident, b = int(c["config_id"]), int(c["batch_size"])
+                state = states.get(ident)
+                for step in range(-(-largest // b)):
                     payload = dump(state) if state else None
-
-                    parts = sorted(placed.groupBy("shard").applyInArrow(_gradient(c, payload, step), "shard int, n long, g binary, n_in long").where("n > 0").collect())
+                    rows = placed.where((F.col("pos") >= step * b) & (F.col("pos") < (step + 1) * b))
+                    parts = sorted(rows.mapInArrow(_gradient(c, payload), "shard int, n long, g binary, n_in long").collect())
                     if not parts:
                         continue
                     state = state or start(c, parts[0]["n_in"])
                     total = sum(r["n"] for r in parts)
                     grads = [(load(bytes(r["g"]))["weights"], r["n"] / total) for r in parts]
                     apply(state, {k: sum(g[k] * share for g, share in grads) for k in grads[0][0]}, c)
-                    done.log.append((int(c["config_id"]), epoch, step, -1, total, 0.0, 2 * p * len(parts[0]["g"]), 0.0))
-            done.states[int(c["config_id"])] = dump(state)
+                    moved = sum(len(r["g"]) for r in parts) + p * len(payload or b"")
+                    run.result.log.append((ident, epoch, step, -1, total, 0.0, moved, 0.0))
+                if state:
+                    states[ident] = state
+                    run.refs[ident] = f"{run.folder}/c{ident:06d}-e{epoch:04d}-h00000.bin"
+                    files.put(run.refs[ident], dump(state))
+            run.validated(epoch, [int(c["config_id"]) for c in configs if int(c["config_id"]) in run.refs], validation)
     finally:
         placed.unpersist()
-    return done
+    return run.result
 
 
-def step_sync_ring(shards: DataFrame, p: int, configs: list[dict], epochs: int) -> RunResult:
-    """All-reduce: the shards' tasks run as one gang and exchange gradients with each other at every step."""
-    placed = shards.select("shard", "pos", "features", "label").repartitionById(p, F.col("shard"))
+class _Held:
+    """A gang member's own shard: kept as Arrow columns, one mini-batch at a time as numpy."""
 
-    def gang(batches):
-        ctx = BarrierTaskContext.get()
+    def __init__(self, batches: Iterator[pa.RecordBatch]):
         held = [b for b in batches if b.num_rows]
-        t = pa.Table.from_batches(held) if held else None
-        x, y = arrays(t) if t is not None else (np.zeros((0, 1)), np.zeros(0))
-        sizes = [int(v.split(",")[0]) for v in ctx.allGather(f"{len(y)},{x.shape[1]}")]
-        n_in = max(int(v.split(",")[1]) for v in ctx.allGather(f"{len(y)},{x.shape[1]}"))
-        out = []
-        for c in configs:
-            state, b = start(c, n_in), int(c["batch_size"])
-            learner = build(c, n_in)
-            for _ in range(epochs):
-                for step in range(-(-max(sizes) // b)):
-                    bx, by = _local_batch(x, y, c, step)
-                    g = learner.gradient(state["weights"], bx, by) if len(by) else {k: np.zeros_like(v) for k, v in state["weights"].items()}
-                    said = [json.loads(m) for m in ctx.allGather(json.dumps({"n": len(by), "g": {k: np.ravel(v).tolist() for k, v in g.items()}}))]
-                    total = sum(m["n"] for m in said)
-                    if total:
-                        apply(state, {k: sum(np.array(m["g"][k]) * (m["n"] / total) for m in said).reshape(v.shape) for k, v in state["weights"].items()}, c)
-            out.append((int(c["config_id"]), dump(state)))
-        if ctx.partitionId() == 0:
-            yield pa.RecordBatch.from_arrays([pa.array([o[0] for o in out], pa.int32()), pa.array([o[1] for o in out], pa.binary())], names=["config_id", "payload"])
-
-    return RunResult({r[0]: bytes(r[1]) for r in placed.mapInArrow(gang, "config_id int, payload binary", barrier=True).collect()})
+        self.table = pa.Table.from_batches(held).select(["shard", "pos", "features", "label"]).combine_chunks() if held else None
+        self.rows = self.table.num_rows if held else 0
+        self.shard = self.table["shard"][0].as_py() if held else -1
+        self.width = len(self.table["features"][0]) if held else 0
+
+    def batch(self, step: int, size: int) -> tuple[np.ndarray, np.ndarray]:
+        if not self.rows:
+            return np.zeros((0, 1)), np.zeros(0)
+        t = self.table.slice(step * size, size)
+        y = np.asarray(t["label"], float)
+        return (np.asarray(t["features"].combine_chunks().flatten(), float).reshape(len(y), -1) if len(y) else np.zeros((0, self.width))), y
+
+
+def gang_step(ring: Ring, learner, state: dict, x: np.ndarray, y: np.ndarray, config: dict) -> None:
+    """One synchronous step of all members: the gradient of their mini-batches together, weighted by rows."""
+    g = learner.gradient(state["weights"], x, y) if len(y) else {k: np.zeros_like(v) for k, v in state["weights"].items()}
+    total = ring.add_up(np.append(flatten(g) * len(y), len(y)))
+    if total[-1]:
+        apply(state, unflatten(total[:-1] / total[-1], g), config)
+
+
+def step_sync_ring(shards: DataFrame, p: int, configs: list[dict], epochs: int, validation: DataFrame | None = None) -> RunResult:
+    """All-reduce: the shards' tasks run as one gang and add up gradients round a ring at every step. A job an epoch."""
+    placed, run = place(shards, p), _Run(shards.sparkSession, configs, None)
+
+    def gang(tasks: list[tuple]):
+        def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            ctx = BarrierTaskContext.get()
+            own = _Held(batches)
+            ring = Ring(ctx, 0, ctx.partitionId())
+            n_in, rows = ring.most(own.width), ring.most(own.rows)
+            for ident, text, ref, new in tasks:
+                c, began = json.loads(text), time.perf_counter()
+                state = load(files.get(ref)) if ref else start(c, n_in)
+                learner, b, before = build(c, n_in), int(c["batch_size"]), ring.sent
+                for step in range(-(-rows // b)):
+                    gang_step(ring, learner, state, *own.batch(step, b), c)
+                if ring.rank == 0 and rows:
+                    files.put(new, dump(state))
+                yield pa.RecordBatch.from_pydict({"config_id": pa.array([ident], pa.int32()), "ref": [new], "rank": [ring.rank], "rows": [own.rows], "bytes": [ring.sent - before], "ms": [1e3 * (time.perf_counter() - began)]})
+            ring.close()
+
+        return work
+
+    try:
+        for epoch in range(epochs):
+            tasks = [run.task(c, epoch, 0) for c in configs]
+            got = placed.mapInArrow(gang(tasks), "config_id int, ref string, rank long, rows long, bytes long, ms double", barrier=True).collect()
+            for r in got:
+                run.result.log.append((r["config_id"], epoch, 0, r["rank"], r["rows"], 0.0, r["bytes"], r["ms"]))
+                if r["rank"] == 0 and any(x["rows"] for x in got):
+                    run.refs[r["config_id"]] = r["ref"]
+            run.validated(epoch, sorted(run.refs), validation)
+    finally:
+        placed.unpersist()
+    return run.result
+
+
+def parameter_server(shards: DataFrame, p: int, config: dict, epochs: int) -> tuple[bytes | None, dict[str, int]]:
+    """Workers of their own pace push the gradient of a mini-batch to a server in the driver and go on from the weights they get
+    back; what others pushed meanwhile makes gradients stale. (payload, counts: steps, stale steps in all, bytes received and sent)"""
+    spark, placed = shards.sparkSession, place(shards, p)
+    first = placed.select(F.size("features").alias("n")).limit(1).collect()
+    if not first:
+        return None, {"steps": 0, "stale": 0, "received": 0, "sent": 0}
+    n_in = len(config["mask"]) if config.get("mask") else first[0][0]
+    state = start(config, n_in)
+
+    def update(g: np.ndarray) -> np.ndarray:
+        apply(state, unflatten(g, state["weights"]), config)
+        return flatten(state["weights"])
+
+    server = Server(update, flatten(state["weights"]))
+    address, shape = server.address, {k: v.copy() for k, v in state["weights"].items()}
+
+    def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        own, line = _Held(batches), Worker(address)
+        learner, size, w = build(config, n_in), int(config["batch_size"]), line.pull()
+        for _ in range(epochs):
+            for step in range(-(-own.rows // size)):
+                x, y = own.batch(step, size)
+                w = line.push(flatten(learner.gradient(unflatten(w, shape), x, y)))
+        line.close()
+        yield pa.RecordBatch.from_pydict({"rows": [own.rows]})
+
+    try:
+        placed.mapInArrow(work, "rows long").collect()
+    finally:
+        server.close()
+        placed.unpersist()
+    return dump(state), {"steps": server.steps, "stale": server.stale, "received": server.received, "sent": server.sent}
 
 
 def _push(batches: Iterator[tuple[np.ndarray, np.ndarray]], config: dict, workers: int, delay_seed: int | None) -> bytes | None:

@@ -2,14 +2,20 @@
 
 from __future__ import annotations
 
+import json
+import time
+
 import numpy as np
 import pyarrow as pa
+from pyspark import BarrierTaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from modelsweep.functions.learners import Weights, apply, build, dump, start
+from modelsweep.functions.learners import Weights, build, dump, load, start
 from modelsweep.operators import baselines, rotation
+from modelsweep.operators.exchange import Ring
 from modelsweep.operators.rotation import RunResult
+from modelsweep.sources import files
 
 
 def team_reshard(shards: DataFrame, teams: int) -> DataFrame:
@@ -19,41 +25,48 @@ def team_reshard(shards: DataFrame, teams: int) -> DataFrame:
 
 
 def team_rotation(shards: DataFrame, p: int, configs: list[dict], epochs: int) -> RunResult:
-    """For fewer configurations than shards: teams step together on a model (per-step sync), models rotate over teams."""
+    """For fewer configurations than shards: the tasks of a team each hold their shard and step together on a model (per-step sync
+    round the team's ring); models rotate over teams. Every shard's worker is busy in every hop."""
     k = len(configs)
-    teamed = team_reshard(shards, k).select("team", "shard", "pos", "features", "label").repartitionById(k, F.col("team").cast("int")).persist()
-    done = RunResult({})
-    by_id = {int(c["config_id"]): c for c in configs}
-    ids = sorted(by_id)
-
-    def step_all(t: pa.Table, states: pa.Table) -> pa.Table:
-        parts = baselines._by_shard(t)
-        out = []
-        for r in states.to_pylist():
-            c = by_id[r["config_id"]]
-            n_in = next(iter(parts.values()))[0].shape[1]
-            from modelsweep.functions.learners import load
-
-            state = load(r["payload"]) if r["payload"] else start(c, n_in)
-            learner = build(c, n_in)
-            for step in range(-(-max(len(y) for _, y in parts.values()) // int(c["batch_size"]))):
-                local = [baselines._local_batch(x, y, c, step) for _, (x, y) in sorted(parts.items())]
-                x, y = np.concatenate([v[0] for v in local]), np.concatenate([v[1] for v in local])
-                if len(y):
-                    apply(state, learner.gradient(state["weights"], x, y), c)
-            out.append((r["config_id"], dump(state)))
-        return pa.table({"config_id": pa.array([o[0] for o in out], pa.int32()), "payload": pa.array([o[1] for o in out], pa.binary())})
+    placed, run = rotation.place(shards, p), rotation._Run(shards.sparkSession, configs, None)
+    ids, size = sorted(run.result.configs), max(1, p // k)
+    teams = -(-p // size)
+    # teams beyond k (where k does not divide p) join the last one
+    team_of = [min(s // size, min(teams, k) - 1) for s in range(p)]
+    teams = max(team_of) + 1
+
+    def gang(tasks: dict[int, tuple]):
+        def work(batches):
+            ctx = BarrierTaskContext.get()
+            own = baselines._Held(batches)
+            team = team_of[ctx.partitionId()]
+            ring = Ring(ctx, team, ctx.partitionId())
+            n_in, rows = ring.most(own.width), ring.most(own.rows)
+            if team in tasks and rows:
+                ident, text, ref, new = tasks[team]
+                c, began = json.loads(text), time.perf_counter()
+                state = load(files.get(ref)) if ref else start(c, n_in)
+                learner, b = build(c, n_in), int(c["batch_size"])
+                for step in range(-(-rows // b)):
+                    baselines.gang_step(ring, learner, state, *own.batch(step, b), c)
+                if ring.rank == 0:
+                    files.put(new, dump(state))
+                yield pa.RecordBatch.from_pydict({"config_id": pa.array([ident], pa.int32()), "ref": [new], "rank": [ring.rank], "shard": [ctx.partitionId()], "rows": [own.rows], "bytes": [ring.sent], "ms": [1e3 * (time.perf_counter() - began)]})
+            ring.close()
+
+        return work
 
     try:
-        for _ in range(epochs):
-            for hop in range(k):
-                rows = [(c, (i + hop) % k, done.states.get(c)) for i, c in enumerate(ids)]
-                states = shards.sparkSession.createDataFrame(rows, "config_id int, team long, payload binary").repartitionById(k, F.col("team").cast("int"))
-                for r in teamed.groupBy("team").cogroup(states.groupBy("team")).applyInArrow(step_all, "config_id int, payload binary").collect():
-                    done.states[r[0]] = bytes(r[1])
+        for epoch in range(epochs):
+            for hop in range(max(teams, k)):
+                tasks = {t: run.task(run.result.configs[c], epoch, hop) for i, c in enumerate(ids) if (t := (i + hop) % max(teams, k)) < teams}
+                for r in placed.mapInArrow(gang(tasks), "config_id int, ref string, rank long, shard long, rows long, bytes long, ms double", barrier=True).collect():
+                    run.result.log.append((r["config_id"], epoch, hop, r["shard"], r["rows"], 0.0, r["bytes"], r["ms"]))
+                    if r["rank"] == 0:
+                        run.refs[r["config_id"]] = r["ref"]
     finally:
-        teamed.unpersist()
-    return done
+        placed.unpersist()
+    return run.result
 
 
 def rotate_then_average(shards: DataFrame, p: int, configs: list[dict], epochs: int, switch_epoch: int) -> RunResult:
@@ -64,30 +77,22 @@ def rotate_then_average(shards: DataFrame, p: int, configs: list[dict], epochs:
 
 
 def fused(shards: DataFrame, p: int, configs: list[dict], epochs: int) -> dict[int, bytes]:
-    """Linear models of one shape and batch size as one tensor: a scan updates all. Shards are visited in order by one task."""
-    batch, rates = int(configs[0]["batch_size"]), np.array([float(c["lr"]) for c in configs])
-
-    def train(batches):
-        t = pa.Table.from_batches(list(batches))
-        blocks = baselines._by_shard(t) if t.num_rows else {}
-        n_in = next(iter(blocks.values()))[0].shape[1] if blocks else 1
-        w = np.zeros((len(configs), n_in + 1))
-        for _ in range(epochs):
-            for s in sorted(blocks):
-                x, y = blocks[s]
-                z = np.concatenate([x, np.ones((len(x), 1))], 1)
-                for i in range(0, len(y), batch):
-                    e = z[i : i + batch] @ w.T - y[i : i + batch, None]
-                    w -= rates[:, None] * (e.T @ z[i : i + batch]) / len(e)
-        yield pa.RecordBatch.from_arrays([pa.array([int(c["config_id"]) for c in configs], pa.int32()), pa.array([dump({"weights": {"w": v[:-1], "b": v[-1:]}, "slots": {}, "step": 0}) for v in w], pa.binary())], names=["config_id", "payload"])
-
-    rows = shards.select("shard", "pos", "features", "label").coalesce(1).mapInArrow(train, "config_id int, payload binary")
-    return {r[0]: bytes(r[1]) for r in rows.collect()}
+    """Linear models of one batch size as one tensor, which rotates over the shards like any state: a scan updates all of them."""
+    if len({int(c["batch_size"]) for c in configs}) > 1:
+        raise ValueError("models of one tensor have one batch size")
+    one = {"config_id": 0, "arch": "fused", "rates": [float(c["lr"]) for c in configs], "lr": 1.0, "batch_size": int(configs[0]["batch_size"])}
+    states = rotation.fit(shards, p, [one], epochs).states
+    if 0 not in states:
+        return {}
+    got = load(states[0])
+    return {int(c["config_id"]): dump({"weights": {"w": got["weights"]["w"][i], "b": got["weights"]["b"][i]}, "slots": {}, "step": got["step"]}) for i, c in enumerate(configs)}
 
 
 def gram_sgd(shards: DataFrame, p: int, batch: int, rates: list[float], epochs: int) -> DataFrame:
     """Least squares for many rates from one scan: sums of each batch, then steps over the sums alone."""
     spark = shards.sparkSession
+    if not shards.where(F.size("features") != 1).isEmpty():
+        raise ValueError("one feature only: the sums are of x and y")
     x, y = F.col("features")[0], F.col("label")
     sums = shards.groupBy("shard", F.expr(f"pos div {batch}").alias("batch")).agg(F.count(F.lit(1)).alias("n"), F.sum(x * x).alias("xx"), F.sum(x).alias("sx"), F.sum(x * y).alias("xy"), F.sum(y).alias("sy"))
     configs = spark.createDataFrame([(i, r) for i, r in enumerate(rates)], "config_id int, lr double")

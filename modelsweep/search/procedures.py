@@ -113,7 +113,10 @@ class Hyperband(Procedure):
 
 
 class Asha(Procedure):
-    """Asynchronous halving: a configuration moves up as soon as it is in the best 1/eta of those that reached its rung."""
+    """Asynchronous halving: a configuration moves up as soon as it is in the best 1/eta of those that reached its rung.
+
+    Rung r ends after eta**r epochs of a configuration. `ended` works for engines without a barrier at epoch ends: it hears of one
+    configuration at a time and says which may run their next epoch now. `next` is for those that stop at epoch ends."""
 
     def __init__(self, eta: int = 3, rungs: int = 3):
         self.eta, self.rungs = eta, rungs
@@ -121,7 +124,7 @@ class Asha(Procedure):
         self.moved: list[set[int]] = [set() for _ in range(rungs)]
 
     def report(self, config: int, rung: int, loss: float) -> None:
-        self.seen[rung][config] = loss
+        self.seen[rung][config] = math.inf if math.isnan(loss) else loss
 
     def promote(self) -> list[tuple[int, int]]:
         """(config, next rung) that may move up now, highest rungs first."""
@@ -134,6 +137,16 @@ class Asha(Procedure):
                     out.append((c, r + 1))
         return out
 
+    def ended(self, config: int, epoch: int, loss: float) -> list[int]:
+        """A configuration has ended its epoch (from 0): those that run one more epoch now."""
+        rung = next((r for r in range(self.rungs) if epoch + 1 <= self.eta**r), self.rungs)
+        if rung == self.rungs:
+            return []
+        if epoch + 1 < self.eta**rung:
+            return [config]  # on its way to the rung's end
+        self.report(config, rung, loss)
+        return [c for c, _ in self.promote()]
+
     def next(self, epoch, losses):
         for c, v in losses.items():
             self.report(c, min(epoch, self.rungs - 1), v)
@@ -141,29 +154,81 @@ class Asha(Procedure):
 
 
 class DensityRatio(Procedure):
-    """Tree-structured density ratio: new points where good configurations are dense and bad ones are not."""
+    """Tree-structured density ratio: new points where good configurations are dense and bad ones are not.
+
+    space: name -> (low, high) on a log scale, ("uniform", low, high), ("int", low, high) or ("choice", values). As a procedure it
+    runs a generation an epoch: all that have run are history, the best `keep` stay, and `batch` proposals join; base gives new
+    configurations what the space does not."""
 
-    def __init__(self, space: dict[str, tuple[float, float]], gamma: float = 0.25, batch: int = 4, seed: int = 0):
-        self.space, self.gamma, self.batch, self.rng = space, gamma, batch, np.random.default_rng(seed)
+    def __init__(self, space: dict[str, tuple], gamma: float = 0.25, batch: int = 4, seed: int = 0, base: dict | None = None, configs: list[dict] = (), keep: int = 1, generations: int | None = None):
+        self.space = {n: s if isinstance(s[0], str) else ("log", *s) for n, s in space.items()}
+        self.gamma, self.batch, self.rng, self.base, self.keep, self.generations = gamma, batch, np.random.default_rng(seed), base or {}, keep, generations
+        self.known = {int(c["config_id"]): c for c in configs}
+        self.history: dict[int, float] = {}
 
     def split(self, history: list[tuple[dict, float]]) -> tuple[list[dict], list[dict]]:
         ranked = sorted(history, key=lambda h: h[1])
         n = max(1, int(math.ceil(self.gamma * len(ranked))))
         return [h[0] for h in ranked[:n]], [h[0] for h in ranked[n:]]
 
+    def _choice(self, name: str, values: list, good: list[dict], bad: list[dict]):
+        share = lambda x: np.array([1 + sum(c[name] == v for c in x) for v in values]) / (len(x) + len(values))
+        draws = self.rng.choice(len(values), 24, p=share(good))
+        return values[draws[np.argmax(share(good)[draws] / share(bad)[draws])]]
+
+    def _number(self, name: str, kind: str, lo: float, hi: float, good: list[dict], bad: list[dict]):
+        there, back = (np.log, np.exp) if kind == "log" else (lambda v: np.asarray(v, float), lambda v: v)
+        low, high = float(there(lo)), float(there(hi))
+        g, b = (there([c[name] for c in x]) if x else np.array([(low + high) / 2]) for x in (good, bad))
+        width = max(1e-3 * (high - low), (high - low) / max(2, len(g) + 1))
+        draws = np.clip(self.rng.choice(g, 24) + width * self.rng.standard_normal(24), low, high)
+        density = lambda x, at: np.exp(-0.5 * ((at[:, None] - x[None, :]) / width) ** 2).mean(1) + 1e-12
+        best = float(back(draws[np.argmax(density(g, draws) / density(b, draws))]))
+        return int(round(best)) if kind == "int" else best
+
     def propose(self, history: list[tuple[dict, float]]) -> list[dict]:
         good, bad = self.split(history)
-        out = []
-        for _ in range(self.batch):
-            point = {}
-            for name, (lo, hi) in self.space.items():
-                g, b = (np.log([c[name] for c in x]) if x else np.array([(math.log(lo) + math.log(hi)) / 2]) for x in (good, bad))
-                width = max(1e-3, (math.log(hi) - math.log(lo)) / max(2, len(g) + 1))
-                draws = np.clip(self.rng.choice(g, 24) + width * self.rng.standard_normal(24), math.log(lo), math.log(hi))
-                density = lambda x, at, width=width: np.exp(-0.5 * ((at[:, None] - x[None, :]) / width) ** 2).mean(1) + 1e-12
-                point[name] = float(np.exp(draws[np.argmax(density(g, draws) / density(b, draws))]))
-            out.append(point)
-        return out
+        return [{n: self._choice(n, list(s[1]), good, bad) if s[0] == "choice" else self._number(n, s[0], s[1], s[2], good, bad) for n, s in self.space.items()} for _ in range(self.batch)]
+
+    def next(self, epoch, losses):
+        self.history |= {c: math.inf if math.isnan(v) else v for c, v in losses.items()}
+        ranked = sorted(losses, key=lambda c: (self.history[c], c))
+        add = []
+        if self.generations is None or epoch + 1 < self.generations:
+            first = max(self.known) + 1
+            add = [self.base | point | {"config_id": first + i} for i, point in enumerate(self.propose([(self.known[c], v) for c, v in self.history.items()]))]
+            self.known |= {c["config_id"]: c for c in add}
+        return ranked[: self.keep], add
+
+
+class Evolution(Procedure):
+    """Architecture search by mutation: at an epoch's end the better half of the dense architectures stays, and each of the best
+    `children` of them gets a child with one layer wider, narrower, added or taken away. Draws come from md5."""
+
+    def __init__(self, configs: list[dict], widths: list[int], children: int = 2, seed: int = 0):
+        self.known, self.widths, self.children, self.seed = {int(c["config_id"]): c for c in configs}, sorted(widths), children, seed
+
+    def mutate(self, arch: str, i: int) -> str:
+        sizes = [int(v) for v in arch.removeprefix("mlp").split("x")]
+        kind, at = int(uniform(self.seed, i, "kind") * 4), int(uniform(self.seed, i, "at") * len(sizes))
+        near = min(range(len(self.widths)), key=lambda k: abs(self.widths[k] - sizes[at]))
+        if kind < 2:
+            sizes[at] = self.widths[min(max(near + (1 if kind else -1), 0), len(self.widths) - 1)]
+        elif kind == 2 or len(sizes) == 1:
+            sizes.insert(at, self.widths[int(uniform(self.seed, i, "width") * len(self.widths))])
+        else:
+            del sizes[at]
+        return "mlp" + "x".join(map(str, sizes))
+
+    def next(self, epoch, losses):
+        ranked = sorted(losses, key=lambda c: (math.inf if math.isnan(losses[c]) else losses[c], c))
+        keep = ranked[: max(1, -(-len(ranked) // 2))]
+        add = []
+        for c in keep[: self.children]:
+            ident = max(self.known) + 1
+            self.known[ident] = self.known[c] | {"config_id": ident, "arch": self.mutate(self.known[c]["arch"], ident)}
+            add.append(self.known[ident])
+        return keep, add
 
 
 def plateau(metrics: DataFrame, patience: int, tol: float) -> DataFrame:

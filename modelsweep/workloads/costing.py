@@ -49,7 +49,7 @@ def m08(spark, sf_dir):
     return costs.predict(settings(spark)).where("k = 16").select("k", "strategy", (F.col("makespan") / F.col("e")).alias("epoch_time"), "storage_gb")
 
 
-@query("m09_batches_per_shard", "SELECT (rn % 8)::int AS shard, ceil(count(*) / 32.0)::bigint AS batches FROM (SELECT row_number() OVER () - 1 AS rn FROM embeddings) GROUP BY ALL")
+@query("m09_batches_per_shard", "SELECT (rn * 8 // n)::int AS shard, ceil(count(*) / 32.0)::bigint AS batches FROM (SELECT row_number() OVER () - 1 AS rn, count(*) OVER () AS n FROM embeddings) GROUP BY ALL")
 def m09(spark, sf_dir):
     from modelsweep.operators import shards
     from modelsweep.sources import catalog

@@ -125,7 +125,7 @@ def b14(spark, sf_dir):
     return S.frame(spark, S.cyclic(np.ones((3, 3))))
 
 
-@query("b15_pass_time_estimate", "SELECT (rn % 4)::int AS shard, count(*) AS rows, round(count(*) * 0.001, 6)::double AS t FROM (SELECT row_number() OVER () - 1 AS rn FROM events) GROUP BY ALL")
+@query("b15_pass_time_estimate", "SELECT (rn * 4 // n)::int AS shard, count(*) AS rows, round(count(*) * 0.001, 6)::double AS t FROM (SELECT row_number() OVER () - 1 AS rn, count(*) OVER () AS n FROM events) GROUP BY ALL")
 def b15(spark, sf_dir):
     from modelsweep.workloads.training import line
 

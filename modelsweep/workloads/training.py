@@ -27,8 +27,8 @@ def key_sql(seed: int | str, ident: str) -> str:
 
 LINE_SQL = f"""
 ev AS (SELECT event_id, value / 100.0 AS x, 2 * value / 100.0 + 0.5 AS y FROM events),
-ranked AS (SELECT *, row_number() OVER (ORDER BY {key_sql(7, 'event_id')}, event_id) - 1 AS rn FROM ev),
-sharded AS (SELECT event_id, x, y, (rn % {P})::int AS shard, rn // {P} AS pos FROM ranked),
+ranked AS (SELECT *, row_number() OVER (ORDER BY {key_sql(7, 'event_id')}, event_id) - 1 AS rn, count(*) OVER () AS total FROM ev),
+sharded AS (SELECT event_id, x, y, (rn * {P} // total)::int AS shard, rn - (rn * {P} // total * total + {P - 1}) // {P} AS pos FROM ranked),
 batches AS (SELECT shard, pos // {BATCH} AS batch, count(*) AS n, sum(x*x) AS xx, sum(x) AS sx, sum(x*y) AS xy, sum(y) AS sy FROM sharded GROUP BY ALL)"""
 
 
@@ -68,7 +68,7 @@ def a05h(spark, sf_dir):
     return shards.assign(catalog.embeddings_sign(spark, sf_dir), 8, balance="hash").select("row_id", "shard", "pos")
 
 
-@query("a06_reshuffle", f"SELECT row_id, (rn % 4)::int AS shard, rn // 4 AS pos FROM (SELECT event_id AS row_id, row_number() OVER (ORDER BY {key_sql(8, 'event_id')}, event_id) - 1 AS rn FROM events)")
+@query("a06_reshuffle", f"SELECT row_id, (rn * 4 // n)::int AS shard, rn - (rn * 4 // n * n + 3) // 4 AS pos FROM (SELECT event_id AS row_id, row_number() OVER (ORDER BY {key_sql(8, 'event_id')}, event_id) - 1 AS rn, count(*) OVER () AS n FROM events)")
 def a06(spark, sf_dir):
     return shards.reshuffle(line(spark, sf_dir), P, 1).select("row_id", "shard", "pos")
 
@@ -148,7 +148,7 @@ def bl6(spark, sf_dir):
 
 
 @query("a11_validation", f"""
-WITH w AS ({sgd_sql()}), v AS (SELECT value / 100.0 AS x, 2 * value / 100.0 + 0.5 AS y FROM events WHERE {key_sql(99, 'event_id')} % 100 < 25)
+WITH w AS ({sgd_sql()}), v AS (SELECT value / 100.0 AS x, 2 * value / 100.0 + 0.5 AS y FROM events WHERE {key_sql(99, 'event_id')} % 10000 < 2500)
 SELECT config_id, count(*) AS rows, round(avg((w.w * x + w.b - y) ** 2 / 2), 5) AS loss FROM w, v GROUP BY config_id""")
 def a11(spark, sf_dir):
     rows = shards.split(catalog.events_line(spark, sf_dir)).where("is_valid")

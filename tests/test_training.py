@@ -95,29 +95,96 @@ def test_central_and_ring_agree(placed):
     assert np.allclose(L.load(one.states[0])["weights"]["w"], L.load(two.states[0])["weights"]["w"], atol=1e-12)
 
 
-def test_wave_moves_states_not_data(spark, rows):
-    """Below the cogroup, the data side has neither exchange nor sort; sharding deals rows by shard once."""
+def test_wave_moves_states_not_data(rows):
+    """A wave has neither exchange nor sort; sharding deals whole rows by shard once."""
     data = rotation.place(shards.assign(rows, 3), 3)
     data.count()
-    states = spark.createDataFrame([(0, 0, None, "{}")], "config_id int, shard int, payload binary, config string")
-    plan = rotation.wave_plan(data, states, 3)._jdf.queryExecution().executedPlan().toString()
+    plan = rotation.wave_plan(data, {})._jdf.queryExecution().executedPlan().toString()
     lines = plan.splitlines()
     scan = next(i for i, x in enumerate(lines) if "InMemoryTableScan" in x)
     assert not any(n in x for x in lines[:scan] for n in ("Exchange", "Sort"))
-    states_side = lines[max(i for i, x in enumerate(lines) if x.startswith("   +- ")) :]
-    assert sum("Exchange" in x for x in states_side) == 1
-    initial = plan.split("== Initial Plan ==")[1].split("\n   +- ")[0]
-    assert initial.count("Exchange shufflepartitionidpassthrough") == 1
+    kept = [x for x in plan.split("== Initial Plan ==")[-1].splitlines() if "features" in x and " Exchange " in f" {x} "]
+    assert sum("passthrough" in x for x in kept) <= 1 and plan.count("Exchange shufflepartitionidpassthrough") >= 1
     data.unpersist()
 
 
+def test_payloads_stay_away_from_the_driver(spark, placed):
+    """States of 2 MB each rotate under a result limit that they would break."""
+    limit = spark.sparkContext._conf.get("spark.driver.maxResultSize", "1g")
+    run = rotation.fit(placed, 3, [{"config_id": 0, "arch": "mlp16000", "lr": 0.01, "batch_size": 30}], 1)
+    assert isinstance(run.states, rotation.States) and len(run.states[0]) > 1 << 21 and limit
+    assert all(r[6] > 1 << 21 for r in run.log)
+
+
+def test_a_pass_streams_over_blocks():
+    rng = np.random.default_rng(3)
+    x, y = rng.standard_normal((101, 16)), rng.integers(0, 2, 101).astype(float)
+    for c in CONFIGS:
+        one = L.Pass(None, c)
+        for i in range(0, 101, 9):
+            one.feed(x[i : i + 9], y[i : i + 9])
+        assert one.finish() == (*L.run_pass(None, x, y, c), 101)
+
+
+def test_row_filters_choose_the_rows_of_a_configuration(rows):
+    c = {"config_id": 0, "arch": "logistic", "lr": 0.1, "batch_size": 5}
+    one = shards.assign(rows, 2)
+    got = rotation.fit(one, 2, [c, c | {"config_id": 1, "row_filter": "label > 0.5"}], 1)
+    part = one.where("label > 0.5").orderBy("shard", "pos").toPandas()
+    payload = None
+    for s in (1, 0):
+        own = part[part["shard"] == s]
+        payload, _ = L.run_pass(payload, np.array(own.features.tolist()), own.label.to_numpy(), c | {"config_id": 1, "row_filter": "label > 0.5"})
+    assert got.states[1] == payload and got.states[1] != got.states[0]
+    assert {r["config_id"]: r["rows"] for r in rotation.validate(rows, got.states, [c, c | {"config_id": 1, "row_filter": "label > 0.5"}]).collect()}[1] == len(part)
+
+
+def test_procedures_see_validation_losses(placed, rows):
+    seen = []
+
+    def note(epoch, losses):
+        seen.append(losses)
+        return sorted(losses), []
+
+    got = rotation.fit(placed, 3, CONFIGS[:2], 2, procedure=note, validation=rows)
+    want = {r["config_id"]: r["loss"] for r in rotation.validate(rows, got.states, CONFIGS[:2]).collect()}
+    assert seen[-1] == want and [(c, e) for c, e, _ in got.validation] == [(0, 0), (1, 0), (0, 1), (1, 1)]
+
+
+def test_team_rotation_keeps_every_worker_busy(placed):
+    c = [CONFIGS[0] | {"batch_size": 10}]
+    run = hybrids.team_rotation(placed, 3, c, 1)
+    assert sorted(r[3] for r in run.log) == [0, 1, 2]
+    assert np.allclose(L.load(run.states[0])["weights"]["w"], L.load(baselines.step_sync(placed, 3, c, 1).states[0])["weights"]["w"], atol=1e-12)
+
+
+def test_parameter_server_with_one_worker_is_sequential(rows, placed):
+    one = shards.assign(rows, 1)
+    c = CONFIGS[1]
+    payload, counts = baselines.parameter_server(one, 1, c, 1)
+    assert np.allclose(L.load(payload)["weights"]["w"], L.load(baselines.sequential(one, 1, [c], 1).states[1])["weights"]["w"], atol=1e-12)
+    assert counts["steps"] == 13 and counts["stale"] == 0
+    _, many = baselines.parameter_server(placed, 3, c, 2)
+    assert many["steps"] == 2 * 3 * 5
+
+
+def test_shards_of_few_rows(spark):
+    few = spark.createDataFrame([(i, [1.0, float(i)], 1.0) for i in range(2)], "row_id long, features array<double>, label double")
+    assert shards.assign(few, 4).count() == 2
+    assert {r["shard"] for r in shards.assign(few, 4).collect()} == {0, 2}
+    got = rotation.fit(shards.assign(few, 4), 4, [CONFIGS[0]], 2)
+    assert sum(r[4] for r in got.log) == 4
+    assert shards.assign(few.where("false"), 3).count() == 0
+    assert len(rotation.fit(shards.assign(few.where("false"), 3), 3, [CONFIGS[0]], 1).states) == 0
+
+
 def test_fused_models_equal_separate_ones(rows):
     one = shards.assign(rows, 3)
     configs = [{"config_id": i, "arch": "linear", "lr": lr, "batch_size": 30} for i, lr in enumerate([0.01, 0.1])]
     fused = hybrids.fused(one, 3, configs, 1)
     for i, c in enumerate(configs):
         w = None
-        for s in range(3):
+        for s in baselines.visiting_order(0, 1, 3):
             part = one.where(f"shard = {s}").orderBy("pos").toPandas()
             w, _ = L.run_pass(w, np.array(part.features.tolist()), part.label.to_numpy(), c)
         assert np.allclose(L.load(fused[i])["weights"]["w"], L.load(w)["weights"]["w"])
