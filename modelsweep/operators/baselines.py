@@ -24,31 +24,67 @@ def visiting_order(index: int, k: int, p: int) -> list[int]:
     return [s for h in range(m) if (s := (index + h) % m) < p]
 
 
-def _train(blocks: dict[int, tuple], config: dict, index: int, k: int, p: int, epochs: int) -> bytes:
-    payload = None
-    for _ in range(epochs):
-        for s in visiting_order(index, k, p):
-            if s in blocks:
-                payload, _ = run_pass(payload, *blocks[s], config)
-    return payload
-
-
 def _by_shard(t: pa.Table) -> dict[int, tuple]:
     shard = np.asarray(t["shard"])
     return {int(s): arrays(t.filter(pa.array(shard == s))) for s in np.unique(shard)}
 
 
-def task_parallel(shards: DataFrame, p: int, configs: list[dict], epochs: int, workers: int | None = None) -> RunResult:
+_EPOCHS = "config_id int, epoch int, ref string, rows long, loss double, bytes long, ms double"
+
+
+def _own_pace(run: _Run, configs: list[dict], k: int, p: int, epochs: int, block, mine: list[int]) -> Iterator[pa.RecordBatch]:
+    """A worker's configurations (by number) trained one after another, an epoch a row; block(shard) gives a shard's rows or None."""
+    for i in mine:
+        c, payload = int(configs[i]["config_id"]), None
+        for epoch in range(epochs):
+            began, losses, rows = time.perf_counter(), [], 0
+            for s in visiting_order(i, k, p):
+                if (own := block(s)) is not None and len(own[1]):
+                    payload, loss = run_pass(payload, *own, configs[i])
+                    losses.append(loss * len(own[1]))
+                    rows += len(own[1])
+            if payload is not None:
+                ref = run.task(configs[i], epoch, 0)[3]
+                files.put(ref, payload)
+                yield pa.RecordBatch.from_pydict({"config_id": pa.array([c], pa.int32()), "epoch": pa.array([epoch], pa.int32()), "ref": [ref], "rows": [rows], "loss": [sum(losses) / rows], "bytes": [len(payload)], "ms": [1e3 * (time.perf_counter() - began)]})
+
+
+def _ended(run: _Run, table: DataFrame, validation: DataFrame | None) -> RunResult:
+    """Note what workers of their own pace did, and validate the models of every epoch."""
+    rows = sorted(table.collect(), key=lambda r: (r["epoch"], r["config_id"]))
+    for epoch in sorted({r["epoch"] for r in rows}):
+        own = [r for r in rows if r["epoch"] == epoch]
+        for r in own:
+            run.refs[r["config_id"]] = r["ref"]
+            run.result.log.append((r["config_id"], epoch, 0, -1, r["rows"], r["loss"], r["bytes"], r["ms"]))
+            run.result.metrics.append((r["config_id"], epoch, r["loss"]))
+        run.validated(epoch, [r["config_id"] for r in own], validation)
+    run.result.live = sorted(run.refs)
+    return run.result
+
+
+class _Frozen:
+    """The names of a run's payloads, for tasks."""
+
+    def __init__(self, run: _Run):
+        self.folder = run.folder
+
+    def task(self, config: dict, epoch: int, hop: int) -> tuple:
+        return (None, None, None, f"{self.folder}/c{int(config['config_id']):06d}-e{epoch:04d}-h{hop:05d}.bin")
+
+
+def task_parallel(shards: DataFrame, p: int, configs: list[dict], epochs: int, workers: int | None = None, validation: DataFrame | None = None) -> RunResult:
     """Replicated: the whole data goes to every worker once; a configuration stays on one worker. For data that fits a worker."""
-    workers, k = workers or p, len(configs)
+    workers, k, run = workers or p, len(configs), _Run(shards.sparkSession, configs, None)
+    names = _Frozen(run)
     copies = shards.select("shard", "pos", "features", "label").withColumn("worker", F.explode(F.sequence(F.lit(0), F.lit(workers - 1)))).repartitionById(workers, F.col("worker"))
 
     def train(t: pa.Table) -> pa.Table:
-        w, blocks = t["worker"][0].as_py(), _by_shard(t)
-        mine = [(i, c) for i, c in enumerate(configs) if i % workers == w]
-        return pa.table({"config_id": pa.array([int(c["config_id"]) for _, c in mine], pa.int32()), "payload": pa.array([_train(blocks, c, i, k, p, epochs) for i, c in mine], pa.binary())})
+        held = _by_shard(t)
+        out = list(_own_pace(names, configs, k, p, epochs, held.get, [i for i in range(k) if i % workers == t["worker"][0].as_py()]))
+        return pa.Table.from_batches(out) if out else pa.table({"config_id": pa.array([], pa.int32()), "epoch": pa.array([], pa.int32()), "ref": pa.array([], pa.string()), "rows": pa.array([], pa.int64()), "loss": pa.array([], pa.float64()), "bytes": pa.array([], pa.int64()), "ms": pa.array([], pa.float64())})
 
-    return RunResult({r[0]: bytes(r[1]) for r in copies.groupBy("worker").applyInArrow(train, "config_id int, payload binary").collect()})
+    return _ended(run, copies.groupBy("worker").applyInArrow(train, _EPOCHS), validation)
 
 
 def sequential(shards: DataFrame, p: int, configs: list[dict], epochs: int) -> RunResult:
@@ -56,26 +92,21 @@ def sequential(shards: DataFrame, p: int, configs: list[dict], epochs: int) -> R
     return task_parallel(shards, p, configs, epochs, workers=1)
 
 
-def remote_read(shards: DataFrame, p: int, configs: list[dict], epochs: int) -> RunResult:
-    """Task parallel without copies: every configuration reads the stored shards again in each epoch."""
-    import pyarrow.dataset as ds
+def remote_read(shards: DataFrame, p: int, configs: list[dict], epochs: int, validation: DataFrame | None = None, path: str | None = None) -> RunResult:
+    """Task parallel without copies: every configuration reads the stored shards again in each epoch. path: shards that are stored
+    already, a folder a shard; they are written first if it is not given."""
+    spark, k, run = shards.sparkSession, len(configs), _Run(shards.sparkSession, configs, None)
+    path, names = path or store_shards(shards), _Frozen(run)
 
-    spark, k = shards.sparkSession, len(configs)
-    path = store_shards(shards)
+    def train(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        import pyarrow.dataset as ds
 
-    def train(batches):
+        store, at = files.at(path)
+        data = ds.dataset(at, filesystem=store, format="parquet", partitioning=ds.partitioning(pa.schema([("shard", pa.int32())]), flavor="hive"))
         for b in batches:
-            for i in b.column(0).to_pylist():
-                from modelsweep.operators.rotation import arrays as order
-
-                payload = None
-                data = ds.dataset(path.removeprefix("file:").replace("///", "/") if path.startswith("file:") else path, format="parquet", partitioning="hive")
-                for _ in range(epochs):
-                    for s in visiting_order(i, k, p):
-                        payload, _loss = run_pass(payload, *order(data.to_table(filter=ds.field("shard") == s)), configs[i])
-                yield pa.RecordBatch.from_arrays([pa.array([int(configs[i]["config_id"])], pa.int32()), pa.array([payload], pa.binary())], names=["config_id", "payload"])
+            yield from _own_pace(names, configs, k, p, epochs, lambda s: arrays(data.to_table(columns=["pos", "features", "label"], filter=ds.field("shard") == s)), b.column(0).to_pylist())
 
-    return RunResult({r[0]: bytes(r[1]) for r in spark.range(0, k, 1, k).mapInArrow(train, "config_id int, payload binary").collect()})
+    return _ended(run, spark.range(0, k, 1, k).mapInArrow(train, _EPOCHS), validation)
 
 
 def epoch_average(shards: DataFrame, p: int, configs: list[dict], epochs: int, combine=average, start_states: dict[int, bytes] | None = None, validation: DataFrame | None = None) -> RunResult:
@@ -130,54 +161,55 @@ def _local_batch(x: np.ndarray, y: np.ndarray, config: dict, step: int) -> tuple
     return x[step * b : (step + 1) * b], y[step * b : (step + 1) * b]
 
 
-def _gradient(config: dict, payload: bytes | None):
-    """The gradient of each shard's rows that come, as one mini-batch."""
+def _gradient(configs: list[dict], payloads: dict[int, bytes]):
+    """The gradients of each shard's rows that come, as one mini-batch, for configurations of one batch size."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        xs, ys, shard = [], [], None
-        for b, x, y in blocks(batches):
+        xs, ys = [], []
+        for _, x, y in blocks(batches):
             xs.append(x)
             ys.append(y)
-            shard = b.column("shard")[0].as_py()
         if ys:
             x, y = np.concatenate(xs), np.concatenate(ys)
-            state = load(payload) if payload else start(config, x.shape[1])
-            g = build(config, x.shape[1]).gradient(state["weights"], x, y)
-            yield pa.RecordBatch.from_pydict({"shard": pa.array([shard], pa.int32()), "n": [len(y)], "g": [dump({"weights": g, "slots": {}, "step": 0})], "n_in": [int(x.shape[1])]})
+            for c in configs:
+                ident, z = int(c["config_id"]), x[:, c["mask"]] if c.get("mask") else x
+                state = load(payloads[ident]) if ident in payloads else start(c, z.shape[1])
+                g = build(c, z.shape[1]).gradient(state["weights"], z, y)
+                yield pa.RecordBatch.from_pydict({"config_id": pa.array([ident], pa.int32()), "n": [len(y)], "g": [dump({"weights": g, "slots": {}, "step": 0})], "n_in": [int(z.shape[1])]})
 
     return run
 
 
 def step_sync(shards: DataFrame, p: int, configs: list[dict], epochs: int, validation: DataFrame | None = None) -> RunResult:
-    """Central: each step, every shard's gradient of its mini-batch goes to the driver and weights come back. A job a step, which
-    reads the step's rows alone (pos is sorted, so the kept columns' ranges rule the others out)."""
-    spark, placed, run = shards.sparkSession, place(shards, p), _Run(shards.sparkSession, configs, None)
+    """Central: each step, every shard's gradient of its mini-batch goes to the driver and weights come back. A job a step, for all
+    configurations of a batch size; it reads the step's rows alone (pos is sorted, so the kept columns' ranges rule the others out)."""
+    placed, run = place(shards, p), _Run(shards.sparkSession, configs, None)
     largest = placed.groupBy("shard").count().agg(F.max("count")).first()[0] or 0
     states: dict[int, dict] = {}
     try:
         for epoch in range(epochs):
-            for c in configs:
-                ident, b = int(c["config_id"]), int(c["batch_size"])
-                state = states.get(ident)
+            for b in sorted({int(c["batch_size"]) for c in configs}):
+                group = {int(c["config_id"]): c for c in configs if int(c["batch_size"]) == b}
                 for step in range(-(-largest // b)):
-                    payload = dump(state) if state else None
+                    payloads = {c: dump(states[c]) for c in group if c in states}
                     rows = placed.where((F.col("pos") >= step * b) & (F.col("pos") < (step + 1) * b))
-                    parts = sorted(rows.mapInArrow(_gradient(c, payload), "shard int, n long, g binary, n_in long").collect())
-                    if not parts:
-                        continue
-                    state = state or start(c, parts[0]["n_in"])
-                    total = sum(r["n"] for r in parts)
-                    grads = [(load(bytes(r["g"]))["weights"], r["n"] / total) for r in parts]
-                    apply(state, {k: sum(g[k] * share for g, share in grads) for k in grads[0][0]}, c)
-                    moved = sum(len(r["g"]) for r in parts) + p * len(payload or b"")
-                    run.result.log.append((ident, epoch, step, -1, total, 0.0, moved, 0.0))
-                if state:
-                    states[ident] = state
-                    run.refs[ident] = f"{run.folder}/c{ident:06d}-e{epoch:04d}-h00000.bin"
-                    files.put(run.refs[ident], dump(state))
-            run.validated(epoch, [int(c["config_id"]) for c in configs if int(c["config_id"]) in run.refs], validation)
+                    got: dict[int, list] = {}
+                    for r in rows.mapInArrow(_gradient(list(group.values()), payloads), "config_id int, n long, g binary, n_in long").collect():
+                        got.setdefault(r["config_id"], []).append((bytes(r["g"]), r["n"], r["n_in"]))
+                    for c, parts in got.items():
+                        state = states.setdefault(c, None) or start(group[c], parts[0][2])
+                        states[c], total = state, sum(n for _, n, _ in parts)
+                        grads = [(load(g)["weights"], n / total) for g, n, _ in sorted(parts)]
+                        apply(state, {k: sum(g[k] * share for g, share in grads) for k in grads[0][0]}, group[c])
+                        moved = sum(len(g) for g, *_ in parts) + p * len(payloads.get(c, b""))
+                        run.result.log.append((c, epoch, step, -1, total, 0.0, moved, 0.0))
+            for c, state in states.items():
+                run.refs[c] = run.task(run.result.configs[c], epoch, 0)[3]
+                files.put(run.refs[c], dump(state))
+            run.validated(epoch, sorted(run.refs), validation)
     finally:
         placed.unpersist()
+    run.result.live = sorted(run.refs)
     return run.result
 
 

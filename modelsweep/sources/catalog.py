@@ -48,6 +48,12 @@ def work_path(spark: SparkSession, name: str) -> str:
     return f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex[:12]}"
 
 
+def bytes_of(spark: SparkSession, path: str) -> int:
+    """Bytes of all files under a path, in whatever store it is."""
+    at = spark._jvm.org.apache.hadoop.fs.Path(path)
+    return at.getFileSystem(spark._jsc.hadoopConfiguration()).getContentSummary(at).getLength()
+
+
 def materialise(df: DataFrame, name: str, by: str | None = None) -> DataFrame:
     """Write df in the shared folder and read it again; by: a partition column."""
     path = work_path(df.sparkSession, name)

@@ -5,7 +5,8 @@ from __future__ import annotations
 import uuid
 
 
-def _at(uri: str):
+def at(uri: str):
+    """(pyarrow file system, path) of a URI."""
     from pyarrow import fs
 
     return fs.FileSystem.from_uri(uri if "://" in uri else f"file://{uri.removeprefix('file:')}")
@@ -13,7 +14,7 @@ def _at(uri: str):
 
 def put(uri: str, data: bytes) -> None:
     """Write under a name of its own, then move: a task that runs twice leaves one whole file."""
-    store, path = _at(uri)
+    store, path = at(uri)
     store.create_dir(path.rpartition("/")[0], recursive=True)
     part = f"{path}.{uuid.uuid4().hex}.part"
     with store.open_output_stream(part, compression=None) as out:
@@ -22,6 +23,6 @@ def put(uri: str, data: bytes) -> None:
 
 
 def get(uri: str) -> bytes:
-    store, path = _at(uri)
+    store, path = at(uri)
     with store.open_input_stream(path, compression=None) as f:
         return f.read()

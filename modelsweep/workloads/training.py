@@ -270,31 +270,24 @@ def h7(spark, sf_dir):
 MAIN = [{"config_id": i, "arch": a, "lr": lr, "batch_size": b, "l2": l2, "seed": 1} for i, (a, lr, b, l2) in enumerate((a, lr, b, l2) for a in ("mlp32", "logistic") for lr in (0.05, 0.2) for b in (16, 32) for l2 in (0.0, 1e-4))]
 
 
-@query("w_main_grid16")
-def w_main(spark, sf_dir):
-    """16 configurations of two architectures over 8 shards: validation loss of each after two epochs."""
-    rows = shards.split(catalog.embeddings_xor(spark, sf_dir))
-    got = rotation.fit_waves(shards.assign(rows.where("NOT is_valid"), 8), 8, MAIN, 2)
-    return rotation.validate(rows.where("is_valid"), got.states, MAIN).withColumn("loss", F.round("loss", 4))
-
-
 @query("w_list_quality")
 def w_list(spark, sf_dir):
     """Three rates and two batch sizes on text quality, three shards, a quarter for validation, Adam: losses and the best."""
     from modelsweep.api import Backend, Search, Store
 
     space = {"lr": [0.001, 0.01, 0.1], "batch_size": [32, 128]}
-    best = Search(Backend(spark, 3), Store(catalog.work_path(spark, "runs")), lambda c: c | {"arch": "logistic", "optimizer": "adam"}, space, epochs=3, validation=0.25, split_key="text_key").fit(catalog.document_shape(spark, sf_dir))
+    best = Search(Backend(spark, 3), Store(catalog.work_path(spark, "runs")), lambda c: c | {"arch": "logistic", "optimizer": "adam"}, space, epochs=10, validation=0.25, split_key="text_key").fit(catalog.document_shape(spark, sf_dir))
     return best.leaderboard
 
 
 @query("m07_convergence")
 def m07(spark, sf_dir):
-    """Rotation keeps the accuracy of sequential SGD where averaging once an epoch lags."""
-    rows = shards.assign(catalog.embeddings_xor(spark, sf_dir), 8)
+    """Learning curves of all five strategies over five epochs: sequential ones lead, averaging once an epoch lags."""
+    from modelsweep.workloads.grid import compare
+
+    rows = shards.split(catalog.embeddings_xor(spark, sf_dir))
     config = [{"config_id": 0, "arch": "mlp32", "lr": 0.2, "batch_size": 16, "seed": 2}]
-    one = rotation.fit_waves(rows, 8, config, 2).metrics
-    two = baselines.epoch_average(rows, 8, config, 2).metrics
-    return spark.createDataFrame([("rotation", *m) for m in one] + [("epoch averaging", *m) for m in two], "strategy string, config_id int, epoch int, loss double")
+    names = ["rotation", "task parallel replicated", "epoch averaging", "step sync central", "step sync ring"]
+    return compare(spark, rows.where("NOT is_valid"), rows.where("is_valid"), 8, config, 5, names).select("strategy", "epoch", F.col("best_loss").alias("loss"))
 
 
