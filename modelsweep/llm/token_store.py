@@ -20,7 +20,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from modelsweep.llm.common import doc_groups, documents, filesystem, get_file, map_file, materialise, mix64, put_file, small_batches, text_of, utf8, work_path
+from modelsweep.llm.common import documents, filesystem, get_file, map_file, materialise, mix64, put_file, small_batches, text_of, utf8, work_path
 from modelsweep.llm.perfect_hash import PerfectHash
 from modelsweep.llm.tokens import crc, encoder, public_path
 
@@ -56,18 +56,16 @@ def write(docs: DataFrame, uri: str, tokenizer: str) -> DataFrame:
             if out is None:
                 store.create_dir(path.rpartition("/")[0], recursive=True)
                 out = store.open_output_stream(part, compression=None)
-            _, at = utf8(b.column("text"))
             null.append(np.asarray(b.column("id").is_null()))
             ids.append(np.asarray(b.column("id").fill_null(0)))
-            for i, j in doc_groups(at):
-                for x in code.encode(b.column("text").slice(i, j - i).to_pylist()):
-                    out.write(x if code.wide else np.frombuffer(x, "<u4").astype("<u2").tobytes())
-                    size.append(len(x) // 4)
+            for _, _, got, n in code.groups(*utf8(b.column("text"))):
+                out.write(got.tobytes())
+                size.append(n)
         if out is None:
             return
         out.close()
         store.move(part, f"{path}.ids")
-        ids, null, size = np.concatenate(ids), np.concatenate(null), np.array(size, np.int64)
+        ids, null, size = np.concatenate(ids), np.concatenate(null), np.concatenate(size)
         end = np.cumsum(size)
         new = np.concatenate([[True], (ids[1:] != ids[:-1]) | (null[1:] != null[:-1])])
         first = np.flatnonzero(new)
@@ -115,7 +113,7 @@ def _digest(uri: str, shards: list[int], base: dict[int, int], wide: bool):
                         got["doc_id"].append(None if s.null[i] else int(s.ids[i]))
                         got["start"].append(base[k] + start)
                         got["n_tokens"].append(len(ids))
-                        got["ids_crc32"].append(crc(ids.tobytes()))
+                        got["ids_crc32"].append(crc(ids))
                 yield pa.RecordBatch.from_pydict(got, schema=pa.schema([(c, pa.int64()) for c in got]))
 
     return read
