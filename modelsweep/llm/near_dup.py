@@ -5,11 +5,13 @@
    the shingle that came first, and a text's processes stop as soon as no register can change. Two texts agree in a register
    with the chance of their probability Jaccard similarity. A text that repeats a shingle is signed once more with all weights
    1, which is its signature by set Jaccard, the measure of step 3; other texts have that one already.
-2. Texts with equal shingle sets become one node. Bands of ROWS registers join nodes that share one to that band's least node;
-   the components of these links are the candidate clusters.
+2. Texts with equal shingle sets become one node. Bands of ROWS registers join nodes that share one to that band's least node, by
+   way of the least of their salt, so that a band of any size is dealt out; the components of these links are the candidate clusters.
 3. Each cluster is verified with the shingle sets (40-bit hashes): nodes with set Jaccard SIMILARITY or more are linked. A
-   cluster of more than BLOCK_BYTES is dealt into blocks, and each pair of blocks is worked off by itself, so nothing is capped.
-   Links that could not join two classes are skipped, by the metric's triangle inequality where it proves there is none.
+   cluster of more than BLOCK_BYTES is dealt into blocks, each with the same few HUBS, through which copies of one text come
+   together at once. Only clusters that this leaves in several parts go on to pairs of blocks, which look for links between
+   different parts alone; so nothing is capped. Links that could not join two parts are skipped, by the metric's triangle
+   inequality where it proves there is none.
 4. The components of the verified links are the classes.
 
 Recall: a pair of set Jaccard s becomes a candidate with chance 1 - (1 - s**ROWS)**BANDS at least, 0.998 at 0.8, 0.99999 at 0.9,
@@ -30,7 +32,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from modelsweep.llm.common import GOLDEN, doc_groups, documents, materialise, mix64, pack, shingles, small_batches, text_of, unpack, utf8, whole
+from modelsweep.llm.common import GOLDEN, carried, doc_groups, documents, materialise, mix64, pack, relieved, shingles, small_batches, text_of, texts_of, unpack, utf8
 from modelsweep.llm.components import components
 from modelsweep.llm.exact_dedup import within, without
 
@@ -40,6 +42,10 @@ ROWS = 6
 BANDS = 21
 REGISTERS = ROWS * BANDS
 BLOCK_BYTES = 16 << 20
+#: Sets of a large cluster that go to each of its blocks.
+HUBS = 8
+#: Parts that the nodes of each band are dealt to.
+SALTS = 64
 #: Shingle sets are kept as hashes of so many bits; a pair of texts with 1,000 shingles differs from exact with chance 1e-6.
 SET_BITS = 40
 
@@ -118,14 +124,15 @@ def sets_of(sketch: DataFrame, chosen: DataFrame) -> DataFrame:
                 yield pa.RecordBatch.from_arrays([b.column("node").slice(i, j - i), pa.array([packed_set(item[x:y]) for x, y in zip(cut[:-1], cut[1:], strict=True)], pa.binary())], names=["node", "set"])
 
     texts = sketch.select("row", "node", F.coalesce(F.col("doc.text").cast("string"), F.lit("")).alias("text"))
-    return within(texts, chosen, "row").select("node", "text").mapInArrow(run, "node binary, set binary")
+    return within(texts, chosen, "row").select("node", "text").mapInArrow(relieved(run), "node binary, set binary")
 
 
 def sketches(docs: DataFrame, carry: bool = False) -> DataFrame:
     """Written once: row (the worker's number and a count), doc_id, node (null if the text has no words), shingles, bands, and the
     set; with carry the whole document stands in its place, and sets are made again for the candidates."""
     small_batches(docs.sparkSession)
-    src = docs.select(docs["doc_id"].cast("long").alias("id"), text_of(docs).alias("text"), *([whole(docs).alias("doc")] if carry else []))
+    ident = docs["doc_id"].cast("long").alias("id")
+    src = carried(docs).withColumn("id", F.col("doc.doc_id").cast("long")) if carry else docs.select(ident, text_of(docs).alias("text"))
     schema = T.StructType.fromDDL("row long, doc_id long, node binary, shingles long, set binary, bands array<long>")
     if carry:
         schema.add(src.schema["doc"])
@@ -133,7 +140,7 @@ def sketches(docs: DataFrame, carry: bool = False) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         row = TaskContext.get().partitionId() << 40
         for b in batches:
-            data, at = utf8(b.column("text"))
+            data, at = utf8(texts_of(b))
             for i, j in doc_groups(at, docs=2000):
                 doc, item, seen = weighted_sets(data[at[i] : at[j]], at[i : j + 1] - at[i])
                 n = j - i
@@ -153,11 +160,12 @@ def sketches(docs: DataFrame, carry: bool = False) -> DataFrame:
                 row += n
                 yield pa.RecordBatch.from_arrays([*cols, *([b.column("doc").slice(i, n)] if carry else [])], names=["row", "doc_id", "node", "shingles", "set", "bands", *(["doc"] if carry else [])])
 
-    return materialise(src.mapInArrow(run, schema), "sketches")
+    return materialise(src.mapInArrow(relieved(run), schema), "sketches")
 
 
-def connect(sets: list[np.ndarray], similarity: float = SIMILARITY) -> list[tuple[int, int]]:
-    """Links that join the sets into the components of the graph of all pairs of at least that Jaccard similarity."""
+def connect(sets: list[np.ndarray], similarity: float = SIMILARITY, parts: list | None = None) -> list[tuple[int, int]]:
+    """Links that join the sets into the components of the graph of all pairs of at least that Jaccard similarity. Sets of the same
+    part (if given) are known to be joined already."""
     n = len(sets)
     size = np.array([len(s) for s in sets])
     if n < 2:
@@ -167,7 +175,7 @@ def connect(sets: list[np.ndarray], similarity: float = SIMILARITY) -> list[tupl
     order = np.argsort(item, kind="stable")
     holders, first = owner[order], np.concatenate([[0], np.cumsum(np.bincount(item))])
     cut = np.concatenate([[0], np.cumsum(size)])
-    root = np.arange(n)
+    root = np.arange(n) if parts is None else np.unique(np.array([str(x) for x in parts]), return_inverse=True)[1]
     near_hub = np.full(n, np.inf)  # distance to a hub of the same component
     hub = np.full(n, -1)
     far: dict[int, np.ndarray] = {}  # a hub's distances to all
@@ -196,31 +204,57 @@ def connect(sets: list[np.ndarray], similarity: float = SIMILARITY) -> list[tupl
     return links
 
 
-def verified(clusters: DataFrame, sets: DataFrame) -> DataFrame:
-    """clusters (node, root), sets (node, set) -> links (a, b) between nodes whose sets are similar."""
-    full = clusters.join(sets, "node")
-    blocks = clusters.join(sets.select("node", F.length("set").alias("size")), "node").groupBy("root").agg(F.ceil(F.sum("size") / BLOCK_BYTES).cast("int").alias("blocks"))
-    dealt = full.join(blocks, "root").withColumn("block", F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int"))
-    dealt = dealt.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
-    dealt = dealt.select("root", F.least("block", "other").alias("x"), F.greatest("block", "other").alias("y"), "node", "set")
+def _links(dealt: DataFrame) -> DataFrame:
+    """dealt (root, x, y, node, set, part) -> links (a, b) within each (root, x, y), between different parts."""
 
     def run(t: pa.Table) -> pa.Table:
         nodes = t["node"].to_pylist()
         order = sorted(range(len(nodes)), key=nodes.__getitem__)
-        sets_of = t["set"].to_pylist()
-        links = connect([unpack(sets_of[i]) for i in order])
+        packed, parts = t["set"].to_pylist(), t["part"].to_pylist()
+        links = connect([unpack(packed[i]) for i in order], parts=None if parts[0] is None else [parts[i] for i in order])
         return pa.table({"a": pa.array([nodes[order[i]] for i, _ in links], pa.binary()), "b": pa.array([nodes[order[j]] for _, j in links], pa.binary())})
 
     return dealt.groupBy("root", "x", "y").applyInArrow(run, "a binary, b binary")
 
 
+def verified(clusters: DataFrame, sets: DataFrame) -> DataFrame:
+    """clusters (node, root), sets (node, set) -> links (a, b) between nodes whose sets are similar; enough to give their components."""
+    full = clusters.join(sets, "node")
+    blocks = clusters.join(sets.select("node", F.length("set").alias("size")), "node").groupBy("root").agg(F.ceil(F.sum("size") / BLOCK_BYTES).cast("int").alias("blocks"), F.min(F.xxhash64("node")).alias("_low"))
+    blocks = materialise(blocks, "blocks")
+    dealt = full.join(blocks, "root").withColumn("block", F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int"))
+    none = F.lit(None).cast("binary").alias("part")
+    own = dealt.select("root", F.col("block").alias("x"), F.col("block").alias("y"), "node", "set", none)
+    large = blocks.where("blocks > 1")
+    if large.isEmpty():
+        return _links(own)
+    big = materialise(dealt.where("blocks > 1").select("root", "block", "blocks", "node", "set"), "large-clusters")
+    # a few nodes of each large cluster, picked block by block before they are ranked
+    few = big.groupBy("root", "block").agg(F.slice(F.array_sort(F.collect_set(F.when(F.pmod(F.xxhash64("node", F.lit(3)), F.lit(64)) == 0, F.col("node")))), 1, HUBS).alias("some"), F.min("node").alias("least"))
+    hubs = few.groupBy("root").agg(F.slice(F.array_sort(F.array_distinct(F.flatten(F.collect_list(F.concat("some", F.array("least")))))), 1, HUBS).alias("hubs"))
+    hubs = hubs.select("root", F.explode("hubs").alias("node")).join(big, ["root", "node"])
+    copies = hubs.withColumn("x", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))).where("x <> block")
+    first = materialise(_links(own.unionByName(copies.select("root", "x", F.col("x").alias("y"), "node", "set", none))), "links")
+    joined = materialise(components(first), "parts")
+    told = big.join(joined.withColumnRenamed("root", "part"), "node", "left").withColumn("part", F.coalesce("part", "node"))
+    open_roots = told.groupBy("root").agg(F.min("part").alias("low"), F.max("part").alias("high")).where("low <> high").select("root")
+    told = materialise(told.join(open_roots, "root", "left_semi"), "open-clusters")
+    pairs = told.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))).where("other <> block")
+    return first.unionByName(_links(pairs.select("root", F.least("block", "other").alias("x"), F.greatest("block", "other").alias("y"), "node", "set", "part")))
+
+
 def classes(sketch: DataFrame) -> DataFrame:
     """(node, root) of the nodes that are in a class with another node."""
     one = sketch.where(F.col("node").isNotNull()).groupBy("node").agg(F.min("row").alias("row"))
     nodes = sketch.select("row", "node", "bands").join(one.select("row"), "row", "left_semi")
-    bands = nodes.select("node", F.explode("bands").alias("band"))
-    shared = bands.groupBy("band").agg(F.min("node").alias("least"), F.count(F.lit(1)).alias("n")).where("n > 1").drop("n")
-    links = bands.join(shared, "band").where("node <> least").select(F.col("node").alias("a"), F.col("least").alias("b"))
+    bands = nodes.select("node", F.explode("bands").alias("band"), F.pmod(F.xxhash64("node"), F.lit(SALTS)).cast("int").alias("salt"))
+    parts = bands.groupBy("band", "salt").agg(F.min("node").alias("least"), F.count(F.lit(1)).alias("n"))
+    tops = parts.groupBy("band").agg(F.min("least").alias("top"), F.sum("n").alias("all"), F.collect_list(F.struct("salt", "least", "n")).alias("parts")).where("all > 1")  # SALTS rows a band at most
+    shared = materialise(tops.select("band", "top", F.explode("parts").alias("p")).select("band", "top", "p.salt", "p.least", "p.n"), "shared-bands")
+    links = shared.where("least <> top").select(F.col("least").alias("a"), F.col("top").alias("b"))
+    # nodes alone in their salt are its least and have their link
+    inner = bands.join(shared.where("n > 1").select("band", "salt", "least"), ["band", "salt"]).where("node <> least").select(F.col("node").alias("a"), F.col("least").alias("b"))
+    links = links.unionByName(inner)
     clusters = materialise(components(links), "clusters")
     chosen = materialise(one.join(clusters.select("node"), "node", "left_semi").select("row"), "chosen")
     sets = materialise(sets_of(sketch, chosen), "sets")
