@@ -4,11 +4,13 @@ Pass 1 counts filter positions (aggregated before they move) and keeps those tha
 bitmaps. Pass 2 tests each row against them: a row with an unset position has no copy and passes straight through; only the
 other rows shuffle, and are settled exactly by their SHA-256.
 
-Size bound: the bitmaps that are broadcast hold at most 2**MAX_BITS_LOG2 bits (32 MB). Beyond MAX rows / 16 the filter lets
-more unique rows through to the exact step; results stay exact.
+Size bound: the bitmaps that are broadcast hold at most 2**MAX_BITS_LOG2 bits (32 MB), BITS_PER_ROW for each row. More rows than
+that are worked off in rounds, a range of hashes each with a filter of its own; the rows' table is sorted by range in its files, so
+a round reads its share.
 
 Defined results: null text counts as empty; empty texts are equal to one another; a null id is smaller than any other; of
-rows with equal text and id one stays (the last in the written table's order); an empty table gives an empty table.
+rows with equal text and id one stays (the last in the written table's order); an empty table gives an empty table; columns of
+any name may stand beside.
 """
 
 from __future__ import annotations
@@ -18,10 +20,10 @@ import string
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from modelsweep.llm.common import materialise, text_of, whole
+from modelsweep.llm.common import materialise, text_of, whole, work_path
 
 MAX_BITS_LOG2 = 28
-BITS_PER_ROW = 16
+BITS_PER_ROW = 8
 _PAGE = 32768
 #: Parts that each group of copies is dealt to before its rows meet their group's totals.
 SALTS = 128
@@ -88,6 +90,20 @@ def within(rows: DataFrame, keys: DataFrame, key: str) -> DataFrame:
 
 def settle(rows: DataFrame, key: str, id_col: str, row_col: str, n_rows: int) -> DataFrame:
     """rows with keep_id, group_size and kept. rows must be a written table; row_col tells its rows apart."""
+    rounds = -(-n_rows * BITS_PER_ROW // (1 << MAX_BITS_LOG2))
+    if rounds <= 1:
+        return _settle(rows, key, id_col, row_col, n_rows)
+    dealt = materialise(rows.withColumn("_range", F.pmod(F.xxhash64(F.col(key), F.lit(99)), F.lit(rounds))).sortWithinPartitions("_range"), "ranges")
+    path, schema = work_path(rows.sparkSession, "settled"), None
+    for k in range(rounds):
+        part = dealt.where(F.col("_range") == k).drop("_range")
+        out = _settle(part, key, id_col, row_col, n_rows // rounds + 1)
+        out.write.mode("append").parquet(path)
+        schema = schema or out.schema
+    return rows.sparkSession.read.schema(schema).parquet(path)
+
+
+def _settle(rows: DataFrame, key: str, id_col: str, row_col: str, n_rows: int) -> DataFrame:
     tested = possibly_repeated(rows, key, n_rows)
     single = tested.where(~F.col("_maybe")).select(*rows.columns, F.col(id_col).alias("keep_id"), F.lit(1).cast("long").alias("group_size"), F.lit(True).alias("kept"))
     maybe = tested.where("_maybe").drop("_maybe").withColumn("_salt", F.pmod(F.xxhash64(F.col(row_col)), F.lit(SALTS)))
@@ -105,7 +121,8 @@ def exact_groups(docs: DataFrame) -> DataFrame:
 
 
 def drop_copies(docs: DataFrame) -> DataFrame:
-    """docs without the rows whose text (A-Z lower-cased) a row with a larger id has; its columns are kept."""
+    """docs without the rows whose text (A-Z lower-cased) a row with a larger id has; its columns are kept, whatever their names.
+    Null texts count as empty ones, of which one stays; null ids, repeated rows and empty tables as above."""
     rows = materialise(docs.select(whole(docs).alias("_doc"), docs["doc_id"].alias("_id"), normalised_sha(text_of(docs)).alias("_sha"), F.monotonically_increasing_id().alias("_row")), "exact")
     return settle(rows, "_sha", "_id", "_row", rows.count()).where("kept").select("_doc.*")
 
