@@ -14,7 +14,8 @@ An item of n words is found in a document if some stretch of the document is wit
 
 Recall: with mismatch share m of the embedding, 1 - (1 - (1 - m)**BITS)**TRIALS; 0.9997 at m = 0.5, where items at the limit of
 edits lie.
-The benchmark is the query set: it is worked off in blocks of about BLOCK items, each broadcast (a bound, whatever its size).
+The benchmark is the query set: it is worked off in blocks of about BLOCK items, each broadcast (a bound, whatever its size). The
+documents are scanned once and pass the blocks one after another.
 
 Defined results: null or empty items match nothing (items of up to four words match verbatim only); null or empty documents have
 no match; rows that repeat an id are rows of their own; of an item's matches in a row the nearest, then first, is reported.
@@ -29,7 +30,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from modelsweep.llm.common import GOLDEN, doc_groups, documents, mix64, small_batches, text_of, utf8, whole, words
+from modelsweep.llm.common import GOLDEN, carried, doc_groups, documents, mix64, relieved, small_batches, text_of, texts_of, utf8, words
 
 EDITS = 0.2
 LEAST = 6
@@ -248,7 +249,7 @@ def blocks(benchmark: DataFrame) -> Iterator[list[tuple[int | None, str]]]:
 
 def _documents(b: pa.RecordBatch) -> Iterator[tuple[int, np.ndarray, np.ndarray, np.ndarray, np.ndarray]]:
     """(row, bytes, word starts, word ends, word hashes) of the batch's texts, places counted from the text's first byte."""
-    data, at = utf8(b.column("text"))
+    data, at = utf8(texts_of(b))
     for i, j in doc_groups(at):
         part, own = data[at[i] : at[j]], at[i : j + 1] - at[i]
         s, e, h = units(part, own)
@@ -266,31 +267,43 @@ def find(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
     from its first word's start to its last one's end)."""
     spark = docs.sparkSession
     small_batches(spark)
-    src = docs.select(docs["doc_id"].cast("long").alias("id"), text_of(docs).alias("text"))
-    out = None
-    for rows in blocks(benchmark):
+    every = docs.select(docs["doc_id"].cast("long").alias("id"), text_of(docs).alias("text"), F.array().cast("array<array<bigint>>").alias("found"))
+    *others, last = blocks(benchmark)
+
+    def matches(batch: pa.RecordBatch, items: Items) -> Iterator[tuple[int, list[int]]]:
+        """(row, [item, words, edits, start, end])"""
+        for row, text, s, e, h in _documents(batch):
+            for item, n, edits, x, y in items.matches(h):
+                yield row, [item, n, edits, *(len(text[:p].tobytes().decode("utf-8", "replace")) for p in (s[x], e[y - 1]))]
+
+    for rows in others:  # all blocks but the last hand texts on with what they found
         shared = spark.sparkContext.broadcast(Items(rows))
 
-        def run(batches: Iterator[pa.RecordBatch], shared=shared) -> Iterator[pa.RecordBatch]:
-            items = shared.value
+        def more(batches: Iterator[pa.RecordBatch], shared=shared) -> Iterator[pa.RecordBatch]:
             for b in batches:
-                got: list[tuple] = []
-                for row, text, s, e, h in _documents(b):
-                    for item, n, edits, x, y in items.matches(h):
-                        place = [len(text[:p].tobytes().decode("utf-8", "replace")) for p in (s[x], e[y - 1])]
-                        got.append((b.column("id")[row].as_py(), item, n, edits, *place))
-                yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in zip(*got, strict=True)] if got else [pa.array([], pa.int64())] * 6, names=_OUT)
-
-        part = src.mapInArrow(run, ", ".join(f"{c} long" for c in _OUT))
-        out = part if out is None else out.unionByName(part)
-    return out
+                found = b.column("found").to_pylist()
+                for row, m in matches(b, shared.value):
+                    found[row].append(m)
+                yield pa.RecordBatch.from_arrays([b.column("id"), b.column("text"), pa.array(found, pa.list_(pa.list_(pa.int64())))], names=["id", "text", "found"])
+
+        every = every.mapInArrow(relieved(more), every.schema)
+    shared = spark.sparkContext.broadcast(Items(last))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            ids = b.column("id").to_pylist()
+            got = [(ids[row], *m) for row, own in enumerate(b.column("found").to_pylist()) for m in own] + [(ids[row], *m) for row, m in matches(b, shared.value)]
+            yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in zip(*got, strict=True)] if got else [pa.array([], pa.int64())] * 6, names=_OUT)
+
+    return every.mapInArrow(relieved(run), ", ".join(f"{c} long" for c in _OUT))
 
 
 def clean(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
-    """docs without the rows in which an item was found; its columns are kept. No shuffle."""
+    """docs without the rows in which an item was found; its columns are kept, whatever their names. Null and empty texts stay, as do
+    null ids; rows that repeat are judged each; an empty table or benchmark takes nothing away. No shuffle."""
     spark = docs.sparkSession
     small_batches(spark)
-    out = docs.select(whole(docs).alias("doc"), text_of(docs).alias("text"))
+    out = carried(docs)
     schema = out.schema
     for rows in blocks(benchmark):
         shared = spark.sparkContext.broadcast(Items(rows))
@@ -300,7 +313,7 @@ def clean(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
             for b in batches:
                 yield b.filter(pa.array([not items.matches(h) for *_, h in _documents(b)], pa.bool_()))
 
-        out = out.mapInArrow(run, schema)
+        out = out.mapInArrow(relieved(run), schema)
     return out.select("doc.*")
 
 
