@@ -5,7 +5,7 @@ import random
 import numpy as np
 import pytest
 
-from modelsweep.llm import decontamination, near_dup, packing, secret_grammar
+from modelsweep.llm import decontamination, exact_dedup, near_dup, packing, secret_grammar
 
 from .conftest import words
 
@@ -97,3 +97,49 @@ def test_op5_precision_and_recall_on_planted_formats(spark):
     wrong = sum(len(added[700 + i]) for i in range(len(ordinary)))
     assert hits >= 0.9 * len(secrets)
     assert wrong <= 0.02 * len(ordinary)
+
+
+def test_op10_recall_on_five_thousand_documents(spark):
+    """Pairs of set Jaccard 0.8 to 0.95; a third of the texts repeat a passage, which changes their weights but not their sets."""
+    rng = random.Random(21)
+    texts, close = [], 0
+    for i in range(2500):
+        own = [f"{w}{i}" for w in words(rng, 130)]
+        other = list(own)
+        for at in rng.sample(range(8, 122), rng.choice([1, 2])):
+            other[at] = f"changed{at}"
+        if i % 3 == 0:
+            other += other[-30:] * rng.randint(1, 40)
+        texts += [" ".join(own), " ".join(other)]
+        sets = [{tuple(w[k : k + 5]) for k in range(len(w) - 4)} for w in (own, other)]
+        close += len(sets[0] & sets[1]) >= 0.8 * len(sets[0] | sets[1])
+    docs = spark.createDataFrame(list(enumerate(texts)), COLUMNS)
+    got = near_dup.label(near_dup.sketches(docs)).where("class_size = 2 AND class_id < doc_id").select("doc_id", "class_id").collect()
+    assert all(r["class_id"] == r["doc_id"] - 1 and r["doc_id"] % 2 for r in got)
+    assert close >= 2000 and len(got) <= close
+    assert len(got) >= 0.99 * close
+
+
+def test_op10_a_hot_band_and_a_large_cluster_lose_nothing(spark, monkeypatch):
+    """Two far groups of copies bridged by one text; blocks are small, so that links between blocks are needed."""
+    rng = random.Random(8)
+    base = words(rng, 200)
+    texts = [" ".join(base[: 200 - i % 7] + [f"tail{i}"]) for i in range(150)]
+    docs = spark.createDataFrame([*enumerate(texts), (999, "something else altogether than those")], COLUMNS)
+    monkeypatch.setattr(near_dup, "BLOCK_BYTES", 6000)
+    monkeypatch.setattr(near_dup, "HUBS", 1)
+    got = {r["doc_id"]: r["class_id"] for r in near_dup.label(near_dup.sketches(docs)).collect()}
+    assert got == {**dict.fromkeys(range(150), 0), 999: 999}
+
+
+def test_op6_blocks_of_items_find_the_same(spark, docs, sf_dir, monkeypatch):
+    bench = spark.read.parquet(f"{sf_dir}/benchmark.parquet")
+    one = sorted(map(str, decontamination.find(docs, bench).collect()))
+    monkeypatch.setattr(decontamination, "BLOCK", 2)
+    assert sorted(map(str, decontamination.find(docs, bench).collect())) == one and one
+
+
+def test_op8_rounds_give_the_same(spark, docs, monkeypatch):
+    one = sorted(map(str, exact_dedup.exact_groups(docs).collect()))
+    monkeypatch.setattr(exact_dedup, "MAX_BITS_LOG2", 7)
+    assert sorted(map(str, exact_dedup.exact_groups(docs).collect())) == one
