@@ -20,7 +20,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from modelsweep.llm.common import doc_groups, documents, materialise, small_batches, text_of, utf8
+from modelsweep.llm.common import documents, materialise, small_batches, text_of, utf8
 from modelsweep.llm.tokens import crc, encoder, public_path
 
 CAPACITY = 2048
@@ -44,17 +44,18 @@ def pieces(docs: DataFrame, tokenizer: str) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         code, worker, seen = encoder(tokenizer), TaskContext.get().partitionId(), [0] * (CAPACITY + 1)
         for b in batches:
-            _, at = utf8(b.column("text"))
             got: list[tuple] = []
             ids = b.column("id").to_pylist()
-            for i, j in doc_groups(at):
-                for doc, x in zip(ids[i:j], code.encode(b.column("text").slice(i, j - i).to_pylist()), strict=True):
-                    n, start = len(x) // 4, 0
+            for i, j, tokens, counts in code.groups(*utf8(b.column("text"))):
+                tokens, at = tokens.astype("<u4"), 0
+                for doc, n in zip(ids[i:j], counts.tolist(), strict=True):
+                    start = 0
                     for size in cut(n):
                         k = CAPACITY // size
-                        got.append((doc, start, size, crc(x[4 * start : 4 * (start + size)]), n, k, worker, seen[k]))
+                        got.append((doc, start, size, crc(tokens[at + start : at + start + size]), n, k, worker, seen[k]))
                         seen[k] += 1
                         start += size
+                    at += n
             names = ["doc_id", "start", "length", "ids_crc32", "doc_tokens", "class", "worker", "nth"]
             yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in zip(*got, strict=True)] if got else [pa.array([], pa.int64())] * 8, names=names)
 
