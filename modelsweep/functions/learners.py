@@ -348,6 +348,11 @@ def apply(state: dict, grad: Weights, config: dict) -> None:
             raise ValueError(kind)
 
 
+def meaning(config: dict, y: np.ndarray) -> np.ndarray:
+    """Labels as a configuration means them: with `positive` those of that class against all others."""
+    return y if config.get("positive") is None else (y == float(config["positive"])).astype(float)
+
+
 class Pass:
     """One shard pass over a stream of blocks of rows: restore, train in batches of batch_size, save. Holds less than a batch of rows
     beside the block at hand, so a shard may have any size."""
@@ -365,6 +370,7 @@ class Pass:
     def feed(self, x: np.ndarray, y: np.ndarray) -> None:
         if self.mask:
             x = x[:, self.mask]
+        y = meaning(self.config, y)
         if self.learner is None:
             self.state = self.state or start(self.config, x.shape[1])
             self.learner = build(self.config, x.shape[1])

@@ -86,9 +86,15 @@ def relabel(df: DataFrame, label: str, positive: str) -> DataFrame:
 # --- neighbours ------------------------------------------------------------------------------------------------------------
 
 
+def neighbours(edges: DataFrame, features: DataFrame, how: list[str]) -> DataFrame:
+    """edges (src, dst), features (node, value) -> node and a column for each of mean, sum, max, count over a node's neighbours."""
+    kinds = {"mean": F.avg("value"), "sum": F.sum("value"), "max": F.max("value"), "count": F.count("value")}
+    return edges.join(features, edges["dst"] == features["node"]).groupBy(F.col("src").alias("node")).agg(*[kinds[h].alias(h) for h in how])
+
+
 def neighbour_mean(edges: DataFrame, features: DataFrame) -> DataFrame:
-    """edges (src, dst), features (node, value) -> node, value: the mean over a node's neighbours."""
-    return edges.join(features, edges["dst"] == features["node"]).groupBy(F.col("src").alias("node")).agg(F.avg("value").alias("value"))
+    """neighbours by mean alone: node, value."""
+    return neighbours(edges, features, ["mean"]).withColumnRenamed("mean", "value")
 
 
 def sample_neighbours(edges: DataFrame, most: int) -> DataFrame:
@@ -156,9 +162,31 @@ def top_patches(deltas: DataFrame, k: int) -> DataFrame:
     return deltas.withColumn("rank", F.row_number().over(Window.partitionBy("row_id").orderBy(F.desc("delta"), "patch"))).where(F.col("rank") <= k)
 
 
+def _cells(side: int, patch: int) -> list[list[int]]:
+    return [[(r + dr) * side + c + dc for dr in range(patch) for dc in range(patch)] for r in range(0, side - patch + 1, patch) for c in range(0, side - patch + 1, patch)]
+
+
 def coarse_to_fine(df: DataFrame, w1: np.ndarray, w2: np.ndarray, side: int, coarse: int, fine: int, keep: int) -> DataFrame:
-    """Large patches first; small ones only inside the `keep` best large ones (approximate)."""
-    best = top_patches(occlude(df, w1, w2, side, coarse, True), keep).select("row_id", F.col("patch").alias("outer"))
-    per, ratio = side // fine, coarse // fine
-    small = occlude(df, w1, w2, side, fine, True).withColumn("outer", F.floor(F.floor(F.col("patch") / per) / ratio) * (side // coarse) + F.floor(F.col("patch") % per / ratio))
-    return small.join(best, ["row_id", "outer"], "left_semi").select("row_id", "patch", "delta")
+    """Large patches first; small ones are only masked inside the `keep` best large ones (approximate). row_id, patch, delta."""
+    large, small, per = _cells(side, coarse), _cells(side, fine), side // fine
+    inside = [[p for p, cells in enumerate(small) if set(cells) <= set(own)] for own in large]
+    assert per * per == len(small)
+
+    def run(batches):
+        for b in batches:
+            if not b.num_rows:
+                continue
+            x = np.asarray(b.column("features").flatten(), float).reshape(b.num_rows, -1)
+            z = x @ w1
+            base = np.maximum(z, 0) @ w2
+            fall = lambda rows, own: base[rows] - np.maximum(z[rows] - x[np.ix_(rows, own)] @ w1[own], 0) @ w2
+            every = np.arange(b.num_rows)
+            first = np.stack([fall(every, own) for own in large], 1)
+            best = np.argsort(-first, 1, kind="stable")[:, :keep]
+            ids, out = np.asarray(b.column("row_id")), []
+            for k, patches in enumerate(inside):
+                rows = np.flatnonzero((best == k).any(1))
+                out += [(ids[rows], np.full(len(rows), p, np.int32), fall(rows, small[p])) for p in patches if len(rows)]
+            yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(c)) for c in zip(*out, strict=True)], names=["row_id", "patch", "delta"])
+
+    return df.select(F.col("row_id").cast("long"), "features").mapInArrow(run, "row_id long, patch int, delta double")

@@ -9,26 +9,36 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.functions import udtf
 
-from modelsweep.functions.learners import load, run_pass
+from modelsweep.functions.learners import Pass, load
 from modelsweep.operators import baselines, rotation
 from modelsweep.operators.rotation import RunResult
 
 
 @udtf(returnType="config_id int, w double, b double")
 class TrainSgd:
-    """Trains one linear configuration over the rows of its partition, which arrive in order."""
+    """Trains one linear configuration over the rows of its partition, which arrive in order; holds a thousand of them."""
 
     def __init__(self):
-        self.x, self.y, self.config = [], [], None
+        self.x, self.y, self.config, self.one = [], [], None, None
+
+    def _feed(self):
+        self.one.feed(np.array(self.x)[:, None], np.array(self.y))
+        self.x, self.y = [], []
 
     def eval(self, row):
-        self.config = self.config or json.loads(row["config"])
+        if self.one is None:
+            self.config = json.loads(row["config"])
+            self.one = Pass(None, self.config)
         self.x.append(row["x"])
         self.y.append(row["y"])
+        if len(self.y) == 1000:
+            self._feed()
 
     def terminate(self):
-        if self.config:
-            state = load(run_pass(None, np.array(self.x)[:, None], np.array(self.y), self.config)[0])
+        if self.one:
+            if self.y:
+                self._feed()
+            state = load(self.one.finish()[0])
             yield self.config["config_id"], round(float(state["weights"]["w"][0]), 6), round(float(state["weights"]["b"][0]), 6)
 
 
@@ -47,15 +57,21 @@ def partial(shards: DataFrame, p: int, configs: list[dict], epochs: int) -> RunR
     return rotation.fit_waves(shards.sparkSession.table("training_shards"), p, configs, epochs)
 
 
-def direct_files(shards: DataFrame, p: int, configs: list[dict], epochs: int) -> RunResult:
-    """Tasks read the table's files themselves; Spark only schedules them."""
-    return baselines.remote_read(shards, p, configs, epochs)
+def direct_files(shards: DataFrame, p: int, configs: list[dict], epochs: int, path: str | None = None) -> RunResult:
+    """Tasks read the table's own files and no engine touches a row; Spark only schedules them. path: where the table of shards stands
+    (a folder a shard); it is written first if it does not."""
+    return baselines.remote_read(shards, p, configs, epochs, path=path or rotation.store_shards(shards, "table"))
 
 
 def export(shards: DataFrame, p: int, configs: list[dict], epochs: int) -> RunResult:
     """Write the shards out once, then rotate over the copy."""
+    return export_to(shards, p, configs, epochs)[0]
+
+
+def export_to(shards: DataFrame, p: int, configs: list[dict], epochs: int) -> tuple[RunResult, str]:
+    """export, and where the copy stands."""
     path = rotation.store_shards(shards, "export")
-    return rotation.fit_waves(shards.sparkSession.read.parquet(path), p, configs, epochs)
+    return rotation.fit_waves(shards.sparkSession.read.parquet(path), p, configs, epochs), path
 
 
 def pack_batches(shards: DataFrame, batch: int) -> DataFrame:

@@ -24,7 +24,7 @@ from pyspark import StorageLevel, inheritable_thread_target
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from modelsweep.functions.learners import Pass, build, load
+from modelsweep.functions.learners import Pass, build, load, meaning
 from modelsweep.plans.schedule import cyclic_waves, random_waves
 from modelsweep.sources import files
 from modelsweep.sources.catalog import work_path
@@ -377,6 +377,7 @@ def validate(rows: DataFrame, states: Mapping[int, bytes], configs: list[dict])
                 z, t = (x[own][:, config["mask"]] if config.get("mask") else x[own]), y[own]
                 if not len(t):
                     continue
+                t = meaning(config, t)
                 learner = build(config, z.shape[1])
                 guess = np.asarray(learner.predict(weights, z), float)
                 hits = None if config.get("arch", "linear") in ("linear", "fused") else float(((guess.argmax(1) if guess.ndim == 2 else guess >= 0.5) == t).sum())
@@ -397,6 +398,7 @@ def predictions(rows: DataFrame, payload: bytes, config: dict) -> DataFrame:
             n = b.num_rows
             x = np.asarray(b.column("features").flatten(), float).reshape(n, -1)
             z = x[:, config["mask"]] if config.get("mask") else x
-            yield pa.RecordBatch.from_arrays([b.column("row_id"), b.column("label"), pa.array(np.asarray(build(config, z.shape[1]).predict(load(payload)["weights"], z), float))], names=["row_id", "label", "prediction"])
+            label = pa.array(meaning(config, np.asarray(b.column("label"), float)))
+            yield pa.RecordBatch.from_arrays([b.column("row_id"), label, pa.array(np.asarray(build(config, z.shape[1]).predict(load(payload)["weights"], z), float))], names=["row_id", "label", "prediction"])
 
-    return rows.select(F.col("row_id").cast("long"), "label", "features").where(F.size("features") > 0).mapInArrow(score, "row_id long, label double, prediction double")
+    return rows.select(F.col("row_id").cast("long"), F.col("label").cast("double"), "features").where(F.size("features") > 0).mapInArrow(score, "row_id long, label double, prediction double")

@@ -7,7 +7,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from modelsweep.sources.catalog import materialise
+from modelsweep.plans import memory
+from modelsweep.sources.catalog import bytes_of, drop, work_path
 
 
 def arithmetic_weight(layer: int, i: int, j: int) -> float:
@@ -29,6 +30,24 @@ class Trunk:
         return x
 
 
+class ConvTrunk:
+    """3 x 3 convolutions with ReLU over square images, `filters` maps a layer; the first layer sees one map."""
+
+    def __init__(self, side: int, filters: tuple[int, ...]):
+        self.sides = [side - 2 * k for k in range(len(filters) + 1)]
+        self.maps = (1, *filters)
+        self.sizes = tuple(s * s * m for s, m in zip(self.sides, self.maps, strict=True))
+        self.weights = [np.array([[arithmetic_weight(k, i, j) for j in range(b)] for i in range(9 * a)]) for k, (a, b) in enumerate(zip(self.maps[:-1], self.maps[1:], strict=True), 1)]
+        self.work = [9 * a * b * s * s for a, b, s in zip(self.maps[:-1], self.maps[1:], self.sides[1:], strict=True)]
+
+    def run(self, x: np.ndarray, begin: int, end: int) -> np.ndarray:
+        for k in range(begin, end):
+            image = x.reshape(len(x), self.sides[k], self.sides[k], self.maps[k])
+            patches = np.lib.stride_tricks.sliding_window_view(image, (3, 3), (1, 2)).transpose(0, 1, 2, 4, 5, 3)
+            x = np.maximum(patches.reshape(-1, 9 * self.maps[k]) @ self.weights[k], 0).reshape(len(x), -1)
+        return x
+
+
 def _matrix(b: pa.RecordBatch, column: str) -> np.ndarray:
     return np.asarray(b.column(column).flatten(), float).reshape(b.num_rows, -1)
 
@@ -70,12 +89,24 @@ def plan_all_at_once(df: DataFrame, trunk: Trunk, layers: list[int], train) -> d
         wide.unpersist()
 
 
-def plan_staged(df: DataFrame, trunk: Trunk, layers: list[int], train) -> dict[int, object]:
-    """Each layer from the written view of the layer before; at most two views matter at a time."""
-    out, view, at = {}, df, 0
+def plan_staged(df: DataFrame, trunk: Trunk, layers: list[int], train, budget_gb: float = 4.0) -> dict[int, object]:
+    """Each layer from the written view of the layer before. Only two views exist at a time: the one before goes as soon as the next
+    one is written. A view that memory.choose finds room for in the budget is kept there for its training, by its measured size."""
+    spark, out, view, at, path = df.sparkSession, {}, df, 0, None
     for n in layers:
-        view, at = materialise(segment(view, trunk, at, n), f"layer-{n}"), n
-        out[n] = train(view)
+        new = work_path(spark, f"layer-{n}")
+        segment(view, trunk, at, n).write.parquet(new)
+        if path:
+            drop(spark, path)
+        size = bytes_of(spark, new) / 1e9
+        choice = memory.choose(spark.createDataFrame([(n, size)], "layer int, gb double"), budget_gb).first()
+        view, at, path = spark.read.parquet(new), n, new
+        kept = view.persist(memory.LEVELS[choice["level"]]) if choice["level"] != "disk" else view
+        try:
+            out[n] = train(kept)
+        finally:
+            if kept.is_cached:
+                kept.unpersist()
     return out
 
 
@@ -101,8 +132,29 @@ def pool(column: str, width: int, kind: str = "mean"):
     return F.transform(groups, (lambda g: F.aggregate(g, F.lit(0.0), lambda s, v: s + v) / F.size(g)) if kind == "mean" else F.array_max)
 
 
-def text_features(text, dim: int):
-    """Hashed word counts: array<double> of length dim."""
+def text_slots(text, dim: int, ngrams: int = 1):
+    """The slots of a text's words, and with ngrams over 1 of its runs of up to so many words: array<long>."""
     words = F.filter(F.split(F.lower(text), "[^a-z0-9]+"), lambda w: w != "")
-    hashed = F.transform(words, lambda w: F.pmod(F.conv(F.substring(F.md5(w), 1, 8), 16, 10).cast("long"), F.lit(dim)))
-    return F.transform(F.sequence(F.lit(0), F.lit(dim - 1)), lambda i: F.size(F.filter(hashed, lambda h: h == i)).cast("double"))
+
+    def runs(n: int):
+        found = F.transform(F.sequence(F.lit(1), F.greatest(F.size(words) - n + 1, F.lit(1))), lambda i: F.array_join(F.slice(words, i, n), " "))
+        return F.when(F.size(words) >= n, found).otherwise(F.array().cast("array<string>"))
+
+    every = F.concat(words, *[runs(n) for n in range(2, ngrams + 1)]) if ngrams > 1 else words
+    return F.transform(every, lambda w: F.pmod(F.conv(F.substring(F.md5(w), 1, 8), 16, 10).cast("long"), F.lit(dim)))
+
+
+def text_features(df: DataFrame, text: str, dim: int, ngrams: int = 1, out: str = "features") -> DataFrame:
+    """df with hashed counts of its texts' words (and runs of words): array<double> of length dim. A word is touched once."""
+    schema = df.schema
+    slotted = df.withColumn("_slots", F.coalesce(text_slots(F.col(text), dim, ngrams), F.array().cast("array<long>")))
+
+    def count(batches):
+        for b in batches:
+            slots = b.column("_slots")
+            row = np.repeat(np.arange(b.num_rows), np.asarray(slots.value_lengths()))
+            counts = np.bincount(row * dim + np.asarray(slots.flatten()), minlength=b.num_rows * dim).astype(float)
+            own = pa.FixedSizeListArray.from_arrays(pa.array(counts), dim).cast(pa.list_(pa.float64()))
+            yield pa.RecordBatch.from_arrays([*(b.column(f.name) for f in schema), own], names=[*schema.names, out])
+
+    return slotted.mapInArrow(count, ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in schema) + f", `{out}` array<double>")

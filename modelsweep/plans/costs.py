@@ -28,11 +28,8 @@ def predict(settings: DataFrame) -> DataFrame:
 
 
 def observed_bytes(log: DataFrame) -> DataFrame:
-    """What states really moved: one payload a pass whose shard differs from the one before it."""
-    from modelsweep.meta import lineage
-
-    moved = F.when(F.col("from_shard").isNull() | (F.col("from_shard") != F.col("shard")), F.col("bytes")).otherwise(0)
-    return lineage(log).agg(F.sum(moved).alias("bytes"), F.count(F.lit(1)).alias("passes"))
+    """What a run's passes really read and wrote (their log counts it), and how many there were."""
+    return log.agg(F.sum("bytes").alias("bytes"), F.count(F.lit(1)).alias("passes"))
 
 
 def frontier(t: DataFrame, key: str, costs: list[str]) -> DataFrame:

@@ -20,5 +20,5 @@ def query(name: str, sql: str | None = None):
     return add
 
 
-for _module in ("training", "scheduling", "searching", "costing", "transferring", "analysing", "relational", "streams", "more", "experiments", "grid"):
+for _module in ("training", "scheduling", "searching", "costing", "transferring", "analysing", "relational", "streams", "more", "experiments", "grid", "surface"):
     importlib.import_module(f"modelsweep.workloads.{_module}")

@@ -54,6 +54,18 @@ def bytes_of(spark: SparkSession, path: str) -> int:
     return at.getFileSystem(spark._jsc.hadoopConfiguration()).getContentSummary(at).getLength()
 
 
+def drop(spark: SparkSession, path: str) -> None:
+    """Delete a written table."""
+    at = spark._jvm.org.apache.hadoop.fs.Path(path)
+    at.getFileSystem(spark._jsc.hadoopConfiguration()).delete(at, True)
+
+
+def bucketed(df: DataFrame, name: str, key: str, buckets: int) -> DataFrame:
+    """df as a table of the catalog, bucketed and sorted by a key: joins of such tables on it need no exchange."""
+    df.write.mode("overwrite").bucketBy(buckets, key).sortBy(key).saveAsTable(name)
+    return df.sparkSession.table(name)
+
+
 def materialise(df: DataFrame, name: str, by: str | None = None) -> DataFrame:
     """Write df in the shared folder and read it again; by: a partition column."""
     path = work_path(df.sparkSession, name)

@@ -44,18 +44,53 @@ def enrich(stream: DataFrame, static: DataFrame, key: str, out: str, checkpoint:
     return _start(stream.drop("at").join(static, key, "left"), out, checkpoint)
 
 
+def join_streams(left: DataFrame, right: DataFrame, delay: str, within: str, out: str, checkpoint: str) -> StreamingQuery:
+    """Rows of two streams (user_id, at and an id each) of one user, the right one at most `within` after the left one. Watermarks
+    on both sides let the state go."""
+    a = left.withWatermark("at", delay).select("user_id", F.col("at").alias("left_at"), F.col("event_id").alias("left_id")).alias("a")
+    b = right.withWatermark("at", delay).select("user_id", F.col("at").alias("right_at"), F.col("event_id").alias("right_id")).alias("b")
+    met = a.join(b, F.expr(f"a.user_id = b.user_id AND right_at >= left_at AND right_at <= left_at + INTERVAL {within}"))
+    return _start(met.select(F.col("a.user_id").alias("user_id"), "left_id", "right_id"), out, checkpoint)
+
+
+def sgd_by_key(stream: DataFrame, keys: int, lr: float, out: str, checkpoint: str) -> StreamingQuery:
+    """A line a key (user_id mod keys), one step a row in the order of time and id; after each micro-batch the state of the keys that
+    had rows: key, steps, w, b. State: three numbers a key."""
+    import pandas as pd
+
+    def step(key, batches, state):
+        w, b, n = state.get if state.exists else (0.0, 0.0, 0)
+        rows = pd.concat(list(batches)).sort_values(["at", "event_id"])
+        for x in (rows["value"] / 100).tolist():
+            e = w * x + b - (2 * x + 0.5)
+            w, b, n = w - lr * e * x, b - lr * e, n + 1
+        state.update((w, b, n))
+        yield pd.DataFrame({"key": [key[0]], "steps": [n], "w": [w], "b": [b]})
+
+    keyed = stream.select((F.col("user_id") % keys).alias("key"), "at", "event_id", "value")
+    return _start(keyed.groupBy("key").applyInPandasWithState(step, "key long, steps long, w double, b double", "w double, b double, n long", "append", "NoTimeout"), out, checkpoint)
+
+
 def retrain(stream: DataFrame, config: dict, checkpoint: str, on_state) -> StreamingQuery:
-    """Every micro-batch is one more shard: the model passes over it once. on_state(batch, payload) gets each new state."""
-    held: dict[str, bytes | None] = {"payload": None}
+    """Every micro-batch is one more shard: the model passes over it once. on_state(batch, payload) gets each new state.
+
+    States stand beside the stream's checkpoint, named by batch: a stream that starts again goes on from the state before its batch,
+    and a batch that runs twice gives the same state twice."""
+    from modelsweep.sources import files
 
     def one(batch: DataFrame, number: int) -> None:
         from modelsweep.operators.rotation import fit_waves
         from modelsweep.operators.shards import assign
 
+        try:
+            before = files.get(f"{checkpoint}/models/batch-{number - 1:09d}.bin")
+        except OSError:
+            before = None
         rows = batch.select(F.col("event_id").alias("row_id"), F.array(F.col("value") / 100).alias("features"), (2 * F.col("value") / 100 + 0.5).alias("label"))
-        start = {int(config["config_id"]): held["payload"]} if held["payload"] else None
-        held["payload"] = fit_waves(assign(rows, 1), 1, [config], 1, start=start).states[int(config["config_id"])]
-        on_state(number, held["payload"])
+        c = int(config["config_id"])
+        payload = fit_waves(assign(rows, 1), 1, [config], 1, start={c: before} if before else None).states[c]
+        files.put(f"{checkpoint}/models/batch-{number:09d}.bin", payload)
+        on_state(number, payload)
 
     return stream.writeStream.foreachBatch(one).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
 

@@ -83,6 +83,11 @@ def n01(spark, sf_dir):
     return A.neighbour_mean(*_graph(spark, sf_dir)).withColumn("value", F.round("value", 8))
 
 
+@query("n01_neighbour_aggregates", f"WITH {_EDGES} SELECT src AS node, round(avg(s_acctbal), 6) AS mean, round(sum(s_acctbal), 6) AS sum, max(s_acctbal) AS max, count(*) AS count FROM edges JOIN supplier ON dst = s_suppkey GROUP BY src")
+def n01a(spark, sf_dir):
+    return A.neighbours(*_graph(spark, sf_dir), ["mean", "sum", "max", "count"]).withColumns({c: F.round(c, 6) for c in ("mean", "sum")})
+
+
 @query("n02_two_hops_staged", f"WITH {_EDGES} SELECT dst AS node, round(avg(value), 8) AS value FROM edges JOIN h1 ON src = node GROUP BY dst")
 def n02(spark, sf_dir):
     edges, features = _graph(spark, sf_dir)
@@ -152,10 +157,24 @@ def x03(spark, sf_dir):
     return A.occlude_text(t, weight, 4)
 
 
-@query("x05_coarse_to_fine", "SELECT count(*) * 4::bigint AS kept FROM embeddings")
+_FINE = _OCC.replace("(i // 32) * 2 + (i % 8) // 4 AS patch", "(i // 16) * 4 + (i % 8) // 2 AS patch").replace(", 5) + 0.0 AS delta", ", 9) AS delta")
+_BEST = f"""WITH c AS ({_OCC.replace(", 5) + 0.0 AS delta", ", 9) AS delta")} SELECT * FROM d), f AS ({_FINE} SELECT *, (patch // 8) * 2 + (patch % 4) // 2 AS outer_patch FROM d),
+best AS (SELECT row_id, patch AS outer_patch FROM c QUALIFY row_number() OVER (PARTITION BY row_id ORDER BY delta DESC, patch) = 1)"""
+
+
+@query("x05_coarse_to_fine", _BEST + " SELECT row_id, patch, round(delta, 5) + 0.0 AS delta FROM f JOIN best USING (row_id, outer_patch)")
 def x05(spark, sf_dir):
-    """Small patches of the one best large patch of each image."""
-    return A.coarse_to_fine(catalog.embeddings_sign(spark, sf_dir), W1, W2, 8, 4, 2, 1).agg(F.count(F.lit(1)).alias("kept"))
+    """Small patches of the one best large patch of each image; no other small patch is masked."""
+    return A.coarse_to_fine(catalog.embeddings_sign(spark, sf_dir), W1, W2, 8, 4, 2, 1).withColumn("delta", F.round("delta", 5) + 0.0)
+
+
+@query("x05_recall", _BEST + ", top AS (SELECT row_id, patch, outer_patch FROM f QUALIFY row_number() OVER (PARTITION BY row_id ORDER BY delta DESC, patch) = 1) SELECT round(avg((top.outer_patch = best.outer_patch)::int), 4) AS recall FROM top JOIN best USING (row_id)")
+def x05r(spark, sf_dir):
+    """In what share of images the best small patch of all lies in the best large one."""
+    rows = catalog.embeddings_sign(spark, sf_dir)
+    every = A.top_patches(A.occlude(rows, W1, W2, 8, 2, True).withColumn("delta", F.round("delta", 9)), 1).select("row_id", "patch")
+    found = A.coarse_to_fine(rows, W1, W2, 8, 4, 2, 1).select("row_id", "patch", F.lit(1).alias("hit"))
+    return every.join(found, ["row_id", "patch"], "left").agg(F.round(F.avg(F.coalesce("hit", F.lit(0))), 4).alias("recall"))
 
 
 @query("bl11_forest_baseline")

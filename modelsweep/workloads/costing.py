@@ -57,15 +57,40 @@ def m09(spark, sf_dir):
     return shards.assign(catalog.embeddings_sign(spark, sf_dir), 8).groupBy("shard").agg(F.ceil(F.count(F.lit(1)) / 32).alias("batches"))
 
 
-@query("m03_observed_bytes", "SELECT 32::bigint AS passes, true AS as_predicted")
+@query("m02_throughput", COST_SQL + "SELECT k::int AS k, strategy, round(k * e / makespan, 6) AS configs_per_pass_time FROM c")
+def m02(spark, sf_dir):
+    return costs.predict(settings(spark)).select("k", "strategy", F.round("throughput", 6).alias("configs_per_pass_time"))
+
+
+@query("m03_observed_bytes", "SELECT 32::bigint AS passes, 60.0::double AS payloads_moved")
 def m03o(spark, sf_dir):
-    """Bytes of states that changed shard in a run of four configurations on four shards, two epochs: k p m E at most, by each pass's move."""
+    """Bytes that the passes of four configurations on four shards, two epochs, read from and wrote to the shared folder, in payloads: one
+    written a pass, one read a pass but the first of each configuration."""
     from modelsweep.operators import rotation
     from modelsweep.workloads.training import CONFIGS, EPOCHS, P, line
 
-    log = rotation.fit_waves(line(spark, sf_dir), P, CONFIGS, EPOCHS).log_frame(spark)
-    most = log.agg(F.max("bytes").alias("m"))
-    return costs.observed_bytes(log).crossJoin(most).select("passes", (F.col("bytes") <= F.col("m") * P * len(CONFIGS) * EPOCHS).alias("as_predicted"))
+    run = rotation.fit_waves(line(spark, sf_dir), P, CONFIGS, EPOCHS)
+    size = len(run.states[0])
+    return costs.observed_bytes(run.log_frame(spark)).select("passes", (F.col("bytes") / F.lit(size)).alias("payloads_moved"))
+
+
+@query("w_comm_measured")
+def w_comm_measured(spark, sf_dir):
+    """Bytes that strategies moved for two configurations over four shards of one table, one epoch, as counted where they were sent,
+    read or written; and how many times rotation's they are, beside the closed form's factor."""
+    from modelsweep.operators import baselines, rotation
+    from modelsweep.sources import catalog
+    from modelsweep.workloads.training import CONFIGS, line
+
+    path = rotation.store_shards(line(spark, sf_dir))
+    data, out, steps = catalog.bytes_of(spark, path), {}, 0
+    for name, how in (("rotation", rotation.fit_waves), ("epoch averaging", baselines.epoch_average), ("step sync central", baselines.step_sync), ("step sync ring", baselines.step_sync_ring)):
+        run = how(spark.read.parquet(path), 4, CONFIGS[:2], 1)
+        out[name] = sum(r[6] for r in run.log)
+        steps = max(steps, 1 + max(r[2] for r in run.log))
+    out |= {"task parallel remote": data * 2, "task parallel replicated": data * 4}
+    closed = {"rotation": 1.0, "epoch averaging": 2.0, "step sync central": 2.0 * steps, "step sync ring": 1.5 * steps}
+    return spark.createDataFrame([(n, v, v / out["rotation"], closed.get(n)) for n, v in out.items()], "strategy string, bytes long, times_rotation double, closed_form double")
 
 
 @query("w_comm_per_step_ratio", "SELECT k::int AS k, 2.0 * ceil(n / (p * b)) AS ratio FROM (VALUES (16, 8, 8000000, 200), (4, 8, 800000, 100)) t(k, p, n, b)")

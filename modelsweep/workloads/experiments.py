@@ -17,7 +17,7 @@ from modelsweep.registry import query
 from modelsweep.search import procedures as P
 from modelsweep.sources import catalog
 from modelsweep.workloads.analysing import W1, W2, star
-from modelsweep.workloads.training import CONFIGS, EPOCHS, line
+from modelsweep.workloads.training import CONFIGS, EPOCHS, flat, line, sgd_sql
 from modelsweep.workloads.transferring import LAYERS, TRUNK
 
 
@@ -72,26 +72,53 @@ def w_ft(spark, sf_dir):
     return spark.createDataFrame(rows, "layers int, ratio double").withColumn("ratio", F.round("ratio", 6))
 
 
-@query("w_text_stitched", "SELECT count(*) AS n, 2 * 16 AS width FROM documents")
+_WORDS = " UNION ALL ".join(f"SELECT '{t}' AS source, {k} AS id, unnest(list_filter(string_split_regex(lower(text), '[^a-z0-9]+'), lambda x: x <> '')) AS w FROM {t}" for t, k in (("documents", "doc_id"), ("conversations", "conv_id * 100 + turn"), ("benchmark", "item_id")))
+
+
+@query("w_text_stitched", f"""WITH w AS ({_WORDS}), f0 AS (SELECT source, id, i, count(*) FILTER (('0x'||substr(md5(w),1,8))::bigint % 16 = i)::double AS v FROM w, range(16) t(i) GROUP BY ALL),
+f1 AS (SELECT source, id, j AS i, greatest(sum(v * (((31 * i + 17 * j + 7) % 13 - 6) / 32.0)), 0) AS v FROM f0, range(12) t(j) GROUP BY ALL),
+f2 AS (SELECT source, id, j AS i, greatest(sum(v * (((31 * i + 17 * j + 14) % 13 - 6) / 32.0)), 0) AS v FROM f1, range(8) t(j) GROUP BY ALL)
+SELECT source, id, 36 AS width, round(sum(v), 3) AS total FROM (FROM f0 UNION ALL FROM f1 UNION ALL FROM f2) GROUP BY ALL""")
 def w_text(spark, sf_dir):
-    """Hashed words of every document and what a trunk layer makes of them, stitched."""
-    d = catalog.table(spark, sf_dir, "documents").select(F.col("doc_id").alias("row_id"), F.lit(0.0).alias("label"), T.text_features(F.col("text"), 16).alias("features"))
-    d = catalog.materialise(d, "text")
-    layer = T.segment(d, T.Trunk(16, (16,)), 0, 1).select("row_id", F.col("features").alias("above"))
-    both = d.join(layer, "row_id").select(F.size(T.stitch(["features", "above"], "concat")).alias("width"))
-    return both.groupBy("width").agg(F.count(F.lit(1)).alias("n")).select("n", "width")
+    """Hashed words of three tables and what two trunk layers make of them, stitched: width and sum of every text's features."""
+    ident = {"documents": F.col("doc_id"), "conversations": F.col("conv_id") * 100 + F.col("turn"), "benchmark": F.col("item_id")}
+    trunk, out = T.Trunk(16, (12, 8)), None
+    for source, key in ident.items():
+        d = catalog.table(spark, sf_dir, source).select(key.cast("long").alias("row_id"), F.lit(0.0).alias("label"), "text")
+        base = catalog.materialise(T.text_features(d, "text", 16).where(F.size(T.text_slots(F.col("text"), 16)) > 0).select("row_id", "label", "features"), "text")
+        one = catalog.materialise(T.segment(base, trunk, 0, 1), "layer-1")
+        two = T.segment(one, trunk, 1, 2)
+        met = base.select("row_id", F.col("features").alias("f0")).join(one.select("row_id", F.col("features").alias("f1")), "row_id").join(two.select("row_id", F.col("features").alias("f2")), "row_id")
+        stitched = T.stitch(["f0", "f1", "f2"], "concat")
+        part = met.select(F.lit(source).alias("source"), F.col("row_id").alias("id"), F.size(stitched).alias("width"), F.round(F.aggregate(stitched, F.lit(0.0), lambda s, v: s + v), 3).alias("total"))
+        out = part if out is None else out.unionByName(part)
+    return out
+
 
+_MANY = [0.005 * (i + 1) for i in range(32)]
 
-@query("w_batch_fused_equals_separate", "SELECT 8::bigint AS models, true AS equal")
+
+@query("w_batch_fused_32", sgd_sql(order="h.h", epochs=1, rates=_MANY))
 def w_batch(spark, sf_dir):
-    """Eight small models in one tensor against the same models one by one."""
+    """32 small models in one tensor, from one scan."""
+    return flat(spark, hybrids.fused(line(spark, sf_dir), 4, [{"config_id": i, "arch": "linear", "lr": lr, "batch_size": 100} for i, lr in enumerate(_MANY)], 1))
+
+
+@query("w_batch_measured")
+def w_batch_measured(spark, sf_dir):
+    """Seconds of 32 models by rotation one by one and in one tensor, and the largest difference of their weights."""
     from modelsweep.functions.learners import load
 
-    configs = [{"config_id": i, "arch": "linear", "lr": 0.01 * (i + 1), "batch_size": 100} for i in range(8)]
-    one = line(spark, sf_dir, 1)
-    fused, apart = hybrids.fused(one, 1, configs, 1), baselines.sequential(one, 1, configs, 1).states
-    same = all(np.allclose(load(fused[c])["weights"]["w"], load(apart[c])["weights"]["w"], atol=1e-9) for c in apart)
-    return spark.createDataFrame([(len(fused), same)], "models long, equal boolean")
+    configs = [{"config_id": i, "arch": "linear", "lr": lr, "batch_size": 100} for i, lr in enumerate(_MANY)]
+    rows, out = line(spark, sf_dir, 1), []
+    began = time.perf_counter()
+    fused = hybrids.fused(rows, 1, configs, 1)
+    middle = time.perf_counter()
+    apart = rotation.fit(rows, 1, configs, 1).states
+    last = time.perf_counter()
+    gap = max(float(np.abs(load(fused[c])["weights"]["w"] - load(apart[c])["weights"]["w"]).max()) for c in apart)
+    out = [("fused", middle - began, gap), ("one by one", last - middle, gap)]
+    return spark.createDataFrame(out, "how string, seconds double, largest_difference double")
 
 
 @query("w_group_shared_equals_independent", "SELECT 0::bigint AS differences")
@@ -138,14 +165,19 @@ def w_cloud(spark, sf_dir):
 @query("w_place_measured")
 def w_place(spark, sf_dir):
     """The placements timed on one table, their bytes written, and the frontier over both and governance."""
-    rows, n = line(spark, sf_dir).cache(), 0
-    n = rows.count()
-    timed = []
-    for mode, run, written, copies, governed in (("inside", lambda: placement.inside(spark, rows, CONFIGS).collect(), 0, 1, 3), ("partial", lambda: placement.partial(rows, 4, CONFIGS, 1), 0, 1, 2), ("direct files", lambda: placement.direct_files(rows, 4, CONFIGS, 1), 16 * n, 1, 1), ("export", lambda: placement.export(rows, 4, CONFIGS, 1), 16 * n, 2, 0)):
+    path = rotation.store_shards(line(spark, sf_dir), "table")
+    rows, timed = spark.read.parquet(path), []
+    modes = (
+        ("inside", lambda: placement.inside(spark, rows, CONFIGS).collect(), 1, 3),
+        ("partial", lambda: placement.partial(rows, 4, CONFIGS, 1), 1, 2),
+        ("direct files", lambda: placement.direct_files(rows, 4, CONFIGS, 1, path), 1, 1),
+        ("export", lambda: placement.export_to(rows, 4, CONFIGS, 1), 2, 0),
+    )
+    for mode, run, copies, governed in modes:
         began = time.perf_counter()
-        run()
-        timed.append((mode, 1e3 * (time.perf_counter() - began), written, copies, governed))
-    rows.unpersist()
+        got = run()
+        took = 1e3 * (time.perf_counter() - began)
+        timed.append((mode, took, catalog.bytes_of(spark, got[1]) if mode == "export" else 0, copies, governed))
     return placement.compare(spark, timed)
 
 

@@ -72,9 +72,12 @@ def ab2(spark, sf_dir):
 
 @query("d09_finetune_above_layer")
 def d09(spark, sf_dir):
-    """The trunk below layer 1 is frozen and materialised; what is above trains by rotation."""
-    view = T.segment(catalog.embeddings_sign(spark, sf_dir), T.Trunk(64, (16, 8)), 0, 1)
-    got = rotation.fit_waves(shards.assign(catalog.materialise(view, "frozen"), 2), 2, [{"config_id": 0, "arch": "mlp8", "lr": 0.1, "batch_size": 16}], 2)
+    """The trunk below layer 1 is frozen and materialised; what is above starts from the trunk's own weights and trains by rotation."""
+    trunk, c = T.Trunk(64, (16, 8)), {"config_id": 0, "arch": "mlp8", "lr": 0.1, "batch_size": 16}
+    view = T.segment(catalog.embeddings_sign(spark, sf_dir), trunk, 0, 1)
+    state = L.start(c, 16)
+    state["weights"]["w0"] = trunk.weights[1].copy()
+    got = rotation.fit(shards.assign(catalog.materialise(view, "frozen"), 2), 2, [c], 2, start={0: L.dump(state)})
     return spark.createDataFrame(got.metrics, "config_id int, epoch int, loss double").withColumn("loss", F.round("loss", 4))
 
 
@@ -85,15 +88,22 @@ def d11(spark, sf_dir):
     return got[-1][0].agg(F.lit(len(got)).cast("long").alias("asked"), F.lit(sum(b for _, b in got)).cast("long").alias("built"), F.count(F.lit(1)).alias("rows"))
 
 
-@query("h4_layer_split", "SELECT true AS same_gradient, 640::bigint AS floats_across")
+@query("h4_layer_split", "SELECT count(*) AS rows, 2 * 16 * count(*)::bigint AS floats_across, 0.0::double AS largest_difference FROM embeddings")
 def h4(spark, sf_dir):
+    """Every row's gradient by two stages that hold a network's lower and upper layers, and by the whole network; floats that cross."""
+    import pyarrow as pa
+
     c = {"config_id": 0, "arch": "mlp16x4", "lr": 0.1, "batch_size": 20}
-    x, y = np.linspace(-1, 1, 20 * 6).reshape(20, 6), np.arange(20) % 2.0
-    w = L.build(c, 6).init(1)
-    low, high = hybrids.layer_split(w, 1)
-    g, crossing = hybrids.split_gradient(c, w, 1, x, y)
-    whole = L.build(c, 6).gradient({**low, **high}, x, y)
-    return spark.createDataFrame([(all(np.allclose(g[k], whole[k], atol=1e-12) for k in whole), crossing)], "same_gradient boolean, floats_across long")
+
+    def compare(batches):
+        for _, x, y in rotation.blocks(batches):
+            w = L.build(c, x.shape[1]).init(1)
+            g, crossing = hybrids.split_gradient(c, w, 1, x, y)
+            whole = L.build(c, x.shape[1]).gradient(w, x, y)
+            yield pa.RecordBatch.from_pydict({"n": [len(y)], "floats": [crossing], "gap": [max(float(np.abs(g[k] - whole[k]).max()) for k in whole)]})
+
+    parts = catalog.embeddings_sign(spark, sf_dir).select("features", "label").mapInArrow(compare, "n long, floats long, gap double")
+    return parts.agg(F.sum("n").alias("rows"), F.sum("floats").alias("floats_across"), F.round(F.max("gap"), 9).alias("largest_difference"))
 
 
 @query("w_hyb_utilisation", "SELECT k::int AS k, round(least(k, 8) / 8.0, 4)::double AS rotation, round(k * (8 // k) / 8.0, 4)::double AS teams FROM (VALUES (1), (2), (3), (5), (8)) t(k)")
@@ -103,62 +113,122 @@ def w_hyb(spark, sf_dir):
     return spark.createDataFrame(rows, "k int, rotation double, teams double").withColumns({c: F.round(c, 4) for c in ("rotation", "teams")})
 
 
-@query("w_sched_ratios", "SELECT k::int AS k, p::int AS p, true AS random_within_2x FROM (VALUES (8, 4), (32, 8), (100, 8), (200, 16)) t(k, p)")
+_SIZES = ((8, 4), (32, 8), (100, 8), (200, 16))
+
+
+def _bound_sql(k: int, p: int) -> str:
+    t = f"SELECT c, s, 1 + 3 * ('0x'||substr(md5('1:'||c||':'||s),1,8))::bigint / 4294967296.0 AS t FROM range({k}) a(c), range({p}) b(s)"
+    return f"SELECT {k}::int AS k, {p}::int AS p, round(greatest((SELECT max(x) FROM (SELECT sum(t) AS x FROM ({t}) GROUP BY c)), (SELECT max(x) FROM (SELECT sum(t) AS x FROM ({t}) GROUP BY s))), 5) AS bound, true AS random_within_2x"
+
+
+@query("w_sched_ratios", " UNION ALL ".join(_bound_sql(k, p) for k, p in _SIZES))
 def w_sched(spark, sf_dir):
-    """Random placement for up to hundreds of configurations: never over twice the bound."""
+    """Random placement for up to hundreds of configurations: the bound, and whether the makespan is within twice of it."""
     rows = []
-    for k, p in ((8, 4), (32, 8), (100, 8), (200, 16)):
+    for k, p in _SIZES:
         t = S.times(k, p, 1)
-        rows.append((k, p, S.makespan(S.random_dense(t, 1)) <= 2 * S.lower_bound(t)))
-    return spark.createDataFrame(rows, "k int, p int, random_within_2x boolean")
+        rows.append((k, p, round(S.lower_bound(t), 5), S.makespan(S.random_dense(t, 1)) <= 2 * S.lower_bound(t)))
+    return spark.createDataFrame(rows, "k int, p int, bound double, random_within_2x boolean")
+
+
+@query("w_sched_measured")
+def w_sched_measured(spark, sf_dir):
+    """Makespans over the bound by random, longest-first and cyclic placement, and for small instances over the optimum."""
+    rows = []
+    for k, p in ((3, 3), (4, 3), *_SIZES):
+        t = S.times(k, p, 1)
+        best = S.exact(t) if k * p <= 12 else None
+        for name, passes in (("random", S.random_dense(t, 1)), ("longest first", S.longest_first(t)), ("cyclic", S.cyclic(t))):
+            span = S.makespan(passes)
+            rows.append((k, p, name, round(span / S.lower_bound(t), 4), round(span / best, 4) if best else None))
+    return spark.createDataFrame(rows, "k int, p int, schedule string, over_bound double, over_optimum double")
 
 
 def _activity(spark, sf_dir, days: int):
-    """User windows with sums and counts by event type; label: the error sum is the largest."""
+    """User windows with sums and counts by event type; label: the number of the type with the largest sum."""
     e = catalog.table(spark, sf_dir, "events")
     kinds = sorted(r[0] for r in e.select("event_type").distinct().collect())
     w = F.floor(F.unix_timestamp(F.col("ts").cast("timestamp")) / (days * 86400))
     t = e.groupBy("user_id", w.alias("w")).agg(*[F.sum(F.when(F.col("event_type") == k, F.col("value")).otherwise(0.0)).alias(f"s{i}") for i, k in enumerate(kinds)], *[F.sum((F.col("event_type") == k).cast("double")).alias(f"n{i}") for i, k in enumerate(kinds)])
-    top = F.greatest(*[F.col(f"s{i}") for i in range(len(kinds))])
-    label = (F.col(f"s{kinds.index('error') if 'error' in kinds else 0}") == top).cast("double")
-    return t.select((F.col("user_id") * 100000 + F.col("w")).alias("row_id"), F.array(*[F.col(f"s{i}") / 500 for i in range(len(kinds))], *[F.col(f"n{i}") / 5 for i in range(len(kinds))]).alias("features"), label.alias("label"), "user_id")
+    sums = F.array(*[F.col(f"s{i}") for i in range(len(kinds))])
+    label = (F.array_position(sums, F.array_max(sums)) - 1).cast("double")
+    rows = t.select((F.col("user_id") * 100000 + F.col("w")).alias("row_id"), F.array(*[F.col(f"s{i}") / 500 for i in range(len(kinds))], *[F.col(f"n{i}") / 5 for i in range(len(kinds))]).alias("features"), label.alias("label"), "user_id")
+    return catalog.materialise(rows, "activity"), kinds
+
+
+def _forest(rows, positive: int):
+    """Accuracy of a forest on hand-built features, one class against all others, on the users held out."""
+    from pyspark.ml.classification import RandomForestClassifier
+    from pyspark.ml.functions import array_to_vector
+
+    table = rows.select(array_to_vector("features").alias("v"), (F.col("label") == positive).cast("double").alias("y"), "is_valid")
+    model = RandomForestClassifier(featuresCol="v", labelCol="y", numTrees=20, maxDepth=6, seed=1).fit(table.where("NOT is_valid"))
+    return model.transform(table.where("is_valid")).agg(F.avg((F.col("y") == F.col("prediction")).cast("double"))).first()[0]
+
+
+def _case(spark, sf_dir, days: int, epochs: int = 4):
+    """Label semantics (each type against all others) x architectures x rates as one workload over one window length: the split rows,
+    the types, and (type, config_id, validation accuracy) of every model."""
+    rows, kinds = _activity(spark, sf_dir, days)
+    rows = shards.split(rows, key="user_id")
+    grid = [(k, a, lr) for k in range(len(kinds)) for a in ("logistic", "mlp16", "mlp16x8") for lr in (0.003, 0.03)]
+    configs = [{"config_id": i, "arch": a, "lr": lr, "batch_size": 32, "optimizer": "adam", "positive": k} for i, (k, a, lr) in enumerate(grid)]
+    got = rotation.fit_waves(shards.assign(rows.where("NOT is_valid"), 2), 2, configs, epochs)
+    table = rotation.validate(rows.where("is_valid"), got.states, configs).collect()
+    return rows, kinds, [(configs[r["config_id"]]["positive"], r["config_id"], r["accuracy"]) for r in table]
 
 
 @query("w_case_activity_windows")
 def w_case(spark, sf_dir):
-    """Prediction windows of one and three days, four models each: validation loss on users never trained on."""
-    configs = [{"config_id": i, "arch": a, "lr": lr, "batch_size": 32, "optimizer": "adam"} for i, (a, lr) in enumerate((a, lr) for a in ("logistic", "mlp16") for lr in (0.01, 0.05))]
-    out = None
+    """Windows of one and three days, each type against all others, six models each: the range of validation accuracies on users never
+    trained on."""
+    out = []
     for days in (1, 3):
-        rows = shards.split(_activity(spark, sf_dir, days), key="user_id")
-        got = rotation.fit_waves(shards.assign(rows.where("NOT is_valid"), 4), 4, configs, 2)
-        part = rotation.validate(rows.where("is_valid"), got.states, configs).select(F.lit(days).alias("days"), "config_id", "rows", F.round("loss", 4).alias("loss"))
-        out = part if out is None else out.unionByName(part)
-    return out
+        _, kinds, found = _case(spark, sf_dir, days, 3)
+        for k, name in enumerate(kinds):
+            own = [a for p, _, a in found if p == k]
+            out.append((days, name, len(own), round(min(own), 4), round(max(own), 4)))
+    return spark.createDataFrame(out, "days int, positive string, models int, least_accuracy double, best_accuracy double")
+
+
+@query("m14_lift_over_forest")
+def m14(spark, sf_dir):
+    """For each type against all others: the best of the rotated models, a forest on the same rows and labels, and the difference."""
+    rows, kinds, found = _case(spark, sf_dir, 3)
+    out = []
+    for k, name in enumerate(kinds):
+        best, forest = max(a for p, _, a in found if p == k), _forest(rows, k)
+        out.append((name, round(best, 4), round(forest, 4), round(best - forest, 4)))
+    return spark.createDataFrame(out, "positive string, best_accuracy double, forest_accuracy double, lift double")
+
+
+def _auc(rows, config: dict, p: int, epochs: int, key: str):
+    rows = catalog.materialise(shards.split(rows, key=key), "application")
+    got = rotation.fit(shards.assign(rows.where("NOT is_valid"), p), p, [config], epochs)
+    return evaluate.auc(rotation.predictions(rows.where("is_valid"), got.states[0], config)).select(F.round("auc", 4).alias("auc"))
 
 
 @query("w_apps_toxic_text")
 def w_apps(spark, sf_dir):
-    """Hashed words of labelled documents, logistic models by rotation: AUC on held-out texts."""
+    """Hashed words of labelled documents, a logistic model by rotation: AUC on held-out texts."""
     docs = catalog.table(spark, sf_dir, "documents").join(catalog.table(spark, sf_dir, "labels"), "doc_id")
-    rows = docs.select(F.col("doc_id").alias("row_id"), T.text_features(F.substring("text", 1, 1 << 30), 128).alias("counts"), F.col("toxic").cast("double").alias("label"), F.md5("text").alias("text_key"))
+    rows = T.text_features(docs.select(F.col("doc_id").alias("row_id"), "text", F.col("toxic").cast("double").alias("label"), F.md5("text").alias("text_key")), "text", 128, out="counts")
     total = F.aggregate("counts", F.lit(0.0), lambda s, v: s + v) + 1
-    rows = catalog.materialise(shards.split(rows.withColumn("features", F.transform("counts", lambda v: v * 10 / total)).drop("counts"), key="text_key"), "toxic")
-    c = [{"config_id": 0, "arch": "logistic", "lr": 0.05, "batch_size": 16, "optimizer": "adam"}]
-    got = rotation.fit_waves(shards.assign(rows.where("NOT is_valid"), 2), 2, c, 3)
-    return evaluate.auc(rotation.predictions(rows.where("is_valid"), got.states[0], c[0])).select(F.round("auc", 4).alias("auc"))
+    rows = rows.withColumn("features", F.transform("counts", lambda v: v * 10 / total)).drop("counts", "text")
+    return _auc(rows, {"config_id": 0, "arch": "logistic", "lr": 0.05, "batch_size": 16, "optimizer": "adam"}, 2, 3, "text_key")
 
 
-@query("m14_lift_over_forest")
-def m14(spark, sf_dir):
-    """Best rotated model against the forest on hand-built features, on the same planted activity."""
-    from modelsweep.workloads.analysing import bl11
+@query("w_apps_images")
+def w_apps_images(spark, sf_dir):
+    """8 x 8 images whose class needs a hidden layer, a convolution by rotation: AUC on held-out images."""
+    return _auc(catalog.embeddings_xor(spark, sf_dir), {"config_id": 0, "arch": "conv8", "lr": 0.01, "batch_size": 16, "optimizer": "adam"}, 2, 8, "row_id")
+
 
-    rows = shards.split(_activity(spark, sf_dir, 3), key="user_id")
-    c = [{"config_id": 0, "arch": "mlp16", "lr": 0.05, "batch_size": 32, "optimizer": "adam"}]
-    got = rotation.fit_waves(shards.assign(rows.where("NOT is_valid"), 4), 4, c, 4)
-    mine = evaluate.binary(rotation.predictions(rows.where("is_valid"), got.states[0], c[0])).select("accuracy")
-    return mine.crossJoin(bl11(spark, sf_dir).select(F.col("accuracy").alias("forest_5_class"))).select(F.round("accuracy", 4).alias("binary_accuracy"), "forest_5_class")
+@query("w_apps_fraud")
+def w_apps_fraud(spark, sf_dir):
+    """User windows in which errors outweigh all else, from counts and sums of the window: AUC on users never trained on."""
+    rows, kinds = _activity(spark, sf_dir, 3)
+    return _auc(rows, {"config_id": 0, "arch": "mlp16", "lr": 0.02, "batch_size": 32, "optimizer": "adam", "positive": kinds.index("error") if "error" in kinds else 0}, 2, 5, "user_id")
 
 
 @query("s05_python_data_source", "SELECT c::int AS config_id, e::int AS epoch, h::int AS hop, ((c + h) % 4)::int AS shard FROM range(3) a(c), range(2) b(e), range(4) d(h)")
@@ -178,9 +248,8 @@ def s04(spark, sf_dir):
 @query("j6_lateral_join", "SELECT c_custkey, o.o_orderkey FROM customer, LATERAL (SELECT o_orderkey FROM orders WHERE o_custkey = c_custkey ORDER BY o_totalprice DESC, o_orderkey LIMIT 2) o")
 def j6(spark, sf_dir):
     """Each customer's two dearest orders."""
-    w = Window.partitionBy("o_custkey").orderBy(F.desc("o_totalprice"), "o_orderkey")
-    top = catalog.table(spark, sf_dir, "orders").withColumn("r", F.row_number().over(w)).where("r <= 2")
-    return catalog.table(spark, sf_dir, "customer").join(top, F.col("c_custkey") == F.col("o_custkey")).select("c_custkey", "o_orderkey")
+    catalog.register(spark, sf_dir, ("customer", "orders"))
+    return spark.sql("SELECT c_custkey, o.o_orderkey FROM customer, LATERAL (SELECT o_orderkey FROM orders WHERE o_custkey = c_custkey ORDER BY o_totalprice DESC, o_orderkey LIMIT 2) o")
 
 
 @query("fn2_dates", "SELECT o_orderkey, date_diff('day', DATE '1990-01-01', o_orderdate::date) AS days, year(o_orderdate)::int AS y, date_trunc('month', o_orderdate)::date::varchar AS m FROM orders")
@@ -253,6 +322,12 @@ def md2p(spark, sf_dir):
     return meta.progress(spark.createDataFrame(rows, "config_id int, hop int"), 6)
 
 
-@query("profile_describe", "SELECT count(*) AS rows, round(avg(y), 6) AS label_mean, round(max(x), 6) AS x_max FROM (SELECT value / 100.0 AS x, 2 * value / 100.0 + 0.5 AS y FROM events)")
-def profile(spark, sf_dir):
-    return catalog.events_line(spark, sf_dir).agg(F.count(F.lit(1)).alias("rows"), F.round(F.avg("label"), 6).alias("label_mean"), F.round(F.max(F.col("features")[0]), 6).alias("x_max"))
+@query("profile_describe", """WITH t AS (SELECT event_id, user_id, event_type, value FROM events)
+SELECT 'event_id' AS "column", count(*) AS rows, 0::bigint AS nulls, min(event_id)::double AS least, max(event_id)::double AS most, round(avg(event_id), 6) AS mean FROM t UNION ALL
+SELECT 'user_id', count(*), 0, min(user_id)::double, max(user_id)::double, round(avg(user_id), 6) FROM t UNION ALL
+SELECT 'event_type', count(*), 0, min(length(event_type))::double, max(length(event_type))::double, round(avg(length(event_type)), 6) FROM t UNION ALL
+SELECT 'value', count(*), 0, min(value), max(value), round(avg(value), 6) FROM t""")
+def profile_describe(spark, sf_dir):
+    from modelsweep import profile
+
+    return profile.describe(catalog.table(spark, sf_dir, "events").select("event_id", "user_id", "event_type", "value")).withColumn("mean", F.round("mean", 6))

@@ -70,19 +70,59 @@ def d07(spark, sf_dir):
 
 @query("d08_heads_over_layers")
 def d08(spark, sf_dir):
-    """A head on each layer, trained by rotation over the layer's view: validation-free training loss by layer."""
+    """Three heads on each layer, which rotate over the shards of the layer's view: validation loss of every layer and head."""
     from modelsweep.operators import rotation, shards
 
-    head = [{"config_id": 0, "arch": "logistic", "lr": 0.5, "batch_size": 32}]
-    got = T.plan_staged(catalog.embeddings_sign(spark, sf_dir), TRUNK, LAYERS, lambda view: rotation.fit_waves(shards.assign(view, 2), 2, head, 1).metrics[-1][2])
-    return spark.createDataFrame([(n, round(v, 4)) for n, v in got.items()], "layer int, loss double")
+    heads = [{"config_id": i, "arch": a, "lr": lr, "batch_size": 32} for i, (a, lr) in enumerate([("logistic", 0.5), ("logistic", 0.1), ("mlp8", 0.1)])]
+
+    def train(view):
+        rows = shards.split(view)
+        return rotation.fit(shards.assign(rows.where("NOT is_valid"), 2), 2, heads, 2, validation=rows.where("is_valid")).validation
+
+    got = T.plan_staged(catalog.embeddings_sign(spark, sf_dir), TRUNK, LAYERS, train)
+    return spark.createDataFrame([(n, heads[c]["arch"], heads[c]["lr"], round(v, 4)) for n, losses in got.items() for c, e, v in losses if e == 1], "layer int, head string, lr double, loss double")
+
+
+@query("w_ft_measured")
+def w_ft_measured(spark, sf_dir):
+    """Three layers of a trunk that costs something, a head on each, by every plan: seconds, multiplications a row, and bytes of the
+    features against those of the input."""
+    import time
+
+    trunk, layers = T.Trunk(64, (1536, 1536, 1536, 768)), [2, 3, 4]
+    rows = catalog.materialise(catalog.embeddings_sign(spark, sf_dir), "images")
+    work, out = T.flops(trunk, layers), []
+    for name, plan in (("repeated", T.plan_repeated), ("all at once", T.plan_all_at_once), ("staged", T.plan_staged)):
+        began = time.perf_counter()
+        # what a head's training reads: every feature, once
+        got = plan(rows, trunk, layers, lambda view: view.agg(F.sum(F.aggregate("features", F.lit(0.0), lambda s, v: s + v)).alias("s"), F.sum(F.size("features")).alias("n")).first())
+        out.append((name, time.perf_counter() - began, work[name], max(r["n"] for r in got.values()) / rows.agg(F.sum(F.size("features"))).first()[0]))
+    return spark.createDataFrame(out, "plan string, seconds double, work long, blow_up double")
 
 
 @query("d10_text_features", """WITH w AS (SELECT conv_id, turn, unnest(list_filter(string_split_regex(lower(text), '[^a-z0-9]+'), lambda x: x <> '')) AS w FROM conversations)
 SELECT conv_id, turn, (('0x'||substr(md5(w),1,8))::bigint % 16)::int AS slot, count(*)::double AS n FROM w GROUP BY ALL""")
 def d10(spark, sf_dir):
-    t = catalog.table(spark, sf_dir, "conversations").select("conv_id", "turn", F.posexplode(T.text_features(F.col("text"), 16)).alias("slot", "n"))
-    return t.where("n > 0")
+    t = T.text_features(catalog.table(spark, sf_dir, "conversations").select("conv_id", "turn", "text"), "text", 16)
+    return t.select("conv_id", "turn", F.posexplode("features").alias("slot", "n")).where("n > 0")
+
+
+@query("d10_text_ngrams", """WITH w AS (SELECT conv_id, turn, list_filter(string_split_regex(lower(text), '[^a-z0-9]+'), lambda x: x <> '') AS w FROM conversations),
+g AS (SELECT conv_id, turn, unnest(w) AS w FROM w UNION ALL SELECT conv_id, turn, w[i] || ' ' || w[i + 1] FROM (SELECT conv_id, turn, w, unnest(range(1, len(w))) AS i FROM w))
+SELECT conv_id, turn, (('0x'||substr(md5(w),1,8))::bigint % 16)::int AS slot, count(*)::double AS n FROM g GROUP BY ALL""")
+def d10n(spark, sf_dir):
+    """Words and pairs of words."""
+    t = T.text_features(catalog.table(spark, sf_dir, "conversations").select("conv_id", "turn", "text"), "text", 16, ngrams=2)
+    return t.select("conv_id", "turn", F.posexplode("features").alias("slot", "n")).where("n > 0")
+
+
+@query("d01_conv_layer", """WITH p AS (SELECT vec_id AS row_id, r, c, o, dr * 3 + dc AS i, embedding[(r + dr) * 8 + c + dc + 1]::double AS v FROM embeddings, range(6) a(r), range(6) b(c), range(3) d(dr), range(3) e(dc), range(2) f(o)),
+z AS (SELECT row_id, r, c, o, greatest(sum(v * (((31 * i + 17 * o + 7) % 13 - 6) / 32.0)), 0) AS v FROM p GROUP BY ALL)
+SELECT row_id, count(*)::int AS width, round(sum(v), 4) AS total FROM z GROUP BY row_id""")
+def d01c(spark, sf_dir):
+    """One convolution of the 8 x 8 images, two maps."""
+    t = T.segment(catalog.embeddings_sign(spark, sf_dir), T.ConvTrunk(8, (2, 2)), 0, 1)
+    return t.select("row_id", F.size("features").alias("width"), F.round(F.aggregate("features", F.lit(0.0), lambda s, v: s + v), 4).alias("total"))
 
 
 @query("m11_redundant_compute", "SELECT * FROM (VALUES ('repeated', 1024 + 1024 + 128 + 1024 + 128 + 32), ('staged', 1024 + 128 + 32), ('all at once', 1024 + 128 + 32)) t(plan, work)")
@@ -92,5 +132,7 @@ def m11(spark, sf_dir):
 
 @query("m12_feature_blow_up", "SELECT doc_id AS row_id, round(16 * 8.0 / octet_length(encode(text)), 6) AS ratio FROM documents WHERE text <> ''")
 def m12(spark, sf_dir):
-    t = catalog.table(spark, sf_dir, "documents").where("text <> ''")
-    return t.select(F.col("doc_id").alias("row_id"), F.round(F.lit(16 * 8.0) / F.octet_length("text"), 6).alias("ratio"))
+    """Bytes of the first trunk layer's features against those of the text, document by document."""
+    docs = catalog.table(spark, sf_dir, "documents").where("text <> ''").select(F.col("doc_id").alias("row_id"), F.octet_length("text").cast("double").alias("label"), "text")
+    layer = T.segment(T.text_features(docs, "text", 32), T.Trunk(32, (16,)), 0, 1)
+    return layer.select("row_id", F.round(F.size("features") * 8.0 / F.col("label"), 6).alias("ratio"))
