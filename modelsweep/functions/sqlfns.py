@@ -5,6 +5,7 @@ from __future__ import annotations
 import numpy as np
 import pandas as pd
 from pyspark.sql import SparkSession
+from pyspark.sql import types as T
 from pyspark.sql.functions import pandas_udf
 
 from modelsweep.functions import learners
@@ -17,7 +18,7 @@ EXPRESSIONS = {
 }
 
 
-@pandas_udf("double")
+@pandas_udf(T.DoubleType())
 def model_score(payload: pd.Series, features: pd.Series) -> pd.Series:
     """A linear payload's score: rows of one payload are scored together, and it is opened once a batch."""
     out = np.zeros(len(payload))
@@ -27,7 +28,7 @@ def model_score(payload: pd.Series, features: pd.Series) -> pd.Series:
     return pd.Series(out)
 
 
-@pandas_udf("double")
+@pandas_udf(T.DoubleType())
 def weighted_mean(value: pd.Series, weight: pd.Series) -> float:
     """An aggregate: the mean of values by weights; null where there is no weight."""
     total = weight.sum()
