@@ -23,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from modelsweep.llm.common import CHUNK_BYTES, carried, crc_bucket, doc_groups, documents, relieved, small_batches, text_of, texts_of, utf8
+from modelsweep.llm.common import CHUNK_BYTES, carried, crc_bucket, doc_groups, documents, relieve, relieved, small_batches, text_of, texts_of, utf8
 
 DIM_LOG2 = 12
 DIM = 1 << DIM_LOG2
@@ -60,13 +60,15 @@ def counts(data: np.ndarray, offsets: np.ndarray) -> np.ndarray:
             ok = (doc[:m] == doc[width - 1 : m + width - 1]) & ((code & np.uint32(0xFFFF)) != 0x2020)
             cell = ((code * np.uint32(0x9E3779B1)) >> np.uint32(32 - DIM_LOG2)).astype(np.int64)
             out += np.bincount((doc[:m] * DIM + cell)[ok], minlength=n * DIM)
-    return out.reshape(n, DIM)
+    return out.reshape(n, DIM).astype(np.float32)
 
 
 def vectors(tf: np.ndarray, idf: np.ndarray) -> np.ndarray:
-    x = np.log1p(tf).astype(np.float32) * idf
-    norm = np.sqrt((x * x).sum(1, keepdims=True))
-    return x / np.where(norm > 0, norm, 1)
+    x = np.log1p(tf, dtype=np.float32)
+    x *= idf
+    norm = np.sqrt(np.einsum("ij,ij->i", x, x))
+    x /= np.where(norm > 0, norm, 1)[:, None]
+    return x
 
 
 def cluster(x: np.ndarray, k: int, rounds: int = 12) -> np.ndarray:
@@ -172,8 +174,13 @@ def fit(docs: DataFrame) -> Model:
     rank = F.row_number().over(Window.partitionBy("lang").orderBy(F.pmod("key", F.lit(1 << 30)), "key"))
     chosen = near.mapInArrow(relieved(featurise), "key bigint, lang string, tf binary, window binary").withColumn("rank", rank).where(F.col("rank") <= want)
     got = sorted((r["lang"], r["key"], bytes(r["tf"]), bytes(r["window"])) for r in chosen.collect())  # SAMPLE_ROWS, or a row a language
-    tf = np.stack([np.frombuffer(x[2], "<u2") for x in got]).astype(np.int64) if got else np.zeros((0, DIM), np.int64)
-    return Model(tf, np.array([x[0] for x in got]) if got else np.zeros(0, "U1"), [x[3] for x in got])
+    tf = np.stack([np.frombuffer(x[2], "<u2") for x in got]) if got else np.zeros((0, DIM), "<u2")
+    langs, windows = np.array([x[0] for x in got]) if got else np.zeros(0, "U1"), [x[3] for x in got]
+    del got
+    model = Model(tf, langs, windows)
+    del tf, windows
+    relieve()
+    return model
 
 
 def _judge(texts: pa.Array, model: Model) -> Iterator[tuple[int, int, list[str], np.ndarray, np.ndarray]]:
