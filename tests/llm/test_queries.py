@@ -1,5 +1,6 @@
 """Every query against a brute-force version on awkward documents, and on empty tables."""
 
+import functools
 import hashlib
 import math
 import random
@@ -226,38 +227,58 @@ def test_op6_recall_at_the_limit(items):
     assert hit >= 0.95 * tried
 
 
-def test_op7(spark, sf_dir, rows):
+@pytest.mark.parametrize(("order", "fan", "salt"), [(2, 1024, 10**6), (3, 1024, 10**6), (3, 2, 5), (4, 2, 3)])
+def test_op7(spark, sf_dir, rows, order, fan, salt, monkeypatch):
+    for name, value in (("FAN", fan), ("SALT_TOKENS", salt), ("FILE_GRAMS", 20_000 if fan == 2 else 2_000_000)):
+        monkeypatch.setattr(kneser_ney, name, value)
     train = [r for r in rows if r[0] is None or zlib.crc32(str(r[0]).encode()) % 10]
-    count, pairs = Counter(), Counter()
+    begin = ("begin",)
+    count, highest = Counter(), Counter()
     for r in train:
         x = [*split(r[1]), None]
         count.update(x)
-        pairs.update(zip([0, *x[:-1]], x))
+        padded = [begin] * (order - 1) + x
+        highest.update(tuple(padded[i : i + order]) for i in range(len(x)))
     n, v = sum(count.values()), len(count)
-    before = Counter(w for _, w in pairs)
+    counts = {order: highest}
+    for k in range(order - 1, 0, -1):
+        counts[k] = Counter(g[1:] for g in counts[k + 1])
     of = lambda c: [sum(x == k for x in c.values()) for k in (1, 2, 3, 4)]
-    d2, d1 = kneser_ney.discounts(*of(pairs)), kneser_ney.discounts(*of(before))
-    left = sum(d1[min(x, 3)] for x in before.values())
-    after = defaultdict(list)
-    for (p, _), c in pairs.items():
-        after[p].append(c)
-
-    def probability(p, w):
-        b = before.get(w, 0)
-        low = (max(b - d1[min(b, 3)], 0) + left / (v + 1)) / len(pairs)
-        if p not in after:
-            return low
-        total, c = sum(after[p]), pairs.get((p, w), 0)
-        return max(c - d2[min(c, 3)], 0) / total + sum(d2[min(x, 3)] for x in after[p]) / total * low
-
-    for p in (0, "the", "never seen"):
-        assert abs(sum(probability(p, w) for w in count) + probability(p, "unknown word") - 1) < 1e-9
+    d = {k: kneser_ney.discounts(*of(c)) for k, c in counts.items()}
+    follow = {k: defaultdict(list) for k in counts}
+    for k, c in counts.items():
+        for g, m in c.items():
+            follow[k][g[:-1]].append(m)
+    mass = sum(counts[1].values())
+    left = sum(d[1][min(x, 3)] for x in counts[1].values())
+
+    @functools.lru_cache(None)
+    def gamma(k, ctx):
+        own = follow[k].get(ctx)
+        return (sum(own), sum(d[k][min(x, 3)] for x in own)) if own else (0, 0.0)
+
+    def probability(ctx, w):
+        b = counts[1].get((w,), 0)
+        p = (max(b - d[1][min(b, 3)], 0) + left / (v + 1)) / mass
+        for k in range(2, order + 1):
+            own = ctx[len(ctx) - k + 1 :]
+            total, keep = gamma(k, own)
+            if total:
+                c = counts[k].get((*own, w), 0)
+                p = max(c - d[k][min(c, 3)], 0) / total + keep / total * p
+        return p
+
+    contexts = [(begin,) * (order - 1), ("the",) * (order - 1), ("never seen",) * (order - 1)]
+    for ctx in contexts:
+        assert abs(sum(probability(ctx, w) for w in count) + probability(ctx, "unknown word") - 1) < 1e-9
     want = []
     for r in rows:
         x = [*split(r[1]), None]
+        padded = [begin] * (order - 1) + x
         base = sum(math.log10((count.get(w, 0) + 0.1) / (n + 0.1 * (v + 1))) for w in x)
-        want.append((str(r[0]), len(x), sum(w in count for w in x), round(base, 6), round(sum(math.log10(probability(p, w)) for p, w in zip([0, *x[:-1]], x)), 6)))
-    got = QUERIES["op7_lm_scores"](spark, sf_dir).collect()
+        own = sum(math.log10(probability(tuple(padded[i : i + order - 1]), w)) for i, w in enumerate(x))
+        want.append((str(r[0]), len(x), sum(w in count for w in x), round(base, 6), round(own, 6)))
+    got = kneser_ney.op7_lm_scores(spark, sf_dir, order).collect()
     assert {r["train_tokens"] for r in got} == {n}
     for a, b in zip(sorted((str(r["doc_id"]), r["n_tokens"], r["n_known"], round(r["base_score"], 6), round(r["score"], 6)) for r in got), sorted(want)):
         assert a[:3] == b[:3]
