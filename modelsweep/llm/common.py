@@ -28,9 +28,12 @@ GOLDEN = np.uint64(0x9E3779B97F4A7C15)
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share: spark.checkpoint.dir of the session, or one made here where it is unset."""
+    """The folder that driver and executors share: spark.checkpoint.dir of the session. Where it is unset, as in tests on one machine,
+    one is made here; on a cluster that raises."""
     found = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not found:
+        if not spark.sparkContext.master.startswith("local"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
         own = tempfile.mkdtemp(prefix="shared-")
         atexit.register(shutil.rmtree, own, ignore_errors=True)
         found = f"file://{own}"
@@ -62,7 +65,8 @@ def materialise(df: DataFrame, name: str) -> DataFrame:
 
 def small_batches(spark: SparkSession) -> None:
     """Arrow batches of a few MB between the JVM and its Python workers: long texts and whole rows then need little memory on
-    either side. These two are settings of the session's SQL and may change at any time."""
+    either side. These two are settings of the session's SQL that may change at any time; they stay so for the session, as a plan is
+    run after the function that makes it has returned."""
     spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", "1000")
     spark.conf.set("spark.sql.execution.arrow.maxBytesPerBatch", str(8 << 20))
 
@@ -127,6 +131,7 @@ def map_file(uri: str, dtype) -> np.ndarray:
     if store.type_name != "local":
         own = f"{tempfile.gettempdir()}/{uuid.uuid5(uuid.NAMESPACE_URL, uri)}"
         if not os.path.exists(own):
+            atexit.register(lambda: os.path.exists(own) and os.remove(own))  # with the worker
             with open(part := f"{own}.{os.getpid()}", "wb") as out:
                 out.write(get_file(uri))
             os.replace(part, own)

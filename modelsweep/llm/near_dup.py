@@ -280,7 +280,8 @@ def op10_near_dup(spark, sf_dir: str) -> DataFrame:
 
 
 def keep_one(docs: DataFrame) -> DataFrame:
-    """docs with one row of each class; its columns are kept."""
+    """docs with one row of each class; its columns are kept, whatever their names. Texts without words (or null) all stay, as each is
+    a class of its own; null ids go after all others; an empty table gives an empty one."""
     table = sketches(docs, carry=True)
     gone = materialise(label(table).where(~F.col("kept")).select("row"), "near-copies")
     return without(table.select("row", "doc"), gone, "row").select("doc.*")

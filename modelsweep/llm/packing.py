@@ -102,6 +102,7 @@ def assign(parts: DataFrame) -> DataFrame:
 
 
 def pack(docs: DataFrame, tokenizer: str | None = None) -> DataFrame:
+    """The pieces of docs (columns doc_id and text; others may stand beside) with their sequences; nulls and repeated rows as above."""
     return assign(pieces(docs, tokenizer or public_path()))
 
 

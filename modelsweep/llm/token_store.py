@@ -42,9 +42,9 @@ def _hash_keys(ids: np.ndarray, null: np.ndarray) -> np.ndarray:
 def write(docs: DataFrame, uri: str, tokenizer: str) -> DataFrame:
     """Write the store; returns (shard, rows, tokens, first, last, has_null), a row a shard that has rows."""
     small_batches(docs.sparkSession)
-    src = docs.select(docs["doc_id"].cast("long").alias("id"), text_of(docs).alias("text")).withColumn("tie", F.xxhash64("text"))
+    src = docs.select(docs["doc_id"].cast("long").alias("id"), text_of(docs).alias("text")).withColumn("tie", F.xxhash64("text")).withColumn("row", F.monotonically_increasing_id())
     shards = max(1, docs.rdd.getNumPartitions())
-    src = src.repartitionByRange(shards, "id", "tie").sortWithinPartitions("id", "tie")
+    src = src.repartitionByRange(shards, "id", "tie", "row").sortWithinPartitions("id", "tie").select("id", "text")  # not even equal rows have to share a shard
 
     def shard(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         code, k = encoder(tokenizer), TaskContext.get().partitionId()

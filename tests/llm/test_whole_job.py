@@ -4,8 +4,9 @@ import random
 
 import numpy as np
 import pytest
+from pyspark.sql import functions as F
 
-from modelsweep.llm import decontamination, exact_dedup, near_dup, packing, secret_grammar
+from modelsweep.llm import decontamination, exact_dedup, kneser_ney, language_id, near_dup, packing, secret_grammar, suffix_dedup, token_store, tokens
 
 from .conftest import words
 
@@ -143,3 +144,43 @@ def test_op8_rounds_give_the_same(spark, docs, monkeypatch):
     one = sorted(map(str, exact_dedup.exact_groups(docs).collect()))
     monkeypatch.setattr(exact_dedup, "MAX_BITS_LOG2", 7)
     assert sorted(map(str, exact_dedup.exact_groups(docs).collect())) == one
+
+
+def test_op1_a_hot_id_and_equal_rows_spread_over_shards(spark, tmp_path):
+    texts = [("same text under one id " * 3) if i % 2 else f"text {i} of the hot id" for i in range(400)]
+    docs = spark.createDataFrame([(5 if i < 300 else i, t) for i, t in enumerate(texts)], COLUMNS).repartition(6)
+    uri = f"file://{tmp_path}/store"
+    shards = token_store.write(docs, uri, tokens.public_path())
+    assert max(r["rows"] for r in shards.collect()) < 300
+    found = token_store.lookup(spark.createDataFrame([(5,), (399,)], "doc_id long"), uri, shards).groupBy("doc_id").count().collect()
+    assert {r["doc_id"]: r["count"] for r in found} == {5: 300, 399: 1}
+    assert token_store.digests(spark, uri, shards, False).count() == 400
+
+
+@pytest.mark.parametrize("stage", ["language", "near", "decontaminate", "pack", "suffix", "secrets", "lm"])
+def test_a_text_of_50_mb_in_every_stage(spark, stage, items, tmp_path):
+    """One very long text beside short ones (a tenth of that where each byte is sorted or looked up): arrays are made slice by slice."""
+    size = 5_000_000 if stage in ("suffix", "secrets", "lm") else 50_000_000
+    rng = random.Random(4)
+    page = " ".join(words(rng, 40_000))
+    long = (page + " ") * (size // len(page))
+    docs = spark.createDataFrame([(i, " ".join(words(rng, 60)), "en") for i in range(8)], "doc_id long, text string, lang string")
+    docs = docs.unionByName(docs.where("doc_id = 0").select((docs["doc_id"] + 100).alias("doc_id"), F.repeat(F.lit(page + " "), size // len(page)).alias("text"), "lang"))
+    if stage == "language":
+        assert language_id.keep_known(docs).where("doc_id = 100").count() == 1
+    elif stage == "near":
+        assert near_dup.keep_one(docs).count() == 9
+    elif stage == "decontaminate":
+        bench = spark.createDataFrame([(1, " ".join(page.split()[100:130]))], "item_id long, text string")
+        assert sorted(r["doc_id"] for r in decontamination.clean(docs, bench).select("doc_id").collect()) == list(range(8))
+    elif stage == "pack":
+        own = packing.pack(docs).where("doc_id = 100").agg(F.sum("length"), F.max("doc_tokens")).first()
+        assert own[0] == own[1] > 5_000_000
+    elif stage == "suffix":
+        row = suffix_dedup.remove_repeats(docs).where("doc_id = 100").first()
+        assert row["n_bytes"] == len(long) and row["n_removed"] == len(long) - len(page) - 1 and row["n_spans"] == 1
+    elif stage == "secrets":
+        assert secret_grammar.secrets(docs).where("doc_id = 100").first()["spans"] == []
+    else:
+        model = kneser_ney.train(docs, f"file://{tmp_path}/lm")
+        assert kneser_ney.score(docs, model).where("doc_id = 100").first()["n_tokens"] == len(long.split()) + 1
