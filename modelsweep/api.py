@@ -12,17 +12,20 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from modelsweep import meta
-from modelsweep.operators import baselines, rotation, shards
+from modelsweep.operators import baselines, hybrids, rotation, shards
 
 
 @dataclass
 class Backend:
     """Where unit passes run. placement: `spark` rotates over cached shards, without barriers; `waves` runs a stage a wave, for
-    engines that only know barriers; `files` lets tasks read stored shards themselves (grid searches only)."""
+    engines that only know barriers; `files` lets tasks read stored shards themselves; `auto` asks the mode chooser, by the numbers of
+    configurations and workers and the memory of one (memory_mb), for rotation, teams or one fused tensor. Teams, tensors and files
+    train what they were given at the start, without a procedure."""
 
     spark: SparkSession
     workers: int
     placement: str = "spark"
+    memory_mb: float = 4096.0
 
 
 @dataclass
@@ -60,9 +63,24 @@ class Search:
             run = baselines.remote_read(dealt, p, self.configs, self.epochs)
             run.configs, run.live = {c["config_id"]: c for c in self.configs}, sorted(run.states)
             return run
-        how = {"spark": rotation.fit, "waves": rotation.fit_waves}[self.backend.placement]
+        mode = self._mode(spark=train.sparkSession) if self.backend.placement == "auto" and not self.procedure else "rotation"
+        if mode == "team rotation":
+            run = hybrids.team_rotation(dealt, p, self.configs, self.epochs)
+            run.live = sorted(run.states)
+            return run
+        if mode == "fuse models":
+            states = hybrids.fused(dealt, p, self.configs, self.epochs)
+            return rotation.RunResult(states, configs={c["config_id"]: c for c in self.configs}, live=sorted(states))
+        how = {"auto": rotation.fit, "spark": rotation.fit, "waves": rotation.fit_waves}[self.backend.placement]
         return how(dealt, p, self.configs, self.epochs, procedure=self.procedure, validation=valid, metric=self.metric)
 
+    def _mode(self, spark: SparkSession) -> str:
+        """What the chooser says, where the configurations allow it."""
+        table = spark.createDataFrame([(len(self.configs), self.backend.workers, 1.0, self.backend.memory_mb)], "k int, p int, model_mb double, memory_mb double")
+        mode = hybrids.choose(table).first()["mode"]
+        alike = all(c.get("arch", "linear") == "linear" and c.get("optimizer", "sgd") == "sgd" and not c.get("mask") and not c.get("row_filter") for c in self.configs) and len({c["batch_size"] for c in self.configs}) == 1
+        return "rotation" if mode == "split layers" or (mode == "fuse models" and not alike) else mode
+
     def fit(self, df: DataFrame) -> Best:
         spark = self.backend.spark
         rows = shards.split(df, self.validation, key=self.key)

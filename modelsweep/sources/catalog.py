@@ -34,9 +34,11 @@ def schema_check(df: DataFrame, want: T.StructType) -> DataFrame:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """spark.checkpoint.dir of the session; one made here where it is unset."""
+    """spark.checkpoint.dir of the session; where it is unset, one made here on a single machine, an error on a cluster."""
     found = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not found:
+        if not spark.sparkContext.master.startswith("local"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
         own = tempfile.mkdtemp(prefix="shared-")
         atexit.register(shutil.rmtree, own, ignore_errors=True)
         found = f"file://{own}"
@@ -44,8 +46,18 @@ def shared_dir(spark: SparkSession) -> str:
     return found.rstrip("/")
 
 
+_written: list[str] = []
+
+
 def work_path(spark: SparkSession, name: str) -> str:
-    return f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex[:12]}"
+    _written.append(f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex[:12]}")
+    return _written[-1]
+
+
+def clear(spark: SparkSession) -> None:
+    """Delete every table and state that this process has put into the shared folder. Results that still read them are void."""
+    while _written:
+        drop(spark, _written.pop())
 
 
 def bytes_of(spark: SparkSession, path: str) -> int:
