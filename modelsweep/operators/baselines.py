@@ -109,9 +109,9 @@ def remote_read(shards: DataFrame, p: int, configs: list[dict], epochs: int, val
     return _ended(run, spark.range(0, k, 1, k).mapInArrow(train, _EPOCHS), validation)
 
 
-def epoch_average(shards: DataFrame, p: int, configs: list[dict], epochs: int, combine=average, start_states: dict[int, bytes] | None = None, validation: DataFrame | None = None) -> RunResult:
+def epoch_average(shards: DataFrame, p: int, configs: list[dict], epochs: int, combine=average, start_states: dict[int, bytes] | None = None, validation: DataFrame | None = None, in_engine: bool = False) -> RunResult:
     """Bulk synchronous: every shard trains a replica of every model for an epoch, one scan for all of them; then a task a model
-    averages its states, weighted by rows. States travel by reference."""
+    averages its states, weighted by rows. States travel by reference. in_engine: combine is itself a query, asked from the driver."""
     spark, placed, run = shards.sparkSession, place(shards, p), _Run(shards.sparkSession, configs, start_states)
     ids = sorted(run.result.configs)
 
@@ -131,6 +131,12 @@ def epoch_average(shards: DataFrame, p: int, configs: list[dict], epochs: int, c
                 got.setdefault(r["config_id"], []).append((r["shard"], r["ref"], r["rows"]))
                 run.result.log.append((r["config_id"], epoch, 0, r["shard"], r["rows"], r["loss"], r["bytes_in"] + 2 * r["bytes_out"], r["ms"]))
             rows = [(c, [x[1] for x in sorted(parts)], [x[2] for x in sorted(parts)], tasks[c][3]) for c, parts in sorted(got.items())]
+            if in_engine:
+                for c, refs, n, ref in rows:
+                    some = [(files.get(x), m) for x, m in zip(refs, n, strict=True) if m]
+                    files.put(ref, combine([x for x, _ in some], [m for _, m in some]))
+                    run.refs[c] = ref
+                rows = []
             merged = spark.createDataFrame(rows, "config_id int, refs array<string>, rows array<long>, ref string").repartition(max(1, len(rows)), "config_id")
             for r in merged.mapInArrow(merge, "config_id int, ref string").collect():
                 run.refs[r["config_id"]] = r["ref"]

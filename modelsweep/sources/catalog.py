@@ -73,8 +73,9 @@ def drop(spark: SparkSession, path: str) -> None:
 
 
 def bucketed(df: DataFrame, name: str, key: str, buckets: int) -> DataFrame:
-    """df as a table of the catalog, bucketed and sorted by a key: joins of such tables on it need no exchange."""
-    df.write.mode("overwrite").bucketBy(buckets, key).sortBy(key).saveAsTable(name)
+    """df as a table of the catalog, bucketed and sorted by a key: joins of such tables on it need no exchange. Its files stand in the
+    shared folder."""
+    df.write.mode("overwrite").option("path", work_path(df.sparkSession, name)).bucketBy(buckets, key).sortBy(key).saveAsTable(name)
     return df.sparkSession.table(name)
 
 

@@ -121,7 +121,7 @@ def bl4(spark, sf_dir):
 
 @query("bl8_sql_average", AVERAGE_SQL)
 def bl8(spark, sf_dir):
-    return flat(spark, baselines.epoch_average(line(spark, sf_dir), P, CONFIGS, 1, combine=lambda p, n: baselines.sql_average(spark, p, n)).states)
+    return flat(spark, baselines.epoch_average(line(spark, sf_dir), P, CONFIGS, 1, combine=lambda p, n: baselines.sql_average(spark, p, n), in_engine=True).states)
 
 
 SYNC_BATCH, SYNC_RATES = 1000, [0.05, 0.2]
