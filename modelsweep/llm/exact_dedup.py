@@ -67,7 +67,7 @@ def possibly_repeated(rows: DataFrame, key: str, n_rows: int) -> DataFrame:
     return out.withColumn("_maybe", tests[0] & tests[1]).select(*rows.columns, "_maybe")
 
 
-def _guarded(rows: DataFrame, keys: DataFrame, key: str) -> DataFrame:
+def guarded(rows: DataFrame, keys: DataFrame, key: str) -> DataFrame:
     """rows with `_maybe`: false where the key is certainly not in keys (a written table). The bitmap that says so is bounded."""
     bits = _bits(keys.count())
     at = lambda c: F.pmod(F.xxhash64(c, F.lit(5)), F.lit(bits))
@@ -78,14 +78,14 @@ def _guarded(rows: DataFrame, keys: DataFrame, key: str) -> DataFrame:
 
 def without(rows: DataFrame, keys: DataFrame, key: str) -> DataFrame:
     """rows whose key is not in keys. Rows that the bitmap clears pass straight through; only the others meet keys in a join."""
-    tested = _guarded(rows, keys, key)
+    tested = guarded(rows, keys, key)
     met = tested.where("_maybe").drop("_maybe").join(keys.select(key), key, "left_anti").select(*rows.columns)
     return tested.where(~F.col("_maybe")).drop("_maybe").unionByName(met)
 
 
 def within(rows: DataFrame, keys: DataFrame, key: str) -> DataFrame:
     """rows whose key is in keys; only rows that the bitmap doesn't clear are shuffled."""
-    return _guarded(rows, keys, key).where("_maybe").drop("_maybe").join(keys.select(key), key, "left_semi").select(*rows.columns)
+    return guarded(rows, keys, key).where("_maybe").drop("_maybe").join(keys.select(key), key, "left_semi").select(*rows.columns)
 
 
 def settle(rows: DataFrame, key: str, id_col: str, row_col: str, n_rows: int) -> DataFrame:

@@ -34,7 +34,7 @@ from pyspark.sql import types as T
 
 from modelsweep.llm.common import GOLDEN, carried, doc_groups, documents, materialise, mix64, pack, relieved, shingles, small_batches, text_of, texts_of, unpack, utf8
 from modelsweep.llm.components import components
-from modelsweep.llm.exact_dedup import within, without
+from modelsweep.llm.exact_dedup import guarded, within, without
 
 WIDTH = 5
 SIMILARITY = 0.8
@@ -252,8 +252,10 @@ def classes(sketch: DataFrame) -> DataFrame:
     tops = parts.groupBy("band").agg(F.min("least").alias("top"), F.sum("n").alias("all"), F.collect_list(F.struct("salt", "least", "n")).alias("parts")).where("all > 1")  # SALTS rows a band at most
     shared = materialise(tops.select("band", "top", F.explode("parts").alias("p")).select("band", "top", "p.salt", "p.least", "p.n"), "shared-bands")
     links = shared.where("least <> top").select(F.col("least").alias("a"), F.col("top").alias("b"))
-    # nodes alone in their salt are its least and have their link
-    inner = bands.join(shared.where("n > 1").select("band", "salt", "least"), ["band", "salt"]).where("node <> least").select(F.col("node").alias("a"), F.col("least").alias("b"))
+    # nodes alone in their salt are its least and have their link; of the others only those whose band is shared have to move
+    several = shared.where("n > 1").select("band", "salt", "least")
+    moving = guarded(bands, several, "band").where("_maybe").drop("_maybe")
+    inner = moving.join(several, ["band", "salt"]).where("node <> least").select(F.col("node").alias("a"), F.col("least").alias("b"))
     links = links.unionByName(inner)
     clusters = materialise(components(links), "clusters")
     chosen = materialise(one.join(clusters.select("node"), "node", "left_semi").select("row"), "chosen")
