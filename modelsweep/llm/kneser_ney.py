@@ -110,19 +110,22 @@ class Words:
             out[x] = np.where(self.hash[k][at] == own[x], self.base[k] + at, -1)
         return out[back]
 
-    def values(self, numbers: np.ndarray, kind: str, cache: dict) -> np.ndarray:
-        """What the files of a kind (4-byte integers by word) say for word numbers >= 0; the marks' file stands after the words'."""
-        out = np.zeros(len(numbers), np.int64)
+    def table(self, numbers: np.ndarray, kinds: tuple[str, ...], cache: dict) -> np.ndarray:
+        """What the files of each kind (4-byte integers by word) say for word numbers >= 0, a column a kind; the marks' file stands after
+        the words'."""
         own, back = np.unique(numbers, return_inverse=True)
-        got = np.zeros(len(own), np.int64)
+        got = np.zeros((len(own), len(kinds)), np.int64)
         place = np.searchsorted(self.base[1:], own, "right")
         for k in np.unique(place).tolist():
-            if (kind, k) not in cache:
-                cache[kind, k] = map_file(f"{self.uri}/words-{k:06d}.{kind}", "<u4")
             x = slice(*np.searchsorted(place, [k, k + 1]))
-            got[x] = cache[kind, k][own[x] - self.base[k]]
-        out[:] = got[back]
-        return out
+            for c, kind in enumerate(kinds):
+                if (kind, k) not in cache:
+                    cache[kind, k] = map_file(f"{self.uri}/words-{k:06d}.{kind}", "<u4")
+                got[x, c] = cache[kind, k][own[x] - self.base[k]]
+        return got[back]
+
+    def values(self, numbers: np.ndarray, kind: str, cache: dict) -> np.ndarray:
+        return self.table(numbers, (kind,), cache)[:, 0]
 
 
 def count_words(train: DataFrame, uri: str, bits: int) -> tuple[list[int], int, int]:
@@ -184,7 +187,9 @@ def gram_hash(columns: list[np.ndarray]) -> np.ndarray:
 
 def _order_of(columns: list[np.ndarray]) -> np.ndarray:
     """By all words from the second on, then by the first: n-grams with one suffix stand together, and equal ones do."""
-    return np.lexsort((columns[0], *reversed(columns[1:])))
+    parts = [c.astype(np.uint64) for c in (*columns[1:], columns[0])]
+    keys = [(a << np.uint64(32)) | b for a, b in zip(parts[::2], parts[1::2], strict=False)] + parts[len(parts) // 2 * 2 :]
+    return np.lexsort(keys[::-1]) if len(keys) > 1 else np.argsort(keys[0])
 
 
 def _distinct(columns: list[np.ndarray], counts: np.ndarray) -> tuple[list[np.ndarray], np.ndarray]:
@@ -482,7 +487,8 @@ class Scorer:
 
     def _ask(self, name: str, bucket: np.ndarray, h: np.ndarray, columns: int) -> list[np.ndarray]:
         """What the files of a name say of hashes: whether they are there, and their columns (0 if not)."""
-        order = np.lexsort((h, bucket))
+        spread = np.uint64(max(1, self.m.files.bit_length()))
+        order = np.argsort((bucket.astype(np.uint64) << (np.uint64(64) - spread)) | (h >> spread))
         bucket, h = bucket[order], h[order]
         out = [np.zeros(len(h), bool), *(np.zeros(len(h), np.int64) for _ in range(columns))]
         cut = np.flatnonzero(np.diff(bucket, prepend=-1)).tolist() + [len(h)]
@@ -503,26 +509,40 @@ class Scorer:
                 out[k + 1][at] = table.value(rows[hit], k)
         return out
 
-    def probability(self, columns: list[np.ndarray], place: np.ndarray, counts: np.ndarray) -> np.ndarray:
+    def _marks(self) -> np.ndarray:
+        """What the word files say of begin and end, a row each."""
+        if "marks" not in self.cache:
+            self.cache["marks"] = self.words.table(np.array([self.words.total, self.words.total + 1]), KINDS, self.cache)
+        return self.cache["marks"]
+
+    def stats(self, token: np.ndarray) -> np.ndarray:
+        """A row a token: training count, and KINDS; zeros for unknown words."""
+        out = np.zeros((len(token), 1 + len(KINDS)), np.int64)
+        if not self.m.tokens:
+            return out
+        inner = (token >= 0) & (token < self.words.total)
+        out[inner] = self.words.table(token[inner], ("count", *KINDS), self.cache)
+        out[token > self.words.total] = [self.m.texts, *self._marks()[1]]
+        return out
+
+    def probability(self, columns: list[np.ndarray], place: np.ndarray, stats: np.ndarray) -> np.ndarray:
         """Interpolated probability of each token after the words before it (word numbers, -1 unknown)."""
-        m, ask = self.m, lambda who, kind: self.words.values(who, kind, self.cache)
-        token = columns[-1]
+        m, token, counts = self.m, columns[-1], stats[:, 0]
         if not m.tokens:
             return np.ones(len(token))
-        before = np.zeros(len(token), np.int64)
-        known = token >= 0
-        before[known] = ask(token[known], "before")
+        before = stats[:, 1 + KINDS.index("before")]
         p = (np.maximum(before - m.first[np.minimum(before, 3)], 0) + m.left / (m.types + 1)) / m.mass
         seen = np.ones(len(token), bool)  # whether the n-gram of the order before is there
         for k in range(2, m.order + 1):
             own, d = columns[-k:], m.discounts[k]
-            total, once, twice, more = (np.zeros(len(token), np.int64) for _ in range(4))
-            if k == 2:
-                at = np.flatnonzero(own[0] >= 0)
-                for out, kind in ((total, "follow"), (once, "once"), (twice, "twice"), (more, "more")):
-                    out[at] = ask(own[0][at], kind)
+            if k == 2:  # the word before is the token one place back, or the begin mark
+                back = np.empty((len(token), len(KINDS)), np.int64)
+                back[1:] = stats[:-1, 1:]
+                back[place == 0] = self._marks()[0]
+                once, twice, more, total, _ = back.T
                 second = None
             else:
+                total, once, twice, more = (np.zeros(len(token), np.int64) for _ in range(4))
                 there = np.empty(len(token), bool)  # a context is the n-gram of the order before that ends at the word before
                 there[1:] = seen[:-1]
                 there[place == 0] = m.texts > 0
@@ -574,9 +594,10 @@ def score(docs: DataFrame, model: Model) -> DataFrame:
         for b in batches:
             for i, j, h, doc in _texts(b):
                 columns, place, of = _grams(s.words.numbers(h), doc, j - i, s.words.total, m.order)
-                c = s.dealer.counts(columns[-1])
+                stats = s.stats(columns[-1])
+                c = stats[:, 0]
                 base = np.log10((c + 0.1) / (m.tokens + 0.1 * (m.types + 1)))
-                own = np.log10(s.probability(columns, place, c))
+                own = np.log10(s.probability(columns, place, stats))
                 add = lambda x, of=of, n=j - i: np.bincount(of, weights=x, minlength=n)
                 yield pa.RecordBatch.from_arrays([b.column("id").slice(i, j - i), pa.array(np.bincount(of, minlength=j - i)), pa.array(add(c > 0).astype(np.int64)), pa.array(add(base)), pa.array(add(own))], names=["doc_id", "n_tokens", "n_known", "base_score", "score"])
 
