@@ -23,7 +23,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 #: Bytes of text that a worker turns into numpy arrays at a time.
-CHUNK_BYTES = 1 << 20
+CHUNK_BYTES = 1 << 19
 GOLDEN = np.uint64(0x9E3779B97F4A7C15)
 
 
@@ -136,7 +136,7 @@ def map_file(uri: str, dtype) -> np.ndarray:
                 out.write(get_file(uri))
             os.replace(part, own)
         path = own
-    return np.memmap(path, dtype=dtype, mode="r") if os.path.getsize(path) else np.zeros(0, dtype)
+    return np.asarray(np.memmap(path, dtype=dtype, mode="r")) if os.path.getsize(path) else np.zeros(0, dtype)  # a plain array on the mapping
 
 
 # --- texts as bytes -------------------------------------------------------------------------------------------------

@@ -7,7 +7,7 @@ outside ASCII and the Latin-1 letters, or a special token's mark, counts as one
 tokenizer gets its texts whole. Both ways give the same ids; tests compare them.
 
 The table is bounded by words and by ids (MOST_WORDS, MOST_IDS), whatever the texts, and begins anew beyond. Two different words
-of a table share a hash with chance 2**-25 at its bound of words.
+of a table share a hash with chance 2**-27 at its bound of words.
 """
 
 from __future__ import annotations
@@ -22,8 +22,8 @@ import numpy as np
 
 from modelsweep.llm.common import CHUNK_BYTES, GOLDEN, doc_groups, mix64, powers, seeded
 
-MOST_WORDS = 1_000_000
-MOST_IDS = 4_000_000
+MOST_WORDS = 400_000
+MOST_IDS = 2_000_000
 #: Longer words are hashed by the library's own digest, as the radix hash is only good for short strings.
 _SHORT = 256
 #: How the public word tokenizer cuts normalised text.
