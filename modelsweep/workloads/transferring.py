@@ -59,7 +59,9 @@ def d01(spark, sf_dir):
 
 @query("d06_pool", "SELECT vec_id AS row_id, list(round(m, 5) ORDER BY g) AS pooled FROM (SELECT vec_id, i // 8 AS g, avg(embedding[i + 1]::double) AS m FROM embeddings, range(64) t(i) GROUP BY ALL) GROUP BY vec_id")
 def d06(spark, sf_dir):
-    return catalog.embeddings_sign(spark, sf_dir).select("row_id", F.transform(T.pool("features", 8), lambda v: F.round(v, 5)).alias("pooled"))
+    # a mean below zero that rounds to zero keeps its sign, as in SQL; Spark's round drops it
+    rounded = lambda v: F.when((v < 0) & (v > -0.000005), F.lit(-0.0)).otherwise(F.round(v, 5))
+    return catalog.embeddings_sign(spark, sf_dir).select("row_id", F.transform(T.pool("features", 8), rounded).alias("pooled"))
 
 
 @query("d07_stitch", "SELECT vec_id AS row_id, 128 AS width, round(list_sum(list_transform(embedding, lambda x: x::double)), 4) AS mean_sum FROM embeddings")
