@@ -8,13 +8,13 @@ from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark import BarrierTaskContext
-from pyspark.sql import DataFrame
+from pyspark import BarrierTaskContext, StorageLevel
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from modelsweep.functions.learners import apply, average, build, dump, load, run_pass, start
 from modelsweep.operators.exchange import Ring, Server, Worker, flatten, unflatten
-from modelsweep.operators.rotation import RunResult, _Run, arrays, blocks, place, store_shards, wave_plan
+from modelsweep.operators.rotation import RunResult, _Run, _training_columns, arrays, blocks, place, store_shards, wave_plan
 from modelsweep.sources import files
 
 
@@ -219,20 +219,39 @@ def step_sync(shards: DataFrame, p: int, configs: list[dict], epochs: int, valid
     return run.result
 
 
+def slots(spark: SparkSession) -> int:
+    """How many tasks can run at once, which is how many a gang can have."""
+    sc = spark.sparkContext._jsc.sc()
+    return max(1, sc.maxNumConcurrentTasks(sc.resourceProfileManager().defaultResourceProfile()))
+
+
+def _place_gang(shards: DataFrame, p: int) -> DataFrame:
+    """The shards placed for a gang: a member a shard, or where fewer tasks can run at once, a member several neighbouring shards."""
+    members = slots(shards.sparkSession)
+    if members >= p:
+        return place(shards, p)
+    rows = _training_columns(shards, []).repartitionById(members, F.expr(f"CAST(shard * {members} div {p} AS INT)"))
+    return rows.sortWithinPartitions("shard", "pos").persist(StorageLevel.MEMORY_AND_DISK)
+
+
 class _Held:
-    """A gang member's own shard: kept as Arrow columns, one mini-batch at a time as numpy."""
+    """A gang member's own shards: kept as Arrow columns, one mini-batch of each at a time as numpy."""
 
     def __init__(self, batches: Iterator[pa.RecordBatch]):
         held = [b for b in batches if b.num_rows]
         self.table = pa.Table.from_batches(held).select(["shard", "pos", "features", "label"]).combine_chunks() if held else None
         self.rows = self.table.num_rows if held else 0
         self.shard = self.table["shard"][0].as_py() if held else -1
+        shard = np.asarray(self.table["shard"]) if held else np.zeros(0, int)
+        self.cuts = [0, *(np.flatnonzero(shard[1:] != shard[:-1]) + 1).tolist(), self.rows]
+        self.longest = max(b - a for a, b in zip(self.cuts[:-1], self.cuts[1:], strict=True))
         self.width = len(self.table["features"][0]) if held else 0
 
     def batch(self, step: int, size: int) -> tuple[np.ndarray, np.ndarray]:
         if not self.rows:
             return np.zeros((0, 1)), np.zeros(0)
-        t = self.table.slice(step * size, size)
+        parts = [self.table.slice(a + step * size, max(0, min(size, b - a - step * size))) for a, b in zip(self.cuts[:-1], self.cuts[1:], strict=True)]
+        t = pa.concat_tables(parts)
         y = np.asarray(t["label"], float)
         return (np.asarray(t["features"].combine_chunks().flatten(), float).reshape(len(y), -1) if len(y) else np.zeros((0, self.width))), y
 
@@ -246,15 +265,16 @@ def gang_step(ring: Ring, learner, state: dict, x: np.ndarray, y: np.ndarray, co
 
 
 def step_sync_ring(shards: DataFrame, p: int, configs: list[dict], epochs: int, validation: DataFrame | None = None) -> RunResult:
-    """All-reduce: the shards' tasks run as one gang and add up gradients round a ring at every step. A job an epoch."""
-    placed, run = place(shards, p), _Run(shards.sparkSession, configs, None)
+    """All-reduce: the shards' tasks run as one gang and add up gradients round a ring at every step. A job an epoch. Where fewer tasks
+    than shards can run at once, a member takes the batches of several shards together; steps and their rows stay the same."""
+    placed, run = _place_gang(shards, p), _Run(shards.sparkSession, configs, None)
 
     def gang(tasks: list[tuple]):
         def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             ctx = BarrierTaskContext.get()
             own = _Held(batches)
             ring = Ring(ctx, 0, ctx.partitionId())
-            n_in, rows = ring.most(own.width), ring.most(own.rows)
+            n_in, rows = ring.most(own.width), ring.most(own.longest)
             for ident, text, ref, new in tasks:
                 c, began = json.loads(text), time.perf_counter()
                 state = load(files.get(ref)) if ref else start(c, n_in)

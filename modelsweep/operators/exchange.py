@@ -61,6 +61,9 @@ class Ring:
 
     def __init__(self, context, team: int, member: int):
         """context: the barrier's; team and member say who this task is. All tasks of the stage have to come here."""
+        if len(context.getTaskInfos()) == 1:  # alone, with nobody to hear
+            self.size, self.rank, self.sent, self.right, self.left = 1, 0, 0, None, None
+            return
         listening = socket.create_server(("", 0))
         said = context.allGather(f"{team},{member},{_own_host()},{listening.getsockname()[1]}")
         mates = sorted((int(m), host, int(port)) for t, m, host, port in (x.split(",") for x in said) if int(t) == team)
