@@ -10,6 +10,7 @@ from tests.test_oracles import SF, canonical
 READS = {
     "a01_expand_passes": "events",
     "ab1_feature_configs": "embeddings",
+    "ab2_architecture_ablation": "embeddings",
 }
 
 
