@@ -11,6 +11,7 @@ READS = {
     "a01_expand_passes": "events",
     "ab1_feature_configs": "embeddings",
     "ab2_architecture_ablation": "embeddings",
+    "ab3_ablation_report": "events",
 }
 
 
