@@ -12,6 +12,7 @@ READS = {
     "ab1_feature_configs": "embeddings",
     "ab2_architecture_ablation": "embeddings",
     "ab3_ablation_report": "events",
+    "b01_violations": "events",
 }
 
 
