@@ -13,6 +13,7 @@ READS = {
     "ab2_architecture_ablation": "embeddings",
     "ab3_ablation_report": "events",
     "b01_violations": "events",
+    "b02_random_dense": "events",
 }
 
 
