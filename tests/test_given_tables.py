@@ -14,6 +14,7 @@ READS = {
     "ab3_ablation_report": "events",
     "b01_violations": "events",
     "b02_random_dense": "events",
+    "b03_exact_optimum": "events",
 }
 
 
