@@ -15,6 +15,7 @@ READS = {
     "b01_violations": "events",
     "b02_random_dense": "events",
     "b03_exact_optimum": "events",
+    "b04_cyclic_waves": "events",
 }
 
 
