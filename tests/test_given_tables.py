@@ -16,6 +16,7 @@ READS = {
     "b02_random_dense": "events",
     "b03_exact_optimum": "events",
     "b04_cyclic_waves": "events",
+    "b05_lower_bound": "events",
 }
 
 
