@@ -17,6 +17,7 @@ READS = {
     "b03_exact_optimum": "events",
     "b04_cyclic_waves": "events",
     "b05_lower_bound": "events",
+    "b06_longest_first": "events",
 }
 
 
