@@ -18,6 +18,7 @@ READS = {
     "b04_cyclic_waves": "events",
     "b05_lower_bound": "events",
     "b06_longest_first": "events",
+    "b07_random_waves": "events",
 }
 
 
