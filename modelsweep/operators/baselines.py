@@ -2,19 +2,23 @@
 
 from __future__ import annotations
 
+import contextlib
+import copy
 import json
+import pickle
 import time
 from collections.abc import Callable, Iterator
+from concurrent.futures import Future, ThreadPoolExecutor
 
 import numpy as np
 import pyarrow as pa
-from pyspark import BarrierTaskContext, StorageLevel
+from pyspark import BarrierTaskContext, StorageLevel, inheritable_thread_target
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from modelsweep.functions.learners import apply, average, build, dump, load, run_pass, start
-from modelsweep.operators.exchange import Ring, Server, Worker, flatten, unflatten
-from modelsweep.operators.rotation import RunResult, _Run, _training_columns, arrays, blocks, place, store_shards, wave_plan
+from modelsweep.operators.exchange import Box, Ring, Server, Worker, flatten, unflatten
+from modelsweep.operators.rotation import RunResult, _Run, _training_columns, arrays, place, store_shards, wave_plan
 from modelsweep.sources import files
 
 
@@ -167,48 +171,157 @@ def _local_batch(x: np.ndarray, y: np.ndarray, config: dict, step: int) -> tuple
     return x[step * b : (step + 1) * b], y[step * b : (step + 1) * b]
 
 
-def _gradient(configs: list[dict], payloads: dict[int, bytes]):
-    """The gradients of each shard's rows that come, as one mini-batch, for configurations of one batch size."""
+def slots(spark: SparkSession) -> int:
+    """How many tasks can run at once, which is how many a gang can have."""
+    sc = spark.sparkContext._jsc.sc()
+    return max(1, sc.maxNumConcurrentTasks(sc.resourceProfileManager().defaultResourceProfile()))
+
+
+def _place_gang(shards: DataFrame, p: int, order: tuple[str, str] = ("shard", "pos")) -> DataFrame:
+    """The shards placed for a gang: a member a shard, or where fewer tasks can run at once, a member several neighbouring shards, whose
+    rows have that order."""
+    members = slots(shards.sparkSession)
+    if members >= p:
+        return place(shards, p)
+    rows = _training_columns(shards, []).repartitionById(members, F.expr(f"CAST(shard * {members} div {p} AS INT)"))
+    return rows.sortWithinPartitions(*order).persist(StorageLevel.MEMORY_AND_DISK)
+
+
+def _by_step(batches: Iterator[pa.RecordBatch], size: int) -> Iterator[tuple[int, list[tuple[int, np.ndarray, np.ndarray]]]]:
+    """(step, a mini-batch of each shard that has rows in it) of rows ordered by pos; holds a step's rows beside the batch at hand."""
+
+    def shards_of(held: list[pa.Table]) -> list[tuple[int, np.ndarray, np.ndarray]]:
+        t = pa.concat_tables(held).combine_chunks()
+        own = np.asarray(t["shard"])
+        return [(int(s), *arrays(t if len(found) == 1 else t.filter(pa.array(own == s)))) for found in [np.unique(own)] for s in found]
+
+    held, at = [], 0
+    for b in batches:
+        if not b.num_rows:
+            continue
+        t = pa.Table.from_batches([b]).select(["shard", "pos", "features", "label"])
+        step = np.asarray(t["pos"]) // size
+        cuts = [0, *(np.flatnonzero(np.diff(step)) + 1).tolist(), len(step)]
+        for i, j in zip(cuts[:-1], cuts[1:], strict=True):
+            if held and step[i] != at:
+                yield at, shards_of(held)
+                held = []
+            at = int(step[i])
+            held.append(t.slice(i, j - i))
+    if held:
+        yield at, shards_of(held)
+
+
+class _Again(Exception):
+    """The gang's stage runs once more, from its first step."""
+
+
+def _spokes(folder: str, configs: list[dict], size: int, steps: int):
+    """A gang member's work: at each step it takes the weights and posts the gradients of its shards' mini-batches."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        xs, ys = [], []
-        for _, x, y in blocks(batches):
-            xs.append(x)
-            ys.append(y)
-        if ys:
-            x, y = np.concatenate(xs), np.concatenate(ys)
-            for c in configs:
-                ident, z = int(c["config_id"]), x[:, c["mask"]] if c.get("mask") else x
-                state = load(payloads[ident]) if ident in payloads else start(c, z.shape[1])
-                g = build(c, z.shape[1]).gradient(state["weights"], z, y)
-                yield pa.RecordBatch.from_pydict({"config_id": pa.array([ident], pa.int32()), "n": [len(y)], "g": [dump({"weights": g, "slots": {}, "step": 0})], "n_in": [int(z.shape[1])]})
+        ctx = BarrierTaskContext.get()
+        began = max(int(x) for x in ctx.allGather(str(ctx.taskAttemptId())))  # larger in each attempt of the stage
+        top, box, rank = Box(folder), Box(f"{folder}/a{began}"), ctx.partitionId()
+        if rank == 0:
+            top.post(f"begun-{began}", b"")
+
+        def check() -> None:
+            if top.has("stop"):
+                raise RuntimeError("the centre has stopped")
+
+        coming = _by_step(batches, size)
+        ahead = next(coming, None)
+        for step in range(steps):
+            payloads, out = pickle.loads(box.take(f"w{step}", check)), []
+            if ahead and ahead[0] == step:
+                for s, x, y in ahead[1]:
+                    for c in configs:
+                        ident, z = int(c["config_id"]), x[:, c["mask"]] if c.get("mask") else x
+                        state = load(payloads[ident]) if ident in payloads else start(c, z.shape[1])
+                        g = build(c, z.shape[1]).gradient(state["weights"], z, y)
+                        out.append((ident, s, dump({"weights": g, "slots": {}, "step": 0}), len(y), int(z.shape[1])))
+            box.post(f"g{step}-{rank}", pickle.dumps(out))
+            if ahead and ahead[0] == step:  # the next rows while the centre is at work
+                ahead = next(coming, None)
+        yield pa.RecordBatch.from_pydict({"rank": [rank]})
 
     return run
 
 
+def _begun(top: Box, folder: str, job: Future) -> tuple[Box, Callable[[], None]]:
+    """The messages of the gang's last attempt, once it has begun, and what to ask while waiting for one of them."""
+
+    def alive() -> None:
+        if job.done():
+            job.result()
+            raise RuntimeError("the gang has ended before its last step")
+
+    while (began := top.latest("begun")) < 0:
+        alive()
+        time.sleep(0.01)
+
+    def check() -> None:
+        if top.latest("begun") > began:
+            raise _Again
+        alive()
+
+    return Box(f"{folder}/a{began}"), check
+
+
+def _centre(box: Box, members: int, group: dict[int, dict], states: dict[int, dict], steps: int, check: Callable[[], None]) -> Iterator[tuple[int, int, int, int]]:
+    """The driver's side of _spokes: (config, step, rows, bytes) of every step; states change in place."""
+    for step in range(steps):
+        payloads = {c: dump(states[c]) for c in group if c in states}
+        box.post(f"w{step}", pickle.dumps(payloads))
+        got: dict[int, list] = {}
+        for m in range(members):
+            for c, s, g, n, n_in in pickle.loads(box.take(f"g{step}-{m}", check)):
+                got.setdefault(c, []).append((s, g, n, n_in))
+            box.drop(f"g{step}-{m}")
+        box.drop(f"w{step}")  # all have read it
+        for c, parts in sorted(got.items()):
+            state = states.setdefault(c, start(group[c], parts[0][3]) if c not in states else states[c])
+            total = sum(n for _, _, n, _ in parts)
+            grads = [(load(g)["weights"], n / total) for _, g, n, _ in sorted(parts)]
+            apply(state, {k: sum(g[k] * share for g, share in grads) for k in grads[0][0]}, group[c])
+            yield c, step, total, sum(len(g) for _, g, *_ in parts) + members * len(payloads.get(c, b""))
+
+
 def step_sync(shards: DataFrame, p: int, configs: list[dict], epochs: int, validation: DataFrame | None = None) -> RunResult:
-    """Central: each step, every shard's gradient of its mini-batch goes to the driver and weights come back. A job a step, for all
-    configurations of a batch size; it reads the step's rows alone (pos is sorted, so the kept columns' ranges rule the others out)."""
-    placed, run = place(shards, p), _Run(shards.sparkSession, configs, None)
+    """Central: each step, every shard's gradient of its mini-batch goes to the driver and weights come back, through messages in the
+    shared folder. A job an epoch and batch size, whatever the steps: the shards' tasks run as one gang (a member takes several shards
+    where fewer can run at once) and stream over their rows. A stage that Spark has to run again begins with its first step."""
+    spark, members = shards.sparkSession, min(p, slots(shards.sparkSession))
+    placed, run = _place_gang(shards, p, ("pos", "shard")), _Run(spark, configs, None)
     largest = placed.groupBy("shard").count().agg(F.max("count")).first()[0] or 0
     states: dict[int, dict] = {}
+
+    def gang(folder: str, group: dict[int, dict], b: int) -> None:
+        placed.mapInArrow(_spokes(folder, list(group.values()), b, -(-largest // b)), "rank long", barrier=True).collect()
+
+    def together(folder: str, group: dict[int, dict], b: int) -> list[tuple]:
+        top = Box(folder)
+        with ThreadPoolExecutor(1) as pool:
+            job = pool.submit(inheritable_thread_target(spark)(gang), folder, group, b)
+            try:
+                while True:
+                    with contextlib.suppress(_Again):
+                        box, check, own = *_begun(top, folder, job), copy.deepcopy(states)
+                        done = list(_centre(box, members, group, own, -(-largest // b), check))
+                        job.result()
+                        states.update(own)
+                        return done
+            except BaseException:
+                top.post("stop", b"")
+                raise
+
     try:
         for epoch in range(epochs):
-            for b in sorted({int(c["batch_size"]) for c in configs}):
+            for b in sorted({int(c["batch_size"]) for c in configs}) if largest else []:
                 group = {int(c["config_id"]): c for c in configs if int(c["batch_size"]) == b}
-                for step in range(-(-largest // b)):
-                    payloads = {c: dump(states[c]) for c in group if c in states}
-                    rows = placed.where((F.col("pos") >= step * b) & (F.col("pos") < (step + 1) * b))
-                    got: dict[int, list] = {}
-                    for r in rows.mapInArrow(_gradient(list(group.values()), payloads), "config_id int, n long, g binary, n_in long").collect():
-                        got.setdefault(r["config_id"], []).append((bytes(r["g"]), r["n"], r["n_in"]))
-                    for c, parts in got.items():
-                        state = states.setdefault(c, None) or start(group[c], parts[0][2])
-                        states[c], total = state, sum(n for _, n, _ in parts)
-                        grads = [(load(g)["weights"], n / total) for g, n, _ in sorted(parts)]
-                        apply(state, {k: sum(g[k] * share for g, share in grads) for k in grads[0][0]}, group[c])
-                        moved = sum(len(g) for g, *_ in parts) + p * len(payloads.get(c, b""))
-                        run.result.log.append((c, epoch, step, -1, total, 0.0, moved, 0.0))
+                for c, step, total, moved in together(f"{run.folder}/sync-e{epoch:04d}-b{b}", group, b):
+                    run.result.log.append((c, epoch, step, -1, total, 0.0, moved, 0.0))
             for c, state in states.items():
                 run.refs[c] = run.task(run.result.configs[c], epoch, 0)[3]
                 files.put(run.refs[c], dump(state))
@@ -219,21 +332,6 @@ def step_sync(shards: DataFrame, p: int, configs: list[dict], epochs: int, valid
     return run.result
 
 
-def slots(spark: SparkSession) -> int:
-    """How many tasks can run at once, which is how many a gang can have."""
-    sc = spark.sparkContext._jsc.sc()
-    return max(1, sc.maxNumConcurrentTasks(sc.resourceProfileManager().defaultResourceProfile()))
-
-
-def _place_gang(shards: DataFrame, p: int) -> DataFrame:
-    """The shards placed for a gang: a member a shard, or where fewer tasks can run at once, a member several neighbouring shards."""
-    members = slots(shards.sparkSession)
-    if members >= p:
-        return place(shards, p)
-    rows = _training_columns(shards, []).repartitionById(members, F.expr(f"CAST(shard * {members} div {p} AS INT)"))
-    return rows.sortWithinPartitions("shard", "pos").persist(StorageLevel.MEMORY_AND_DISK)
-
-
 class _Held:
     """A gang member's own shards: kept as Arrow columns, one mini-batch of each at a time as numpy."""
 

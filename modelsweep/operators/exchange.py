@@ -1,6 +1,7 @@
-"""Exchanges between the tasks of a gang, over their own connections: ring all-reduce in binary chunks, and a parameter server.
+"""Exchanges between the tasks of a gang: over their own connections, ring all-reduce in binary chunks and a parameter server; and
+messages in the shared folder, for steps that a centre in the driver waits for.
 
-Only addresses go through Spark's barrier messages. Bytes are counted where they are sent.
+Only addresses go through Spark's barrier messages (each of which takes a second). Bytes are counted where they are sent.
 """
 
 from __future__ import annotations
@@ -8,11 +9,13 @@ from __future__ import annotations
 import socket
 import struct
 import threading
+import time
 from collections.abc import Callable
 
 import numpy as np
 
 from modelsweep.functions.learners import Weights
+from modelsweep.sources import files
 
 _SIZE = struct.Struct("<Q")
 
@@ -169,3 +172,44 @@ class Worker:
 
     def close(self) -> None:
         self.line.close()
+
+
+class Box:
+    """Messages by name in a folder that both sides share. A message is moved there whole, and read as soon as it is there."""
+
+    def __init__(self, uri: str):
+        self.store, self.path = files.at(uri)
+        self.store.create_dir(self.path, recursive=True)
+
+    def post(self, name: str, data: bytes) -> None:
+        part = f"{self.path}/{name}.part"  # names have one sender
+        with self.store.open_output_stream(part, compression=None) as out:
+            out.write(data)
+        self.store.move(part, f"{self.path}/{name}")
+
+    def take(self, name: str, check: Callable[[], None]) -> bytes:
+        """Wait for a message. check is called about once a second meanwhile and raises if none will come."""
+        pause, asked = 1e-4, time.monotonic()
+        while True:
+            try:
+                with self.store.open_input_stream(f"{self.path}/{name}", compression=None) as f:
+                    return f.read()
+            except FileNotFoundError:
+                if time.monotonic() - asked > 1:
+                    check()
+                    asked = time.monotonic()
+                time.sleep(pause)
+                pause = min(0.02, 1.2 * pause)
+
+    def has(self, name: str) -> bool:
+        return self.store.get_file_info(f"{self.path}/{name}").type.value != 0
+
+    def latest(self, kind: str) -> int:
+        """The largest n of messages named kind-n, -1 if there are none."""
+        from pyarrow import fs
+
+        names = [f.base_name.rpartition("-") for f in self.store.get_file_info(fs.FileSelector(self.path))]
+        return max((int(n) for k, _, n in names if k == kind and n.isdigit()), default=-1)
+
+    def drop(self, name: str) -> None:
+        self.store.delete_file(f"{self.path}/{name}")
