@@ -359,19 +359,13 @@ class _Table:
         prefix = (h >> np.uint64(64 - self.bits)).astype(np.int64)
         want = ((h << np.uint64(self.bits)) >> np.uint64(32)).astype("<u4")
         lo, end = self.start[prefix].astype(np.int64), self.start[prefix + 1].astype(np.int64)
-        hi = end.copy()
-        open_ = np.flatnonzero(lo < hi)
-        while len(open_):
-            mid = (lo[open_] + hi[open_]) >> 1
-            less = self.rest[mid] < want[open_]
-            lo[open_[less]] = mid[less] + 1
-            hi[open_[~less]] = mid[~less]
-            open_ = open_[lo[open_] < hi[open_]]
-        out = np.full(len(h), -1, np.int64)
-        hit = np.flatnonzero(lo < end)
-        hit = hit[self.rest[lo[hit]] == want[hit]]
-        out[hit] = lo[hit]
-        return out
+        at, longest = lo.copy(), int((end - lo).max(initial=0))
+        for k in range(longest.bit_length() - 1, -1, -1):  # the first row of the range that is not less, found bit by bit for all at once
+            ahead = at + (1 << k)
+            ahead[(ahead > end) | (self.rest.take(ahead - 1, mode="clip") >= want)] = 0
+            np.maximum(at, ahead, out=at)
+        at[(at >= end) | (self.rest.take(at, mode="clip") != want)] = -1
+        return at
 
     def value(self, rows: np.ndarray, column: int) -> np.ndarray:
         out = self.values[column][rows].astype(np.int64)
@@ -515,31 +509,38 @@ class Scorer:
             self.cache["marks"] = self.words.table(np.array([self.words.total, self.words.total + 1]), KINDS, self.cache)
         return self.cache["marks"]
 
-    def stats(self, token: np.ndarray) -> np.ndarray:
-        """A row a token: training count, and KINDS; zeros for unknown words."""
-        out = np.zeros((len(token), 1 + len(KINDS)), np.int64)
-        if not self.m.tokens:
-            return out
-        inner = (token >= 0) & (token < self.words.total)
-        out[inner] = self.words.table(token[inner], ("count", *KINDS), self.cache)
-        out[token > self.words.total] = [self.m.texts, *self._marks()[1]]
-        return out
+    def look(self, h: np.ndarray, doc: np.ndarray, docs: int) -> tuple[list[np.ndarray], np.ndarray, np.ndarray, np.ndarray]:
+        """_grams of the words with these hashes, and the statistics of their tokens, a row each for the training count and KINDS; zeros
+        for unknown words. Every word is looked up once."""
+        own, back = np.unique(h, return_inverse=True)
+        numbers = self.words.numbers(own)
+        columns, place, of = _grams(numbers[back], doc, docs, self.words.total, self.m.order)
+        stats = np.zeros((1 + len(KINDS), len(place)), np.int64)
+        if self.m.tokens:
+            known, found = numbers >= 0, np.zeros((1 + len(KINDS), len(own)), np.int64)
+            found[:, known] = self.words.table(numbers[known], ("count", *KINDS), self.cache).T
+            last = columns[-1] > self.words.total
+            inner = np.flatnonzero(~last)
+            for row, x in zip(stats, found, strict=True):
+                row[inner] = x[back]
+            stats[:, last] = np.array([self.m.texts, *self._marks()[1]])[:, None]
+        return columns, place, of, stats
 
     def probability(self, columns: list[np.ndarray], place: np.ndarray, stats: np.ndarray) -> np.ndarray:
         """Interpolated probability of each token after the words before it (word numbers, -1 unknown)."""
-        m, token, counts = self.m, columns[-1], stats[:, 0]
+        m, token, counts = self.m, columns[-1], stats[0]
         if not m.tokens:
             return np.ones(len(token))
-        before = stats[:, 1 + KINDS.index("before")]
+        before = stats[1 + KINDS.index("before")]
         p = (np.maximum(before - m.first[np.minimum(before, 3)], 0) + m.left / (m.types + 1)) / m.mass
         seen = np.ones(len(token), bool)  # whether the n-gram of the order before is there
         for k in range(2, m.order + 1):
             own, d = columns[-k:], m.discounts[k]
             if k == 2:  # the word before is the token one place back, or the begin mark
-                back = np.empty((len(token), len(KINDS)), np.int64)
-                back[1:] = stats[:-1, 1:]
-                back[place == 0] = self._marks()[0]
-                once, twice, more, total, _ = back.T
+                first, back = place == 0, np.empty((len(KINDS) - 1, len(token)), np.int64)
+                back[:, 1:] = stats[1:-1, :-1]
+                back[:, first] = self._marks()[0][:-1, None]
+                once, twice, more, total = back
                 second = None
             else:
                 total, once, twice, more = (np.zeros(len(token), np.int64) for _ in range(4))
@@ -593,9 +594,8 @@ def score(docs: DataFrame, model: Model) -> DataFrame:
         m = s.m
         for b in batches:
             for i, j, h, doc in _texts(b):
-                columns, place, of = _grams(s.words.numbers(h), doc, j - i, s.words.total, m.order)
-                stats = s.stats(columns[-1])
-                c = stats[:, 0]
+                columns, place, of, stats = s.look(h, doc, j - i)
+                c = stats[0]
                 base = np.log10((c + 0.1) / (m.tokens + 0.1 * (m.types + 1)))
                 own = np.log10(s.probability(columns, place, stats))
                 add = lambda x, of=of, n=j - i: np.bincount(of, weights=x, minlength=n)

@@ -3,6 +3,7 @@
 import random
 
 import numpy as np
+import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
@@ -184,3 +185,24 @@ def test_a_text_of_50_mb_in_every_stage(spark, stage, items, tmp_path):
     else:
         model = kneser_ney.train(docs, f"file://{tmp_path}/lm")
         assert kneser_ney.score(docs, model).where("doc_id = 100").first()["n_tokens"] == len(long.split()) + 1
+
+
+def test_op7_scoring_looks_each_distinct_word_up_once_and_finds_what_is_there(spark, tmp_path, monkeypatch):
+    docs = spark.createDataFrame([(i, " ".join(f"w{j * j % (i + 2)}" for j in range(40))) for i in range(30)], "doc_id long, text string")
+    scorer, asked, table = kneser_ney.Scorer(kneser_ney.train(docs, str(tmp_path / "model"))), [], kneser_ney.Words.table
+    monkeypatch.setattr(kneser_ney.Words, "table", lambda self, numbers, kinds, cache: (asked.append(len(numbers)), table(self, numbers, kinds, cache))[1])
+    text = pa.array(["w0 w1 w0 w0 never w1 w0", "w1 w1"])
+    (_, n, h, doc), = kneser_ney._texts(pa.RecordBatch.from_arrays([text], names=["text"]))
+    stats = scorer.look(h, doc, n)[3]
+    assert asked[0] == 2 and stats.shape == (6, 11)
+    assert (stats[0] == 0).tolist() == [w == "never" for w in "w0 w1 w0 w0 never w1 w0 . w1 w1 .".split()]
+    rng = np.random.default_rng(3)
+    for size in (1, 2, 31, 5000):
+        h = np.unique(np.concatenate([rng.integers(0, 1 << 64, size, np.uint64), (rng.integers(0, 1 << 32, size, np.uint64) << np.uint64(20)) | np.uint64(3 << 60)]))
+        kneser_ney._write_table(str(tmp_path / f"t{size}"), h, [np.arange(len(h))])
+        t = kneser_ney._Table(str(tmp_path / f"t{size}"))
+        ask = np.concatenate([h, rng.integers(0, 1 << 64, 1000, np.uint64)])
+        rows = t.find(ask)
+        want = {(int(x >> np.uint64(64 - t.bits)), int((x << np.uint64(t.bits)) >> np.uint64(32))) for x in h}
+        assert (rows >= 0).tolist() == [(int(x >> np.uint64(64 - t.bits)), int((x << np.uint64(t.bits)) >> np.uint64(32))) in want for x in ask]
+        assert (t.rest[rows[: len(h)]] == ((h << np.uint64(t.bits)) >> np.uint64(32))).all()
