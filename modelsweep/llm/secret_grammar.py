@@ -1,12 +1,14 @@
 """Secret scanning by grammar inference.
 
 1. One pass over every whole text finds the base spans (the contract's patterns). Their credentials are written once.
-2. Base values are the labelled credentials. From SAMPLE of them for each kind (the bound; smallest hashes) a prefix of character classes is built, and statistically compatible states are merged (red-blue order, Hoeffding bound at ALPHA) into a
-   probabilistic automaton for the kind.
+2. Base values are the labelled credentials, each different one once. A task a kind streams over all of them, STEP at a time in the
+   order of their hashes: they are added to the kind's probabilistic automaton, new prefixes of character classes as a tree that hangs
+   from its states, and statistically compatible states are merged (red-blue order, Hoeffding bound at ALPHA). Only the merged
+   automaton is kept from step to step, so memory doesn't follow the number of values.
 3. A second pass scores every candidate by each automaton: mean log2 probability of a character. Candidates are the base spans'
    credentials, scored by their own kind, and all longest runs of the credentials' characters outside base spans, from the least
-   labelled length on. One of the latter that reaches the limit of a kind, the LIMIT quantile of its own sample, becomes a span of
-   kind `like_<kind>`. Scores go along with the spans.
+   labelled length on. One of the latter that reaches the limit of a kind, the LIMIT quantile of all its values' scores
+   (in steps of 1 / GRAIN), becomes a span of kind `like_<kind>`. Scores go along with the spans.
 
 Defined results: null text is empty; texts without matches give empty strings; a kind without labelled values adds nothing.
 Offsets are code points, ends exclusive; a base span is the whole match. A null id stays null; rows that repeat an id are scanned
@@ -17,12 +19,13 @@ from __future__ import annotations
 
 import functools
 import math
+import pickle
 import re
 from collections import defaultdict
 from collections.abc import Iterator
 
 import pyarrow as pa
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from modelsweep.llm.common import doc_groups, documents, materialise, relieved, small_batches, text_of, utf8
@@ -35,9 +38,10 @@ HEX = re.compile(r"[0-9a-f]{32,}")  # runs are taken whole, so this equals match
 LEAST = {"assign": 8, "access": 16, "hex": 32}
 CANDIDATE = re.compile(r"[A-Za-z0-9+/_.=-]{%d,}" % min(LEAST.values()))
 
-SAMPLE = 400
+STEP = 400
 ALPHA = 0.05
 LIMIT = 0.05
+GRAIN = 1000
 STRANGE = 20.0
 #: Different candidates whose scores a worker keeps.
 CACHE = 1 << 17
@@ -73,15 +77,19 @@ def symbols(value: str) -> str:
 
 
 class Automaton:
-    """A probabilistic automaton merged from a prefix tree. Learned from bounded samples, so its size is bounded too."""
+    """A probabilistic automaton merged from a prefix tree, which can go on to learn from more values."""
 
     def __init__(self, values: list[str], alpha: float = ALPHA):
         self.next: list[dict[str, int]] = [{}]
-        self.seen, self.ends = [0], [0]
+        self.seen, self.ends, self.states = [0], [0], 1
         self.by: list[dict[str, int]] = [defaultdict(int)]
+        self.slack = math.sqrt(0.5 * math.log(2 / alpha))
+        self.learn(values)
+
+    def learn(self, values: list[str]) -> None:
+        """Add values: what the states don't know yet hangs from them as trees, which are then merged."""
         for v in values:
             self._add(symbols(v))
-        self.slack = math.sqrt(0.5 * math.log(2 / alpha))
         self._merge()
         self.alphabet = len({c for moves in self.by for c in moves}) + 1
 
@@ -131,7 +139,7 @@ class Automaton:
                     self.next[x][c] = child
 
     def _merge(self) -> None:
-        red = [0]
+        red = list(range(self.states))  # those of earlier steps stay
         while blue := [(r, c, self.next[r][c]) for r in red for c in sorted(self.next[r]) if self.next[r][c] not in red]:
             parent, c, state = max(blue, key=lambda x: (self.seen[x[2]], -x[2]))
             for r in red:
@@ -141,6 +149,9 @@ class Automaton:
                     break
             else:
                 red.append(state)
+        number = {r: i for i, r in enumerate(red)}
+        self.next = [{c: number[x] for c, x in self.next[r].items()} for r in red]
+        self.seen, self.ends, self.by, self.states = [self.seen[r] for r in red], [self.ends[r] for r in red], [self.by[r] for r in red], len(red)
 
     def score(self, value: str) -> float:
         """Mean log2 probability of the value's characters and its end. A value that takes a move never seen is no word of the
@@ -168,22 +179,51 @@ def labelled(src: DataFrame) -> DataFrame:
 
 
 def learn(values: DataFrame) -> dict[str, tuple[Automaton, float]]:
-    """Automaton and limit by kind, from a bounded sample of the base values. Only values whose hash is under their kind's share,
-    some three times as many as wanted, are ranked."""
-    key = F.pmod(F.xxhash64("value"), F.lit(1 << 30))
-    share = F.lit(1.0)
-    for kind, n in values.groupBy("kind").agg(F.approx_count_distinct("value", 0.05)).collect():
-        share = F.when(F.col("kind") == kind, F.lit((3 * SAMPLE + 64) / max(1, n))).otherwise(share)
-    near = values.where(key < share * float(1 << 30)).distinct()
-    rank = F.row_number().over(Window.partitionBy("kind").orderBy(key, "value"))
-    by_kind = defaultdict(list)
-    for kind, value in near.withColumn("rank", rank).where(F.col("rank") <= SAMPLE).select("kind", "value").collect():
-        by_kind[KINDS[kind]].append(value)
+    """Automaton and limit by kind, from all base values."""
+    values = materialise(values.distinct(), "values")
+    spark = values.sparkSession
+
+    def grow(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        grown: dict[int, Automaton] = {}
+        held: dict[int, list[str]] = defaultdict(list)
+
+        def fold(kind: int) -> None:
+            more = sorted(held.pop(kind))
+            if kind in grown:
+                grown[kind].learn(more)
+            else:
+                grown[kind] = Automaton(more)
+
+        for b in batches:
+            for kind, value in zip(b.column("kind").to_pylist(), b.column("value").to_pylist(), strict=True):
+                held[kind].append(value)
+                if len(held[kind]) == STEP:
+                    fold(kind)
+        for kind in sorted(held):
+            fold(kind)
+        if grown:
+            yield pa.RecordBatch.from_arrays([pa.array(list(grown), pa.int32()), pa.array([pickle.dumps(a) for a in grown.values()], pa.binary())], names=["kind", "automaton"])
+
+    dealt = values.repartitionById(len(KINDS), F.col("kind")).sortWithinPartitions(F.xxhash64("value"), "value")
+    found = {KINDS[k]: pickle.loads(a) for k, a in dealt.mapInArrow(relieved(grow), "kind int, automaton binary").collect()}
+    shared = spark.sparkContext.broadcast(found)
+
+    def scores(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            at = [math.floor(GRAIN * shared.value[KINDS[k]].score(v)) for k, v in zip(b.column("kind").to_pylist(), b.column("value").to_pylist(), strict=True)]
+            yield pa.RecordBatch.from_arrays([b.column("kind"), pa.array(at, pa.int64())], names=["kind", "at"])
+
+    by_kind: dict[str, list[tuple[int, int]]] = defaultdict(list)
+    for kind, at, n in values.select("kind", "value").mapInArrow(relieved(scores), "kind int, at long").groupBy("kind", "at").count().collect():
+        by_kind[KINDS[kind]].append((at, n))
     out = {}
-    for kind, sample in sorted(by_kind.items()):
-        a = Automaton(sorted(sample))
-        scores = sorted(map(a.score, sample))
-        out[kind] = (a, scores[int(LIMIT * (len(scores) - 1))])
+    for kind, counts in sorted(by_kind.items()):
+        left = int(LIMIT * (sum(n for _, n in counts) - 1))  # values under the limit
+        for at, n in sorted(counts):
+            if left < n:
+                break
+            left -= n
+        out[kind] = (found[kind], at / GRAIN)
     return out
 
 

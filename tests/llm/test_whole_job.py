@@ -206,3 +206,16 @@ def test_op7_scoring_looks_each_distinct_word_up_once_and_finds_what_is_there(sp
         want = {(int(x >> np.uint64(64 - t.bits)), int((x << np.uint64(t.bits)) >> np.uint64(32))) for x in h}
         assert (rows >= 0).tolist() == [(int(x >> np.uint64(64 - t.bits)), int((x << np.uint64(t.bits)) >> np.uint64(32))) in want for x in ask]
         assert (t.rest[rows[: len(h)]] == ((h << np.uint64(t.bits)) >> np.uint64(32))).all()
+
+
+def test_op5_learns_from_every_labelled_value(spark):
+    """A format that only one in a thousand labelled values has is known, and each value is counted in the automaton."""
+    rng = random.Random(4)
+    some = lambda signs, n: "".join(rng.choices(signs, k=n))
+    values = sorted({some("0123456789", 12) for _ in range(2996)} | {"/".join(some("GHIJKL", 3) for _ in range(4)) for _ in range(3)})
+    table = spark.createDataFrame([(0, v) for v in values] * 2, "kind int, value string")
+    (kind, (automaton, limit)), = secret_grammar.learn(table).items()
+    assert kind == "assign" and automaton.seen[0] >= len(values) and sum(automaton.ends) == len(values)
+    assert automaton.by[0]["F"] >= 1 or automaton.by[0]["Z"] >= 1
+    assert all(automaton.score(v) > -secret_grammar.STRANGE / 2 for v in values)
+    assert sum(automaton.score(v) < limit for v in values) <= secret_grammar.LIMIT * len(values)
