@@ -4,6 +4,8 @@ from __future__ import annotations
 
 import contextlib
 import copy
+import heapq
+import itertools
 import json
 import pickle
 import time
@@ -187,8 +189,17 @@ def _place_gang(shards: DataFrame, p: int, order: tuple[str, str] = ("shard", "p
     return rows.sortWithinPartitions(*order).persist(StorageLevel.MEMORY_AND_DISK)
 
 
-def _by_step(batches: Iterator[pa.RecordBatch], size: int) -> Iterator[tuple[int, list[tuple[int, np.ndarray, np.ndarray]]]]:
-    """(step, a mini-batch of each shard that has rows in it) of rows ordered by pos; holds a step's rows beside the batch at hand."""
+def _rounds(sizes: list[int], rows: int) -> Iterator[list[tuple[int, int]]]:
+    """The (batch size, step) of an epoch over shards of so many rows, in the order of the rows at which steps end; steps of several
+    batch sizes that end at the same row are one round."""
+    ends = [zip(itertools.chain(range(b, rows, b), [rows]), itertools.repeat(b), itertools.count()) for b in sorted(sizes)] if rows else []
+    for _, due in itertools.groupby(heapq.merge(*ends), key=lambda x: x[0]):
+        yield [(b, step) for _, b, step in due]
+
+
+def _by_round(batches: Iterator[pa.RecordBatch], sizes: list[int]) -> Iterator[tuple[int, list[tuple[int, np.ndarray, np.ndarray]]]]:
+    """(mini-batches begun and ended before, rows of each shard that has some) of rows ordered by pos, cut where a mini-batch of any size
+    ends; holds the rows between two cuts beside the batch at hand."""
 
     def shards_of(held: list[pa.Table]) -> list[tuple[int, np.ndarray, np.ndarray]]:
         t = pa.concat_tables(held).combine_chunks()
@@ -200,7 +211,8 @@ def _by_step(batches: Iterator[pa.RecordBatch], size: int) -> Iterator[tuple[int
         if not b.num_rows:
             continue
         t = pa.Table.from_batches([b]).select(["shard", "pos", "features", "label"])
-        step = np.asarray(t["pos"]) // size
+        pos = np.asarray(t["pos"])
+        step = sum(pos // b for b in sizes)
         cuts = [0, *(np.flatnonzero(np.diff(step)) + 1).tolist(), len(step)]
         for i, j in zip(cuts[:-1], cuts[1:], strict=True):
             if held and step[i] != at:
@@ -216,8 +228,9 @@ class _Again(Exception):
     """The gang's stage runs once more, from its first step."""
 
 
-def _spokes(folder: str, configs: list[dict], size: int, steps: int):
-    """A gang member's work: at each step it takes the weights and posts the gradients of its shards' mini-batches."""
+def _spokes(folder: str, configs: list[dict], longest: int):
+    """A gang member's work: in each round it takes the weights and posts the gradients of its shards' mini-batches."""
+    sizes = sorted({int(c["batch_size"]) for c in configs})
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         ctx = BarrierTaskContext.get()
@@ -230,20 +243,29 @@ def _spokes(folder: str, configs: list[dict], size: int, steps: int):
             if top.has("stop"):
                 raise RuntimeError("the centre has stopped")
 
-        coming = _by_step(batches, size)
+        coming, done = _by_round(batches, sizes), 0
         ahead = next(coming, None)
-        for step in range(steps):
-            payloads, out = pickle.loads(box.take(f"w{step}", check)), []
-            if ahead and ahead[0] == step:
-                for s, x, y in ahead[1]:
-                    for c in configs:
-                        ident, z = int(c["config_id"]), x[:, c["mask"]] if c.get("mask") else x
+        held: dict[int, dict[int, list]] = {b: {} for b in sizes}  # by batch size and shard the rows of the mini-batch at hand
+        for n, due in enumerate(_rounds(sizes, longest)):
+            if ahead and ahead[0] == done:
+                for s, *rows in ahead[1]:
+                    for b in sizes:
+                        held[b].setdefault(s, []).append(rows)
+                ahead = next(coming, None)  # while the centre is at work
+            done += len(due)
+            batch = {b: [(s, *(np.concatenate(v) if len(v) > 1 else v[0] for v in zip(*parts, strict=True))) for s, parts in held[b].items()] for b, _ in due}
+            held |= {b: {} for b, _ in due}
+            payloads, out = pickle.loads(box.take(f"w{n}", check)), []
+            for c in configs:
+                ident, learner = int(c["config_id"]), None
+                for s, x, y in batch.get(int(c["batch_size"]), ()):
+                    z = x[:, c["mask"]] if c.get("mask") else x
+                    if learner is None:
                         state = load(payloads[ident]) if ident in payloads else start(c, z.shape[1])
-                        g = build(c, z.shape[1]).gradient(state["weights"], z, y)
-                        out.append((ident, s, dump({"weights": g, "slots": {}, "step": 0}), len(y), int(z.shape[1])))
-            box.post(f"g{step}-{rank}", pickle.dumps(out))
-            if ahead and ahead[0] == step:  # the next rows while the centre is at work
-                ahead = next(coming, None)
+                        learner = build(c, z.shape[1])
+                    g = learner.gradient(state["weights"], z, y)
+                    out.append((ident, s, dump({"weights": g, "slots": {}, "step": 0}), len(y), int(z.shape[1])))
+            box.post(f"g{n}-{rank}", pickle.dumps(out))
         yield pa.RecordBatch.from_pydict({"rank": [rank]})
 
     return run
@@ -269,46 +291,49 @@ def _begun(top: Box, folder: str, job: Future) -> tuple[Box, Callable[[], None]]
     return Box(f"{folder}/a{began}"), check
 
 
-def _centre(box: Box, members: int, group: dict[int, dict], states: dict[int, dict], steps: int, check: Callable[[], None]) -> Iterator[tuple[int, int, int, int]]:
+def _centre(box: Box, members: int, group: dict[int, dict], states: dict[int, dict], longest: int, check: Callable[[], None]) -> Iterator[tuple[int, int, int, int]]:
     """The driver's side of _spokes: (config, step, rows, bytes) of every step; states change in place."""
-    for step in range(steps):
-        payloads = {c: dump(states[c]) for c in group if c in states}
-        box.post(f"w{step}", pickle.dumps(payloads))
+    sizes = {c: int(config["batch_size"]) for c, config in group.items()}
+    for i, due in enumerate(_rounds(sorted(set(sizes.values())), longest)):
+        step = dict(due)
+        payloads = {c: dump(states[c]) for c in group if c in states and sizes[c] in step}
+        box.post(f"w{i}", pickle.dumps(payloads))
         got: dict[int, list] = {}
         for m in range(members):
-            for c, s, g, n, n_in in pickle.loads(box.take(f"g{step}-{m}", check)):
+            for c, s, g, n, n_in in pickle.loads(box.take(f"g{i}-{m}", check)):
                 got.setdefault(c, []).append((s, g, n, n_in))
-            box.drop(f"g{step}-{m}")
-        box.drop(f"w{step}")  # all have read it
+            box.drop(f"g{i}-{m}")
+        box.drop(f"w{i}")  # all have read it
         for c, parts in sorted(got.items()):
             state = states.setdefault(c, start(group[c], parts[0][3]) if c not in states else states[c])
             total = sum(n for _, _, n, _ in parts)
             grads = [(load(g)["weights"], n / total) for _, g, n, _ in sorted(parts)]
             apply(state, {k: sum(g[k] * share for g, share in grads) for k in grads[0][0]}, group[c])
-            yield c, step, total, sum(len(g) for _, g, *_ in parts) + members * len(payloads.get(c, b""))
+            yield c, step[sizes[c]], total, sum(len(g) for _, g, *_ in parts) + members * len(payloads.get(c, b""))
 
 
 def step_sync(shards: DataFrame, p: int, configs: list[dict], epochs: int, validation: DataFrame | None = None) -> RunResult:
     """Central: each step, every shard's gradient of its mini-batch goes to the driver and weights come back, through messages in the
-    shared folder. A job an epoch and batch size, whatever the steps: the shards' tasks run as one gang (a member takes several shards
-    where fewer can run at once) and stream over their rows. A stage that Spark has to run again begins with its first step."""
+    shared folder. A job an epoch, whatever the steps: the shards' tasks run as one gang (a member takes several shards where fewer can
+    run at once) and stream over their rows; models step in common rounds. A stage that Spark has to run again begins with its first step."""
     spark, members = shards.sparkSession, min(p, slots(shards.sparkSession))
     placed, run = _place_gang(shards, p, ("pos", "shard")), _Run(spark, configs, None)
     largest = placed.groupBy("shard").count().agg(F.max("count")).first()[0] or 0
     states: dict[int, dict] = {}
+    group = {int(c["config_id"]): c for c in configs}
 
-    def gang(folder: str, group: dict[int, dict], b: int) -> None:
-        placed.mapInArrow(_spokes(folder, list(group.values()), b, -(-largest // b)), "rank long", barrier=True).collect()
+    def gang(folder: str) -> None:
+        placed.mapInArrow(_spokes(folder, list(group.values()), largest), "rank long", barrier=True).collect()
 
-    def together(folder: str, group: dict[int, dict], b: int) -> list[tuple]:
+    def together(folder: str) -> list[tuple]:
         top = Box(folder)
         with ThreadPoolExecutor(1) as pool:
-            job = pool.submit(inheritable_thread_target(spark)(gang), folder, group, b)
+            job = pool.submit(inheritable_thread_target(spark)(gang), folder)
             try:
                 while True:
                     with contextlib.suppress(_Again):
                         box, check, own = *_begun(top, folder, job), copy.deepcopy(states)
-                        done = list(_centre(box, members, group, own, -(-largest // b), check))
+                        done = list(_centre(box, members, group, own, largest, check))
                         job.result()
                         states.update(own)
                         return done
@@ -318,10 +343,8 @@ def step_sync(shards: DataFrame, p: int, configs: list[dict], epochs: int, valid
 
     try:
         for epoch in range(epochs):
-            for b in sorted({int(c["batch_size"]) for c in configs}) if largest else []:
-                group = {int(c["config_id"]): c for c in configs if int(c["batch_size"]) == b}
-                for c, step, total, moved in together(f"{run.folder}/sync-e{epoch:04d}-b{b}", group, b):
-                    run.result.log.append((c, epoch, step, -1, total, 0.0, moved, 0.0))
+            for c, step, total, moved in together(f"{run.folder}/sync-e{epoch:04d}") if largest else []:
+                run.result.log.append((c, epoch, step, -1, total, 0.0, moved, 0.0))
             for c, state in states.items():
                 run.refs[c] = run.task(run.result.configs[c], epoch, 0)[3]
                 files.put(run.refs[c], dump(state))
@@ -354,17 +377,43 @@ class _Held:
         return (np.asarray(t["features"].combine_chunks().flatten(), float).reshape(len(y), -1) if len(y) else np.zeros((0, self.width))), y
 
 
-def gang_step(ring: Ring, learner, state: dict, x: np.ndarray, y: np.ndarray, config: dict) -> None:
-    """One synchronous step of all members: the gradient of their mini-batches together, weighted by rows."""
-    g = learner.gradient(state["weights"], x, y) if len(y) else {k: np.zeros_like(v) for k, v in state["weights"].items()}
-    total = ring.add_up(np.append(flatten(g) * len(y), len(y)))
-    if total[-1]:
-        apply(state, unflatten(total[:-1] / total[-1], g), config)
+def gang_step(ring: Ring, models: list[tuple], work: list[tuple[np.ndarray, np.ndarray]]) -> None:
+    """One synchronous step of all members: the gradients of each model (learner, state, config) over their mini-batches (x, y) together,
+    weighted by rows. All models' gradients go round in one exchange."""
+    parts = []
+    for (learner, state, _), (x, y) in zip(models, work, strict=True):
+        g = learner.gradient(state["weights"], x, y) if len(y) else {k: np.zeros_like(v) for k, v in state["weights"].items()}
+        parts += [flatten(g) * len(y), [len(y)]]
+    total, at = ring.add_up(np.concatenate(parts)), 0
+    for (_, state, config), part in zip(models, parts[::2], strict=True):
+        n = total[at + len(part)]
+        if n:
+            apply(state, unflatten(total[at : at + len(part)] / n, state["weights"]), config)
+        at += len(part) + 1
+
+
+#: Bytes of weights that a ring's models which step together may have; a larger model steps alone.
+TOGETHER_BYTES = 1 << 25
+
+
+def _together(models: list[tuple]) -> Iterator[list[int]]:
+    """Numbers of models (task, config, n_in) that step together."""
+    held, size = [], 0
+    for i, (_, c, n_in) in enumerate(models):
+        own = sum(v.nbytes for v in start(c, n_in)["weights"].values())
+        if held and size + own > TOGETHER_BYTES:
+            yield held
+            held, size = [], 0
+        held.append(i)
+        size += own
+    if held:
+        yield held
 
 
 def step_sync_ring(shards: DataFrame, p: int, configs: list[dict], epochs: int, validation: DataFrame | None = None) -> RunResult:
-    """All-reduce: the shards' tasks run as one gang and add up gradients round a ring at every step. A job an epoch. Where fewer tasks
-    than shards can run at once, a member takes the batches of several shards together; steps and their rows stay the same."""
+    """All-reduce: the shards' tasks run as one gang and add up gradients round a ring at every step, those of several models in one
+    exchange. A job an epoch. Where fewer tasks than shards can run at once, a member takes the batches of several shards together; steps
+    and their rows stay the same."""
     placed, run = _place_gang(shards, p), _Run(shards.sparkSession, configs, None)
 
     def gang(tasks: list[tuple]):
@@ -373,15 +422,24 @@ def step_sync_ring(shards: DataFrame, p: int, configs: list[dict], epochs: int,
             own = _Held(batches)
             ring = Ring(ctx, 0, ctx.partitionId())
             n_in, rows = ring.most(own.width), ring.most(own.longest)
-            for ident, text, ref, new in tasks:
-                c, began = json.loads(text), time.perf_counter()
-                state = load(files.get(ref)) if ref else start(c, n_in)
-                learner, b, before = build(c, n_in), int(c["batch_size"]), ring.sent
-                for step in range(-(-rows // b)):
-                    gang_step(ring, learner, state, *own.batch(step, b), c)
-                if ring.rank == 0 and rows:
-                    files.put(new, dump(state))
-                yield pa.RecordBatch.from_pydict({"config_id": pa.array([ident], pa.int32()), "ref": [new], "rank": [ring.rank], "rows": [own.rows], "bytes": [ring.sent - before], "ms": [1e3 * (time.perf_counter() - began)]})
+            for numbers in _together([(t, json.loads(t[1]), n_in) for t in tasks]):
+                began, before, group = time.perf_counter(), ring.sent, [tasks[i] for i in numbers]
+                models = []
+                for _, text, ref, _ in group:
+                    c = json.loads(text)
+                    models.append((build(c, n_in), load(files.get(ref)) if ref else start(c, n_in), c))
+                sizes = [int(c["batch_size"]) for _, _, c in models]
+                for due in _rounds(sorted(set(sizes)), rows):
+                    batch = {b: own.batch(step, b) for b, step in due}
+                    now = [(m, batch[b]) for m, b in zip(models, sizes, strict=True) if b in batch]
+                    gang_step(ring, [m for m, _ in now], [w for _, w in now])
+                # what each model's part of the exchanges comes to, in whole bytes that add up
+                sent, load_of = ring.sent - before, np.cumsum([-(-rows // b) * (1 + sum(v.size for v in s["weights"].values())) for b, (_, s, _) in zip(sizes, models, strict=True)])
+                share = np.diff([0, *(sent * int(x) // max(1, int(load_of[-1])) for x in load_of)])
+                for (ident, _, _, new), (_, state, _), moved in zip(group, models, share, strict=True):
+                    if ring.rank == 0 and rows:
+                        files.put(new, dump(state))
+                    yield pa.RecordBatch.from_pydict({"config_id": pa.array([ident], pa.int32()), "ref": [new], "rank": [ring.rank], "rows": [own.rows], "bytes": [int(moved)], "ms": [1e3 * (time.perf_counter() - began) / len(group)]})
             ring.close()
 
         return work

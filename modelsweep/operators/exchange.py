@@ -6,6 +6,8 @@ Only addresses go through Spark's barrier messages (each of which takes a second
 
 from __future__ import annotations
 
+import contextlib
+import select
 import socket
 import struct
 import threading
@@ -76,18 +78,39 @@ class Ring:
             _, host, port = mates[(self.rank + 1) % self.size]
             self.right = socket.create_connection((host, port), timeout=600)
             self.left, _ = listening.accept()
-            self.left.settimeout(600)
+            self._ready()
         listening.close()
 
+    def _ready(self) -> None:
+        for s in (self.right, self.left):
+            s.setblocking(False)
+            s.setsockopt(socket.IPPROTO_TCP, socket.TCP_NODELAY, 1)  # else a small chunk may wait until the one before it is acknowledged
+
     def _swap(self, data: bytes) -> bytes:
         """Send to the right while hearing from the left."""
-        out: list[int] = []
-        sender = threading.Thread(target=lambda: out.append(_send(self.right, data)))
-        sender.start()
-        heard = _receive(self.left)
-        sender.join()
-        self.sent += out[0]
-        return heard
+        out, heard, size = memoryview(_SIZE.pack(len(data)) + data), bytearray(), _SIZE.size
+        self.sent += len(out)
+        while True:
+            if out:
+                with contextlib.suppress(BlockingIOError):
+                    out = out[self.right.send(out) :]
+            with contextlib.suppress(BlockingIOError):
+                while len(heard) < size:
+                    part = self.left.recv(min(1 << 20, size - len(heard)))
+                    if not part:
+                        raise ConnectionError("the other side has gone")
+                    heard += part
+                    if len(heard) == size == _SIZE.size:  # the length has come, an empty message ends here
+                        size += _SIZE.unpack(heard)[0]
+            if not out and len(heard) == size:
+                return bytes(heard[_SIZE.size :])
+            waiting = select.poll()
+            if out:
+                waiting.register(self.right, select.POLLOUT)
+            if len(heard) < size:
+                waiting.register(self.left, select.POLLIN)
+            if not waiting.poll(600_000):
+                raise TimeoutError("nothing from the ring for ten minutes")
 
     def add_up(self, x: np.ndarray) -> np.ndarray:
         """The sum of all members' arrays: chunks are reduced on their way round, then handed round."""

@@ -48,7 +48,7 @@ def team_rotation(shards: DataFrame, p: int, configs: list[dict], epochs: int) -
                 state = load(files.get(ref)) if ref else start(c, n_in)
                 learner, b = build(c, n_in), int(c["batch_size"])
                 for step in range(-(-rows // b)):
-                    baselines.gang_step(ring, learner, state, *own.batch(step, b), c)
+                    baselines.gang_step(ring, [(learner, state, c)], [own.batch(step, b)])
                 if ring.rank == 0:
                     files.put(new, dump(state))
                 yield pa.RecordBatch.from_pydict({"config_id": pa.array([ident], pa.int32()), "ref": [new], "rank": [ring.rank], "shard": [ctx.partitionId()], "rows": [own.rows], "bytes": [ring.sent], "ms": [1e3 * (time.perf_counter() - began)]})
