@@ -64,7 +64,8 @@ def _ended(run: _Run, table: DataFrame, validation: DataFrame | None) -> RunResu
             run.refs[r["config_id"]] = r["ref"]
             run.result.log.append((r["config_id"], epoch, 0, -1, r["rows"], r["loss"], r["bytes"], r["ms"]))
             run.result.metrics.append((r["config_id"], epoch, r["loss"]))
-        run.validated(epoch, [r["config_id"] for r in own], validation)
+        run.note(epoch, [r["config_id"] for r in own])
+    run.validated_noted(validation)
     run.result.live = sorted(run.refs)
     return run.result
 
@@ -147,7 +148,8 @@ def epoch_average(shards: DataFrame, p: int, configs: list[dict], epochs: int, c
                 for r in merged.mapInArrow(merge, "config_id int, ref string").collect():
                     run.refs[r["config_id"]] = r["ref"]
             run.means(epoch, ids)
-            run.validated(epoch, ids, validation)
+            run.note(epoch, ids)
+        run.validated_noted(validation)
     finally:
         placed.unpersist()
     run.result.live = ids
@@ -348,7 +350,8 @@ def step_sync(shards: DataFrame, p: int, configs: list[dict], epochs: int, valid
             for c, state in states.items():
                 run.refs[c] = run.task(run.result.configs[c], epoch, 0)[3]
                 files.put(run.refs[c], dump(state))
-            run.validated(epoch, sorted(run.refs), validation)
+            run.note(epoch, sorted(run.refs))
+        run.validated_noted(validation)
     finally:
         placed.unpersist()
     run.result.live = sorted(run.refs)
@@ -452,7 +455,8 @@ def step_sync_ring(shards: DataFrame, p: int, configs: list[dict], epochs: int,
                 run.result.log.append((r["config_id"], epoch, 0, r["rank"], r["rows"], 0.0, r["bytes"], r["ms"]))
                 if r["rank"] == 0 and any(x["rows"] for x in got):
                     run.refs[r["config_id"]] = r["ref"]
-            run.validated(epoch, sorted(run.refs), validation)
+            run.note(epoch, sorted(run.refs))
+        run.validated_noted(validation)
     finally:
         placed.unpersist()
     return run.result
